@@ -69,9 +69,8 @@ def _wide(rng: np.random.Generator, have: np.ndarray, n_left: int) -> np.ndarray
     return left
 
 
-def mix(
+def _decide(
     docs: DataFrame,
-    *,
     weights: tuple[float, ...] = WEIGHTS,
     share: float = 1.5,
     most: float = 2.0,
@@ -79,18 +78,20 @@ def mix(
     shard_words: int = 50_000_000,
     seed: int = 17,
     max_sources: int = 1_000_000,
-    keep_text: bool = False,
-) -> DataFrame:
-    """``docs`` (doc_id, text, source, ...) with size, source_size, target, copies, taken, shards (one id per copy).
+    broadcast_rows: int = 500_000,
+):
+    """(sizes of the documents, function that deals copies and shards to rows with doc_id and source).
 
     Only one row per source comes to the driver; more than ``max_sources`` is refused.
     """
-    key = F.coalesce(F.col("source").cast("string"), F.lit(_NULL))
-    if keep_text:
-        base = docs.withColumn("mix_key", key).withColumn("mix_size", word_count(F.col("text")))
-    else:
-        base = stored(docs.select("doc_id", "source", key.alias("mix_key"), word_count(F.col("text")).alias("mix_size")), "mix-sizes")
-    found = base.groupBy("mix_key").agg(F.sum("mix_size").alias("n")).limit(max_sources + 1).collect()
+    slim = stored(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "mix-sizes")
+
+    def keyed(rows: DataFrame) -> DataFrame:
+        block = F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id")), F.lit(blocks_per_source)).cast("int")
+        return rows.withColumn("mix_key", F.coalesce(F.col("source").cast("string"), F.lit(_NULL))).withColumn("mix_block", block)
+
+    base = keyed(slim)
+    found = base.groupBy("mix_key").agg(F.sum("size").alias("n")).limit(max_sources + 1).collect()
     if len(found) > max_sources:
         raise ValueError(f"more than {max_sources} sources")
     # null last whatever the other names are; Python orders by code point
@@ -101,23 +102,21 @@ def mix(
     plan = spark.createDataFrame(
         [(k, n, float(t)) for k, n, t in zip(names, sizes, goal)], "mix_key string, source_size long, target double"
     )
-    block = F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id")), F.lit(blocks_per_source)).cast("int")
-    base = base.withColumn("mix_block", block)
 
     # one row per block: the words before it in permuted order decide whether a pass takes all, part or none of it
-    per = base.groupBy("mix_key", "mix_block").agg(F.sum("mix_size").alias("block_size"))
+    per = base.groupBy("mix_key", "mix_block").agg(F.sum("size").alias("block_size"))
     turn = Window.partitionBy("mix_key").orderBy(F.xxhash64(F.lit(seed + 1), "mix_key", "mix_block"), "mix_block")
+    before = F.coalesce(F.sum("block_size").over(turn.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     per = (
         per.join(plan, "mix_key")
         .withColumn("turn", F.row_number().over(turn))
-        .withColumn("before", F.sum("block_size").over(turn.rowsBetween(Window.unboundedPreceding, -1)))
-        .withColumn("before", F.coalesce("before", F.lit(0)))
         .withColumn("full", F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0))
-        .withColumn("rest", F.col("target") - F.col("full") * F.col("source_size") - F.col("before"))
+        .withColumn("rest", F.col("target") - F.col("full") * F.col("source_size") - before)
         .withColumn("part", F.when(F.col("rest") <= 0, "none").when(F.col("rest") >= F.col("block_size"), "all").otherwise("some"))
     )
     per = stored(per, "mix-blocks")
-    units = per.groupBy("mix_key").agg(F.sum(F.col("full") + (F.col("part") != "none").cast("int")).alias("q")).collect()
+    taken = (F.col("part") != "none").cast("int")
+    units = per.groupBy("mix_key").agg(F.sum(F.col("full") + taken).alias("q"), F.count(F.lit(1)).alias("n")).collect()
     quota = {r["mix_key"]: int(r["q"]) for r in units}
     shards = max(1, math.ceil(sum(goal) / shard_words))
     tree = split_tree([quota.get(k, 0) for k in names], shards, seed)
@@ -125,41 +124,72 @@ def mix(
         [(k, np.cumsum(row).tolist()) for k, row in zip(names, tree)], "mix_key string, ends array<long>"
     )
     # a block's units, in permuted order over the passes: pass p of the block at this turn is unit p * blocks + turn
-    blocks = F.count(F.lit(1)).over(Window.partitionBy("mix_key"))
-    shard_of = lambda u: F.size(F.filter("ends", lambda e: e < u))
     per = (
-        per.withColumn("blocks", blocks).join(ends, "mix_key")
+        per.withColumn("blocks", F.count(F.lit(1)).over(Window.partitionBy("mix_key"))).join(ends, "mix_key")
         .withColumn("units", F.expr("transform(sequence(0, cast(full as int)), p -> p * blocks + turn)"))
-        .withColumn("unit_shards", F.transform("units", shard_of))
-        .drop("units", "ends", "blocks", "turn", "before", "block_size")
+        .withColumn("unit_shards", F.expr("transform(units, u -> size(filter(ends, e -> e < u)))"))
+        .select("mix_key", "mix_block", "source_size", "target", "full", "rest", "part", "unit_shards")
     )
-    joined = base.join(per, ["mix_key", "mix_block"])
-    whole = joined.where("part <> 'some'").withColumn("more", (F.col("part") == "all").cast("int"))
-    inside = Window.partitionBy("mix_key", "mix_block").orderBy(F.xxhash64(F.lit(seed + 2), "doc_id"), "doc_id", "mix_size")
-    upto = F.sum("mix_size").over(inside.rowsBetween(Window.unboundedPreceding, 0))
-    edge = joined.where("part = 'some'").withColumn("more", (upto - F.col("mix_size") / 2 <= F.col("rest")).cast("int"))
-    own = [c for c in docs.columns if c in base.columns] if keep_text else ["doc_id", "source"]
-    return (
-        whole.unionByName(edge)
-        .withColumn("copies", (F.col("full") + F.col("more")).cast("int"))
-        .select(
-            *own,
-            F.col("mix_size").alias("size"),
-            "source_size",
-            "target",
-            "copies",
-            (F.col("mix_size") * F.col("copies")).cast("long").alias("taken"),
-            F.slice("unit_shards", 1, F.col("copies")).alias("shards"),
-        )
+    if sum(r["n"] for r in units) <= broadcast_rows:
+        per = F.broadcast(per)
+
+    # inside the boundary block documents go by permuted order; rows of one doc_id stay together
+    inside = Window.partitionBy("mix_key", "mix_block").orderBy(F.xxhash64(F.lit(seed + 2), "doc_id"), "doc_id")
+    upto = F.sum("size").over(inside.rangeBetween(Window.unboundedPreceding, Window.currentRow))
+    placed = base.join(per, ["mix_key", "mix_block"])
+    edge = placed.where("part = 'some'").withColumn("more", (upto <= F.col("rest")).cast("int"))
+    edge = stored(edge.select("mix_key", "doc_id", "size", "rest", "more"), "mix-edge")
+    # one document of about the size of the gap that is left tops a source up
+    gaps = edge.groupBy("mix_key").agg((F.max("rest") - F.sum(F.col("size") * F.col("more"))).alias("gap")).where("gap > 0")
+    free = placed.where("part = 'none'").select("mix_key", "doc_id", "size").unionByName(
+        edge.where("more = 0").select("mix_key", "doc_id", "size")
+    )
+    fill = (
+        free.join(F.broadcast(gaps), "mix_key").groupBy("mix_key", "doc_id").agg(F.sum("size").alias("size"), F.max("gap").alias("gap"))
+        .where(F.abs(F.col("size") - F.col("gap")) < F.col("gap"))
+        .groupBy("mix_key")
+        .agg(F.min(F.struct(F.abs(F.col("size") - F.col("gap")), F.xxhash64(F.lit(seed + 2), "doc_id"), "doc_id")).alias("best"))
+        .select("mix_key", F.col("best.doc_id").alias("doc_id"), F.lit(1).alias("filled"))
     )
+    fill = F.broadcast(stored(fill, "mix-fill"))
+    chosen = edge.select("mix_key", "doc_id", "more").distinct()
+
+    def deal(rows: DataFrame) -> DataFrame:
+        joined = keyed(rows).join(per, ["mix_key", "mix_block"])
+        whole = joined.where("part <> 'some'").withColumn("more", (F.col("part") == "all").cast("int"))
+        some = joined.where("part = 'some'").join(chosen, (joined["mix_key"] == chosen["mix_key"]) & joined["doc_id"].eqNullSafe(chosen["doc_id"])).drop(
+            chosen["mix_key"], chosen["doc_id"]
+        )
+        out = whole.unionByName(some)
+        out = out.join(fill, (out["mix_key"] == fill["mix_key"]) & out["doc_id"].eqNullSafe(fill["doc_id"]), "left").drop(
+            fill["mix_key"], fill["doc_id"]
+        )
+        spare = F.array(F.pmod(F.xxhash64(F.lit(seed + 4), "doc_id"), F.lit(shards)).cast("int"))
+        copies = (F.col("full") + F.col("more") + F.coalesce("filled", F.lit(0))).cast("int")
+        return out.withColumn("copies", copies).withColumn(
+            "shards",
+            F.concat(F.slice("unit_shards", 1, (F.col("full") + F.col("more")).cast("int")), F.when(F.col("filled") == 1, spare).otherwise(F.array().cast("array<int>"))),
+        )
+
+    return slim, deal
+
+
+def mix(docs: DataFrame, **options) -> DataFrame:
+    """Per row of ``docs``: doc_id, source, size, source_size, target, copies, taken, shards (one id per copy)."""
+    slim, deal = _decide(docs, **options)
+    taken = (F.col("size") * F.col("copies")).cast("long").alias("taken")
+    return deal(slim).select("doc_id", "source", "size", "source_size", "target", "copies", taken, "shards")
 
 
 def mixed_rows(docs: DataFrame, *, seed: int = 17, **options) -> DataFrame:
     """The mixed corpus itself: one row per copy, dealt to its shard and shuffled inside it; columns of ``docs``."""
-    out = mix(docs, keep_text=True, seed=seed, **options)
+    _, deal = _decide(docs, seed=seed, **options)
+    own = [F.col(f"row.{c}").alias(c) for c in docs.columns]
+    rows = docs.select("doc_id", "source", F.struct(*docs.columns).alias("row"))
     return (
-        out.select(*docs.columns, F.posexplode("shards").alias("mix_pass", "mix_shard"))
-        .repartition("mix_shard", F.pmod(F.xxhash64("doc_id"), F.lit(8)))
+        deal(rows)
+        .select("row", "doc_id", F.posexplode("shards").alias("mix_pass", "mix_shard"))
+        .repartition("mix_shard", F.pmod(F.xxhash64("doc_id"), F.lit(16)))
         .sortWithinPartitions("mix_shard", F.xxhash64(F.lit(seed + 3), "doc_id", "mix_pass"))
-        .select(*docs.columns)
+        .select(*own)
     )

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, packing
+from . import mixing, packing, warc
 from .common import table
 
 
@@ -12,9 +12,13 @@ def op4_bound_certified_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(packing.pieces(table(spark, sf_dir, "documents")))
 
 
+def op3_warc_dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
 def op8_mixture_split_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).drop("source")
 
 
-QUERIES = {f.__name__: f for f in (op4_bound_certified_packing, op8_mixture_split_tree)}
+QUERIES = {f.__name__: f for f in (op3_warc_dictionary, op4_bound_certified_packing, op8_mixture_split_tree)}
 ORACLES: dict[str, str] = {}
