@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, packing, warc
+from . import media, mixing, packing, quality, warc
 from .common import table
 
 
@@ -16,9 +16,17 @@ def op3_warc_dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(table(spark, sf_dir, "pages"))
 
 
+def op5_nbsvm_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op8_mixture_split_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).drop("source")
 
 
-QUERIES = {f.__name__: f for f in (op3_warc_dictionary, op4_bound_certified_packing, op8_mixture_split_tree)}
+def op9_interleaved_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.text_media(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op3_warc_dictionary, op4_bound_certified_packing, op5_nbsvm_quality, op8_mixture_split_tree, op9_interleaved_media)}
 ORACLES: dict[str, str] = {}
