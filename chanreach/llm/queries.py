@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import media, mixing, packing, quality, warc
+from . import media, mixing, packing, pii, quality, warc
 from .common import table
 
 
@@ -28,5 +28,9 @@ def op9_interleaved_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.text_media(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op3_warc_dictionary, op4_bound_certified_packing, op5_nbsvm_quality, op8_mixture_split_tree, op9_interleaved_media)}
+def op10_semimarkov_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op3_warc_dictionary, op4_bound_certified_packing, op5_nbsvm_quality, op8_mixture_split_tree, op9_interleaved_media, op10_semimarkov_pii)}
 ORACLES: dict[str, str] = {}
