@@ -12,12 +12,15 @@ texts of any length are cut into whole pieces of ``capacity`` and a last shorter
 from __future__ import annotations
 
 import os
+import re
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
 import pandas as pd
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,7 +28,7 @@ from .common import stored
 
 CAPACITY = 2048
 END = b"\0\0\0\0"
-_MEMO_WORDS = 400_000
+_MEMO_WORDS = 800_000
 _MEMO: dict[str, dict[str, bytes]] = {}
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -46,29 +49,52 @@ def _tokenizer(path: str):
     return t
 
 
+#: The split pattern of the vocabulary file, and the printable characters that stand for bytes in it (fixed values).
+_SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
+_PRINTED = [*range(33, 127), *range(161, 173), *range(174, 256)]
+_BYTE_CHARS = {b: chr(b) for b in _PRINTED} | {b: chr(256 + i) for i, b in enumerate(x for x in range(256) if x not in set(_PRINTED))}
+_SEPARATORS = re.compile("[\x1c-\x1f]")
+
+
+def _learn(new: list[str], path: str, memo: dict[str, bytes]) -> None:
+    """Puts the ids of new words into the memo. Words of Latin-1 characters need no normal form and lower-case one by
+    one, so their pieces go to the model directly; all others take the tokenizer's whole way."""
+    t = _tokenizer(path)
+    tokenize, hard = t.model.tokenize, []
+    for w in new:
+        try:
+            w.encode("latin-1")
+        except UnicodeEncodeError:
+            hard.append(w)
+            continue
+        low = w.lower()
+        parts = [low] if low.isalpha() else _SPLIT.findall(low)
+        ids = b""
+        for piece in parts:
+            known = memo.get(piece)
+            if known is None:
+                # only plain letters and marks come back as one piece if met as words
+                chars = piece.encode().decode("latin-1").translate(_BYTE_CHARS)
+                known = memo[piece] = array("I", [k.id for k in tokenize(chars)]).tobytes()
+            ids += known
+        memo[w] = ids
+    for w, e in zip(hard, t.encode_batch_fast(hard, add_special_tokens=False)):
+        memo[w] = array("I", e.ids).tobytes()
+
+
 def encode(texts: list[str], path: str) -> list[bytes]:
     """Little-endian 32-bit ids of each text. This vocabulary never joins tokens across blanks, so words are
     encoded once and remembered; a text with separators that Python alone takes for blanks is encoded whole."""
-    t, memo = _tokenizer(path), _MEMO.setdefault(path, {})
-    out = []
-    for text in texts:
-        if any(c in text for c in "\x1c\x1d\x1e\x1f"):
-            out.append(np.asarray(t.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes())
-            continue
-        words = text.split()
-        try:
-            out.append(b"".join(map(memo.__getitem__, words)))
-            continue
-        except KeyError:
-            pass
-        new = [w for w in set(words) if w not in memo]
-        if len(memo) + len(new) > _MEMO_WORDS:
-            memo.clear()
-            new = list(set(words))
-        for w, e in zip(new, t.encode_batch_fast(new, add_special_tokens=False)):
-            memo[w] = np.asarray(e.ids, dtype="<u4").tobytes()
-        out.append(b"".join(map(memo.__getitem__, words)))
-    return out
+    memo = _MEMO.setdefault(path, {})
+    if len(memo) > _MEMO_WORDS:
+        memo.clear()
+    split = [None if _SEPARATORS.search(x) else x.split() for x in texts]
+    _learn(list(set().union(*(s for s in split if s)).difference(memo)), path, memo)
+    find = memo.__getitem__
+    return [
+        array("I", _tokenizer(path).encode(x, add_special_tokens=False).ids).tobytes() if s is None else b"".join(map(find, s))
+        for x, s in zip(texts, split)
+    ]
 
 
 def pieces(docs: DataFrame, *, capacity: int = CAPACITY, path: str | None = None) -> DataFrame:
@@ -77,7 +103,8 @@ def pieces(docs: DataFrame, *, capacity: int = CAPACITY, path: str | None = None
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             rows = []
-            ids = encode(["" if x is None else x for x in pdf["text"]], path)
+            texts = ["" if x is None else x for x in pdf["text"]]
+            ids = (x for k in range(0, len(texts), 1024) for x in encode(texts[k : k + 1024], path))
             for doc, data in zip(pdf["doc_id"], ids):
                 data += END
                 n = len(data) // 4
