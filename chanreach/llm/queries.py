@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import media, mixing, packing, pii, quality, suffixtree, warc
+from . import langid, media, mixing, packing, pii, quality, suffixtree, warc
 from .common import table
 
 
@@ -16,6 +16,10 @@ def op1_suffix_tree_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixtree.score(table(spark, sf_dir, "documents"))
 
 
+def op2_bigru_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(table(spark, sf_dir, "documents"))
+
+
 def op3_warc_dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(table(spark, sf_dir, "pages"))
 
@@ -36,5 +40,5 @@ def op10_semimarkov_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_suffix_tree_score, op3_warc_dictionary, op4_bound_certified_packing, op5_nbsvm_quality, op8_mixture_split_tree, op9_interleaved_media, op10_semimarkov_pii)}
+QUERIES = {f.__name__: f for f in (op1_suffix_tree_score, op2_bigru_language, op3_warc_dictionary, op4_bound_certified_packing, op5_nbsvm_quality, op8_mixture_split_tree, op9_interleaved_media, op10_semimarkov_pii)}
 ORACLES: dict[str, str] = {}
