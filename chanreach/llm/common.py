@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import re
 import tempfile
 import uuid
 import zlib
@@ -55,23 +54,14 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
-def lower_ascii(text: str) -> str:
-    """Lower-cases A-Z only."""
-    if text.isascii():
-        return text.lower()
-    return text.translate(_ASCII_LOWER)
+def words(text: str) -> list[bytes]:
+    """The words of a text in UTF-8. Splitting bytes knows exactly the blanks of WORD; splitting text knows more."""
+    return text.encode("utf-8", "surrogatepass").split()
 
 
-_ASCII_LOWER = {c: c + 32 for c in range(65, 91)}
-
-
-def words(text: str) -> list[str]:
-    """The words of a text. Python's own splitting knows more blanks than WORD does."""
-    return _SPLIT.findall(text) if _ODD_BLANK.search(text) else text.split()
-
-
-_ODD_BLANK = re.compile("[\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
-_SPLIT = re.compile("[^ \t-\r]+")
+def lower_words(text: str) -> list[bytes]:
+    """As words(), with A-Z (and nothing else) lower-cased."""
+    return text.encode("utf-8", "surrogatepass").lower().split()
 
 
 def crc32_bytes(data: bytes) -> int:

@@ -18,15 +18,20 @@ from itertools import chain
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import id_crc, lower_ascii, words
+from .common import id_crc, lower_words
 
 PIECE = 24
 UNDETERMINED = "und"
 
 
+def _has_letter(word: bytes) -> bool:
+    return word.isalpha() or any(c.isalpha() for c in word.decode("utf-8", "surrogatepass"))
+
+
 def _sigmoid(x: np.ndarray) -> np.ndarray:
     return 0.5 * np.tanh(0.5 * x) + 0.5
 
@@ -95,16 +100,15 @@ class Model:
         p /= p.sum(-1, keepdims=True)
         return p.transpose(1, 0, 2)
 
-    def word_sums(self, stretches: list[str], batch: int = 4096) -> np.ndarray:
+    def word_sums(self, stretches: list[bytes], batch: int = 4096) -> np.ndarray:
         """For each stretch, its distribution summed over positions, and in the last column their number."""
         out = np.zeros((len(stretches), len(self.languages) + 1), np.float32)
         pieces: dict[int, list[tuple[int, bytes]]] = {}
         for i, w in enumerate(stretches):
-            if not any(c.isalpha() for c in w):
+            if not _has_letter(w):
                 continue
-            data = w.encode("utf-8", "surrogatepass")
-            for k in range(0, len(data), PIECE):
-                part = data[k : k + PIECE]
+            for k in range(0, len(w), PIECE):
+                part = w[k : k + PIECE]
                 pieces.setdefault(len(part), []).append((i, part))
         for n, rows in pieces.items():
             for k in range(0, len(rows), batch):
@@ -124,10 +128,10 @@ def train(texts: list[tuple[str, str]], *, width: int = 16, words_per_language:
     rng = np.random.default_rng(seed)
     by_length: dict[int, list[tuple[bytes, int]]] = {}
     for k, lang in enumerate(languages):
-        found = [w for t, own in texts if own == lang for w in words(lower_ascii(t)) if any(c.isalpha() for c in w)]
+        found = [w for t, own in texts if own == lang for w in lower_words(t) if _has_letter(w)]
         pick = rng.permutation(len(found))[:words_per_language]
         for i in pick:
-            data = found[i].encode("utf-8", "surrogatepass")[:PIECE]
+            data = found[i][:PIECE]
             by_length.setdefault(len(data), []).append((data, k))
     w, n_lang = width, len(languages)
     make = lambda: Direction((rng.standard_normal((256, 3 * w)) * 0.3).astype(np.float32), (rng.standard_normal((w, 3 * w)) / np.sqrt(w)).astype(np.float32))
@@ -184,7 +188,7 @@ def train_texts(docs: DataFrame, learn: Column, *, per_language: int = 300, max_
     return [(r["t"], r["lang"]) for r in got.limit(2 * per_language * max_languages).orderBy("doc_id", "t").collect()]
 
 
-_MEMO: dict[str, tuple[dict[str, int], list[np.ndarray]]] = {}
+_MEMO: dict[str, tuple[dict[bytes, int], list[np.ndarray]]] = {}
 _MEMO_WORDS = 700_000
 
 
@@ -194,7 +198,7 @@ def pool(texts: list[str | None], model: Model, name: str) -> tuple[list[str], n
         _MEMO.clear()
         _MEMO[name] = ({}, [np.zeros((0, len(model.languages) + 1), np.float32)])
     index, held = _MEMO[name]
-    split = [words(lower_ascii(t)) if t else [] for t in texts]
+    split = [lower_words(t) if t else [] for t in texts]
     if len(index) > _MEMO_WORDS:
         index.clear()
         held[0] = held[0][:0]
@@ -248,11 +252,14 @@ def accepted(docs: DataFrame, *, least: float = 0.3, fold: int = 0, folds: int =
     """``docs`` without the rows that have no language or one below ``least``; ``lang`` becomes the prediction."""
     spread = _trained(docs, F.pmod(id_crc(), F.lit(folds)) != fold)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    names = docs.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, name = spread.value
-        for pdf in batches:
-            lang, score = predicted(pdf["text"].tolist(), model, name)
-            out = pdf.assign(lang=lang)
-            yield out[(score >= least) & (out["lang"] != UNDETERMINED)]
+        for b in batches:
+            lang, score = predicted(b.column(names.index("text")).to_pylist(), model, name)
+            columns = [pa.array(lang) if c == "lang" else b.column(i) for i, c in enumerate(names)]
+            keep = pa.array([x != UNDETERMINED and s >= least for x, s in zip(lang, score)], pa.bool_())
+            yield pa.RecordBatch.from_arrays(columns, names=names).filter(keep)
 
-    return docs.mapInPandas(run, docs.schema)
+    return docs.mapInArrow(run, docs.schema)

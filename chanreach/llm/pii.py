@@ -24,6 +24,7 @@ from collections.abc import Iterator
 from functools import lru_cache
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -393,10 +394,14 @@ def redact(docs: DataFrame) -> DataFrame:
     """``docs`` with personal data replaced in ``text``; n_chars follows where there is one."""
     weights = docs.sparkSession.sparkContext.broadcast(learned())
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    names = docs.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w = weights.value
-        for pdf in batches:
-            yield pdf.assign(text=[x if not x else redact_text(x, all_spans(x, w)[1]) for x in pdf["text"]])
+        for b in batches:
+            texts = [x if not x else redact_text(x, all_spans(x, w)[1]) for x in b.column(names.index("text")).to_pylist()]
+            columns = [pa.array(texts, pa.string()) if c == "text" else b.column(i) for i, c in enumerate(names)]
+            yield pa.RecordBatch.from_arrays(columns, names=names)
 
-    out = docs.mapInPandas(run, docs.schema)
+    out = docs.mapInArrow(run, docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(dict(docs.dtypes)["n_chars"])) if "n_chars" in docs.columns else out

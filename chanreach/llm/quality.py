@@ -22,20 +22,20 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_crc, lower_ascii, words
+from .common import id_crc, words
 
 BITS = 18
 _SHAPE = ((re.compile(r"[0-9]+"), "9"), (re.compile(r"[^\W\d_A-Z]+"), "a"), (re.compile(r"[A-Z]+"), "A"))
-_MEMO: dict[str, int] = {}
+_MEMO: dict[bytes, int] = {}
 _MEMO_WORDS = 500_000
 
 
-def _word_code(word: str) -> int:
+def _word_code(word: bytes) -> int:
     """Two 32-bit hashes in one number: the word's and its shape's."""
-    shape = word
+    shape = word.decode("utf-8", "surrogatepass")
     for pattern, to in _SHAPE:
         shape = pattern.sub(to, shape)
-    return zlib.crc32(lower_ascii(word).encode("utf-8", "surrogatepass")) | zlib.crc32(shape.encode("utf-8", "surrogatepass")) << 32
+    return zlib.crc32(word.lower()) | zlib.crc32(shape.encode("utf-8", "surrogatepass")) << 32
 
 
 def features(text: str) -> np.ndarray:

@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import id_crc, lower_ascii, stored, words
+from .common import id_crc, lower_words, stored
 
 CLASSES = 128
 START, END = 0, 1
@@ -40,13 +40,13 @@ _FIRST_WORD = 2 + CLASSES
 BASE_PSEUDO = 0.1
 
 
-def word_hash(word: str) -> int:
-    h = xxhash.xxh3_64_intdigest(word.encode("utf-8", "surrogatepass"))
+def word_hash(word: bytes) -> int:
+    h = xxhash.xxh3_64_intdigest(word)
     return h - (1 << 64) if h >> 63 else h
 
 
-def word_class(word: str) -> int:
-    return sum(b * m for b, m in zip(word[-2:].encode("utf-8", "surrogatepass")[-3:], (37, 101, 7))) % CLASSES
+def word_class(word: bytes) -> int:
+    return (word[-1] * 37 + word[-2] * 101) % CLASSES if len(word) > 1 else word[0] % CLASSES
 
 
 @dataclass
@@ -58,6 +58,18 @@ class Level:
     spare: np.ndarray  # factor of the parent's probability for what is not listed
     entries: np.ndarray  # sorted (context, next symbol)
     values: np.ndarray
+    span: int = 0  # of the keys
+
+    def indexes(self, width: int) -> tuple[Index, Index]:
+        """Of keys and of entries; made where they are used, not sent."""
+        made = self.__dict__.get("_indexes")
+        if made is None or made[2] != len(self.entries):
+            made = (Index(self.keys, self.span), Index(self.entries, len(self.keys) * width), len(self.entries))
+            self.__dict__["_indexes"] = made
+        return made[:2]
+
+    def __getstate__(self) -> dict:
+        return {k: v for k, v in self.__dict__.items() if k != "_indexes"}
 
 
 @dataclass
@@ -77,12 +89,22 @@ class Tree:
         return np.log10((counts + BASE_PSEUDO) / (self.tokens + BASE_PSEUDO * (self.distinct + 1)))
 
 
-def _lookup(keys: np.ndarray, x: np.ndarray) -> np.ndarray:
-    """Index in the sorted keys, -1 where absent."""
-    if not len(keys):
-        return np.full(len(x), -1, dtype=np.int64)
-    at = np.minimum(np.searchsorted(keys, x), len(keys) - 1)
-    return np.where(keys[at] == x, at, -1)
+class Index:
+    """Places of keys below ``span``: a table where that is small, else by bisection. Absent and negative keys give -1."""
+
+    def __init__(self, keys: np.ndarray, span: int):
+        self.keys, self.table = keys, None
+        if span <= 1 << 22:
+            self.table = np.full(span + 1, -1, dtype=np.int32)
+            self.table[keys] = np.arange(len(keys), dtype=np.int32)
+
+    def of(self, x: np.ndarray) -> np.ndarray:
+        if self.table is not None:
+            return self.table[x].astype(np.int64)
+        if not len(self.keys):
+            return np.full(len(x), -1, dtype=np.int64)
+        at = np.minimum(np.searchsorted(self.keys, x), len(self.keys) - 1)
+        return np.where(self.keys[at] == x, at, -1)
 
 
 class Symbols:
@@ -91,11 +113,11 @@ class Symbols:
     def __init__(self, table: dict[int, int]):
         self.table, self.memo = table, {}
 
-    def of(self, ws: list[str]) -> list[int]:
+    def of(self, ws: list[bytes]) -> list[int]:
         try:
             return list(map(self.memo.__getitem__, ws))
         except KeyError:
-            if len(self.memo) > 500_000:
+            if len(self.memo) > 300_000:
                 self.memo.clear()
             for w in ws:
                 if w not in self.memo:
@@ -105,7 +127,7 @@ class Symbols:
             return list(map(self.memo.__getitem__, ws))
 
 
-def sequence(split: list[list[str]], symbols: Symbols, depth: int) -> tuple[np.ndarray, np.ndarray]:
+def sequence(split: list[list[bytes]], symbols: Symbols, depth: int) -> tuple[np.ndarray, np.ndarray]:
     """(symbols of all texts, each ended and preceded by ``depth`` starts; positions that are tokens)."""
     pad = [START] * depth
     parts: list[int] = []
@@ -122,20 +144,20 @@ def contexts(seq: np.ndarray, at: np.ndarray, tree: Tree) -> list[np.ndarray]:
     out, before = [], np.zeros(len(at), dtype=np.int64)
     for n, level in enumerate(tree.levels, 1):
         key = np.where(before < 0, -1, before * tree.width + seq[at - n])
-        before = _lookup(level.keys, key)
+        before = level.indexes(tree.width)[0].of(key)
         out.append(before)
     return out
 
 
-def probabilities(seq: np.ndarray, at: np.ndarray, tree: Tree, levels: int | None = None) -> np.ndarray:
-    """P(symbol | longest kept suffix) of each token."""
-    p = tree.root[seq[at]]
-    for level, ctx in zip(tree.levels[:levels], contexts(seq, at, tree)):
-        use = ctx >= 0
-        use[use] = level.kept[ctx[use]]
-        c, s = ctx[use], seq[at][use]
-        found = _lookup(level.entries, c * tree.width + s)
-        p[use] = np.where(found >= 0, level.values[found] if len(level.values) else 0.0, level.spare[c] * p[use])
+def probabilities(seq: np.ndarray, at: np.ndarray, tree: Tree, levels: int | None = None, before: list[np.ndarray] | None = None) -> np.ndarray:
+    """P(symbol | longest kept suffix) of each token; ``before``: its contexts, if known."""
+    s = seq[at]
+    p = tree.root[s]
+    for level, ctx in zip(tree.levels[:levels], contexts(seq, at, tree) if before is None else before):
+        # a place past the end stands for no context: not kept
+        use = np.append(level.kept, False)[ctx]
+        found = level.indexes(tree.width)[1].of(np.where(use, ctx * tree.width + s, -1))
+        p = np.where(found >= 0, np.append(level.values, 0.0)[found], p * np.where(use, np.append(level.spare, 1.0)[ctx], 1.0))
     return p
 
 
@@ -169,7 +191,7 @@ def word_totals(base: DataFrame) -> DataFrame:
                         yield out()
                     block, train, rest = b, Counter(), set()
                 for held, t in zip(group["held_out"], group["text"]):
-                    (rest if held else train).update(words(lower_ascii(t)))
+                    (rest if held else train).update(lower_words(t))
         if block is not None:
             yield out()
 
@@ -207,7 +229,7 @@ def grow(base: DataFrame, totals: DataFrame, *, depth: int, min_share: float, mi
         if n == 0 or not len(keys):
             break
         size = len(keys)
-        tree.levels.append(Level(keys, np.zeros(size, bool), np.ones(size), np.zeros(0, np.int64), np.zeros(0)))
+        tree.levels.append(Level(keys, np.zeros(size, bool), np.ones(size), np.zeros(0, np.int64), np.zeros(0), (len(tree.levels[-1].keys) if tree.levels else 1) * tree.width))
         counts = stored(_counted(train, tree, length, length < depth), f"lm-level{length}")
         pairs = counts.where("kind = 0")
         totals_ = pairs.groupBy(F.floor(F.col("key") / tree.width).alias("c")).agg(F.sum("n").alias("t")).toPandas()
@@ -225,27 +247,56 @@ def _counted(train: DataFrame, tree: Tree, length: int, ahead: bool) -> DataFram
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         t = spread.value
-        symbols, held = Symbols(t.words), [(np.zeros(0, np.int64), np.zeros(0, np.int64)) for _ in range(2)]
+        symbols, held = Symbols(t.words), [Tally(len(t.levels[-1].keys) * t.width) for _ in range(1 + ahead)]
         for pdf in batches:
             texts = pdf["text"].tolist()
-            for k in range(0, len(texts), 2048):
-                seq, at = sequence([words(lower_ascii(x)) for x in texts[k : k + 2048]], symbols, length + 1)
+            for k in range(0, len(texts), 512):
+                seq, at = sequence([lower_words(x) for x in texts[k : k + 512]], symbols, length + 1)
                 ctx = contexts(seq, at, t)[length - 1]
                 at, ctx = at[ctx >= 0], ctx[ctx >= 0]
-                held[0] = _merged(held[0], ctx * t.width + seq[at])
+                held[0].add(ctx * t.width + seq[at])
                 if ahead:
-                    held[1] = _merged(held[1], ctx * t.width + seq[at - length - 1])
-        for kind, (key, n) in enumerate(held):
+                    held[1].add(ctx * t.width + seq[at - length - 1])
+        for kind, (key, n) in enumerate(x.close() for x in held):
             for k in range(0, len(key), 200_000):
                 yield pd.DataFrame({"kind": kind, "key": key[k : k + 200_000], "n": n[k : k + 200_000]})
 
     return train.mapInPandas(run, "kind int, key long, n long").groupBy("kind", "key").agg(F.sum("n").alias("n"))
 
 
-def _merged(have: tuple[np.ndarray, np.ndarray], new: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    key, n = np.unique(new, return_counts=True)
-    both, inverse = np.unique(np.concatenate([have[0], key]), return_inverse=True)
-    return both, np.bincount(inverse, weights=np.concatenate([have[1], n]), minlength=len(both)).astype(np.int64)
+class Tally:
+    """Counts of keys below ``span``: in a table where that is small, else sorted, merged once enough has come in."""
+
+    def __init__(self, span: int) -> None:
+        self.span = span
+        self.table = np.zeros(span, np.int64) if span <= 1 << 22 else None
+        self.keys, self.n, self.waiting, self.held = np.zeros(0, np.int64), np.zeros(0, np.int64), [], 0
+
+    def add(self, keys: np.ndarray) -> None:
+        self.waiting.append(keys)
+        self.held += len(keys)
+        if self.held > 1 << 20:
+            self._merge()
+
+    def _merge(self) -> None:
+        new = np.concatenate([np.zeros(0, np.int64), *self.waiting])
+        self.waiting, self.held = [], 0
+        if self.table is not None:
+            self.table += np.bincount(new, minlength=self.span)
+            return
+        new, n = np.unique(new, return_counts=True)
+        keys = np.union1d(self.keys, new)
+        total = np.zeros(len(keys), dtype=np.int64)
+        total[np.searchsorted(keys, self.keys)] += self.n
+        total[np.searchsorted(keys, new)] += n
+        self.keys, self.n = keys, total
+
+    def close(self) -> tuple[np.ndarray, np.ndarray]:
+        self._merge()
+        if self.table is not None:
+            self.keys = np.flatnonzero(self.table)
+            self.n = self.table[self.keys]
+        return self.keys, self.n
 
 
 def _test(tree: Tree, length: int, totals: pd.DataFrame, listed: pd.DataFrame, smoothing: float) -> None:
@@ -301,29 +352,42 @@ def score(
     def run(texts: pd.DataFrame, answers: pd.DataFrame) -> pd.DataFrame:
         t = spread.value
         order = np.argsort(answers["word"].to_numpy())
-        hashes, counts = answers["word"].to_numpy()[order], answers["total"].to_numpy(dtype=float)[order]
-        symbols, hash_of = Symbols(t.words), {}
-        pieces = []
-        for k in range(0, len(texts), 1024):
-            part = texts.iloc[k : k + 1024]
-            split = [words(lower_ascii(x)) for x in part["text"]]
-            seq, at = sequence(split, symbols, max(1, len(t.levels)))
-            for w in set().union(*split).difference(hash_of):
-                hash_of[w] = word_hash(w)
-            n = np.array([len(s) + 1 for s in split])
-            starts = np.cumsum(n) - n
-            c = np.full(int(n.sum()), float(ends))
-            own = np.ones(len(c), bool)
-            own[starts + n - 1] = False
-            h = np.fromiter(map(hash_of.__getitem__, chain.from_iterable(split)), np.int64, int((n - 1).sum()))
-            c[own] = counts[np.searchsorted(hashes, h)] if len(h) else 0.0
-            p = probabilities(seq, at, t)
-            s = seq[at]
+        hashes, totals_ = answers["word"].to_numpy()[order], answers["total"].to_numpy(dtype=float)[order]
+        # the block's own words: place, symbol and total
+        place: dict[bytes, int] = {}
+        symbol, count = np.zeros(0, np.int64), np.zeros(0)
+        depth, pieces = max(1, len(t.levels)), []
+        for k in range(0, len(texts), 512):
+            part = texts.iloc[k : k + 512]
+            split = [lower_words(x) for x in part["text"]]
+            new = list(set().union(*split).difference(place))
+            if new:
+                place.update(zip(new, range(len(place), len(place) + len(new))))
+                h = np.fromiter(map(word_hash, new), np.int64, len(new))
+                symbol = np.concatenate([symbol, np.fromiter((t.words.get(x, -1) for x in h.tolist()), np.int64, len(h))])
+                unnamed = np.flatnonzero(symbol[-len(new) :] < 0)
+                symbol[len(symbol) - len(new) + unnamed] = [2 + word_class(new[i]) for i in unnamed.tolist()]
+                count = np.concatenate([count, totals_[np.searchsorted(hashes, h)]])
+            n = np.array([len(s) for s in split])
+            ids = np.fromiter(map(place.__getitem__, chain.from_iterable(split)), np.int64, int(n.sum()))
+            # each text: starts, its words, the end
+            row = depth + n + 1
+            first = np.cumsum(row) - row + depth
+            seq, c = np.full(int(row.sum()), START, dtype=np.int64), np.zeros(int(row.sum()))
+            inner = np.arange(len(ids)) + np.repeat(first - (np.cumsum(n) - n), n)
+            seq[inner], c[inner] = symbol[ids], count[ids]
+            seq[first + n], c[first + n] = END, ends
+            at = np.flatnonzero(seq != START)
+            c, s = c[at], seq[at]
+            before = contexts(seq, at, t)
+            p = probabilities(seq, at, t, before=before)
             rare = (s >= 2) & (s < _FIRST_WORD)
             p[rare] *= (c[rare] + BASE_PSEUDO) / t.class_mass[s[rare] - 2]
             deep = np.zeros(len(at))
-            for level, ctx in zip(t.levels, contexts(seq, at, t)):
-                deep += (ctx >= 0) & level.kept[np.maximum(ctx, 0)]
+            for level, ctx in zip(t.levels, before):
+                deep += np.append(level.kept, False)[ctx]
+            n = n + 1
+            starts = np.cumsum(n) - n
             pieces.append(
                 pd.DataFrame(
                     {"doc_id": part["doc_id"].to_numpy(), "held_out": part["held_out"].to_numpy(), "n_tokens": n, "n_known": np.add.reduceat(c > 0, starts, dtype=np.int64), "train_tokens": t.tokens,
