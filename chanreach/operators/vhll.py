@@ -1,0 +1,215 @@
+"""Time-versioned sketches: per node and cell a staircase of (rank, end_t) pairs.
+
+A pair beats another if its rank is no lower and its time no later. What is kept per cell is the staircase of unbeaten pairs:
+ranks rise strictly with time. So the same sketch answers "how many distinct targets by time T" for every T.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+
+from chanreach.functions import hll
+from chanreach.functions.hashing import cell_rank
+from chanreach.operators import exact
+from chanreach.operators.network import InteractionNetwork
+from chanreach.plans import timegrid
+
+STAIRCASE = "node long, cell int, rank byte, end_t long"
+REGISTERS = "node long, cell int, rank byte"
+
+
+def staircase(pairs: DataFrame, keys: list[str] = ("node", "cell")) -> DataFrame:
+    """Unbeaten (rank, end_t) pairs of each cell (M11a): a running maximum of the rank in time order."""
+    order = Window.partitionBy(*keys).orderBy("end_t", F.col("rank").desc()).rowsBetween(Window.unboundedPreceding, -1)
+    best = F.coalesce(F.max("rank").over(order), F.lit(0))
+    return pairs.withColumn("best", best).where("rank > best").select(*keys, "rank", "end_t")
+
+
+def add(sketch: DataFrame, node: int, cell: int, rank: int, t: int) -> DataFrame:
+    """One pair more."""
+    row = sketch.sparkSession.createDataFrame([(node, cell, rank, t)], STAIRCASE)
+    return staircase(sketch.unionByName(row))
+
+
+def merge(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Union of two sketches."""
+    return staircase(a.unionByName(b))
+
+
+def merge_within(a: DataFrame, b: DataFrame, t: int, omega: int) -> DataFrame:
+    """``a`` with the pairs of ``b`` that end within ``omega`` of ``t``."""
+    return merge(a, b.where(F.col("end_t") - t < omega))
+
+
+def expire(sketch: DataFrame, now: int, omega: int) -> DataFrame:
+    """Without pairs that a contact at ``now`` or before cannot use (M11d); only ever for the state of a scan."""
+    return sketch.where(F.col("end_t") - now < omega)
+
+
+def estimate_at(sketch: DataFrame, t: int, omega: int, k: int) -> DataFrame:
+    """Distinct targets per node reached in [t, t + omega - 1] (M11e)."""
+    live = sketch.where(F.col("end_t").between(t, t + omega - 1))
+    return hll.estimate(live.groupBy("node", "cell").agg(F.max("rank").alias("rank")), ["node"], k)
+
+
+# --- the scan ---
+
+
+class SketchScan:
+    """State of one task: per node flat arrays (cell, rank, end), sorted by cell and time; one block of cells."""
+
+    def __init__(self, omega: int, strict: bool, cells: int, keep_all: bool):
+        self.omega, self.strict, self.cells, self.keep_all = omega, strict, cells, keep_all
+        self.live: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        self.peak: dict[int, np.ndarray] = {}
+        self.all: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        self.candidates = 0
+
+    @staticmethod
+    def merged(a: tuple[np.ndarray, np.ndarray], code: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Codes are cell * 64 + rank. In (cell, time, falling rank) order the running maximum of codes tells what is beaten."""
+        code, end = np.concatenate([a[0], code]), np.concatenate([a[1], end])
+        order = np.lexsort((-code, end, code >> 6))
+        code, end = code[order], end[order]
+        high = np.maximum.accumulate(code)
+        keep = np.ones(len(code), bool)
+        keep[1:] = code[1:] > high[:-1]
+        return code[keep], end[keep]
+
+    def step(self, t: int, contacts: list[tuple[int, int, int, bool]], inside: bool) -> None:
+        """All contacts (src, dst, code of dst, code is in the block) of one time."""
+        nothing = (np.zeros(0, np.int64), np.zeros(0, np.int64))
+        found = [self._imported(v, t) for _, v, _, _ in contacts] if self.strict and len(contacts) > 1 else None
+        for i, (u, v, own_code, own) in enumerate(contacts):
+            code, end = found[i] if found else self._imported(v, t)
+            if own:
+                code, end = np.append(code, own_code), np.append(end, t)
+            if not len(code):
+                continue
+            self.candidates += len(code)
+            self.live[u] = self.merged(self.live.get(u, nothing), code, end)
+            if inside:
+                peak = self.peak.get(u)
+                if peak is None:
+                    peak = self.peak[u] = np.zeros(self.cells, np.int8)
+                np.maximum.at(peak, code >> 6, (code & 63).astype(np.int8))
+                if self.keep_all:
+                    self.all[u] = self.merged(self.all.get(u, nothing), code, end)
+
+    def _imported(self, v: int, t: int) -> tuple[np.ndarray, np.ndarray]:
+        state = self.live.get(v)
+        if state is None:
+            return np.zeros(0, np.int64), np.zeros(0, np.int64)
+        good = state[1] < t + self.omega
+        if not good.all():
+            state = self.live[v] = (state[0][good], state[1][good])
+        return state
+
+    def sweep(self, t: int) -> None:
+        """Forgets what no earlier contact can use."""
+        for v in list(self.live):
+            if not len(self._imported(v, t)[0]):
+                del self.live[v]
+
+
+def _scan_batches(omega: int, strict: bool, block: int, keep_all: bool, sweep_every: int = 50_000):
+    names = ["node", "cell", "rank", "end_t"] if keep_all else ["node", "cell", "rank"]
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        scan, task, lo, hi, base = None, None, 0, 0, 0
+        now, pending, steps = None, [], 0
+
+        def out() -> Iterator[pd.DataFrame]:
+            rows: list[np.ndarray] = []
+            if keep_all:
+                for u, (code, end) in scan.all.items():
+                    rows.append(np.stack([np.full(len(code), u), (code >> 6) + base, code & 63, end], 1))
+            else:
+                for u, peak in scan.peak.items():
+                    c = np.flatnonzero(peak)
+                    rows.append(np.stack([np.full(len(c), u), c + base, peak[c].astype(np.int64)], 1))
+            for k in range(0, len(rows), 512):
+                yield pd.DataFrame(np.concatenate(rows[k : k + 512]), columns=names)
+
+        for pdf in batches:
+            for tk, sh, a, b, u, v, t, cell, rank in zip(*(pdf[c].tolist() for c in ("task", "shard", "slab_lo", "slab_hi", "src", "dst", "t", "dst_cell", "dst_rank"))):
+                if tk != task:
+                    if scan is not None:
+                        if pending:
+                            scan.step(now, pending, lo <= now < hi)
+                        yield from out()
+                    scan, task, lo, hi, base, now, pending = SketchScan(omega, strict, block, keep_all), tk, a, b, sh * block, None, []
+                if t != now or not strict:
+                    if pending:
+                        scan.step(now, pending, lo <= now < hi)
+                    now, pending, steps = t, [], steps + 1
+                    if steps % sweep_every == 0:
+                        scan.sweep(t)
+                pending.append((u, v, (cell - base) * 64 + rank, base <= cell < base + block))
+        if scan is not None:
+            if pending:
+                scan.step(now, pending, lo <= now < hi)
+            yield from out()
+
+    return run
+
+
+def _reach(net: InteractionNetwork, omega: int | None, k: int, algo: str, grid: timegrid.Grid | None, keep_all: bool) -> DataFrame:
+    w = net.omega(omega)
+    schema = STAIRCASE if keep_all else REGISTERS
+    grid = grid or timegrid.plan(net.df, w)
+    if grid is None:
+        return net.df.sparkSession.createDataFrame([], schema)
+    cells = 1 << k
+    # blocks of cells are the shards; a power of two of them divides the cells evenly
+    shards = 1 << min(k, max(0, (grid.shards - 1).bit_length()))
+    grid = timegrid.Grid(grid.bounds, shards, grid.halo)
+    cell, rank = cell_rank(F.col("dst"), k, algo)
+    contacts = net.df.withColumn("dst_cell", cell).withColumn("dst_rank", rank.cast("int"))
+    tasks = timegrid.distribute(contacts, grid, ["src", "dst", "t", "iid", "dst_cell", "dst_rank"])
+    return tasks.mapInPandas(_scan_batches(w, net.tie == "strict", cells // shards, keep_all), schema)
+
+
+def reach_registers(net: InteractionNetwork, omega: int | None, k: int = 9, *, algo: str = "xxhash64", grid: timegrid.Grid | None = None) -> DataFrame:
+    """node, cell, rank: a plain sketch of every node's reach set, from one backward scan of versioned sketches (M12). Equal to
+    hashing the exact reach sets, without ever holding them."""
+    return hll.merge_all(_reach(net, omega, k, algo, grid, False), ["node"])
+
+
+def reach_staircase(net: InteractionNetwork, omega: int | None, k: int = 9, *, algo: str = "xxhash64", grid: timegrid.Grid | None = None) -> DataFrame:
+    """node, cell, rank, end_t: the unbeaten (rank, earliest arrival) pairs of every reach set."""
+    return staircase(_reach(net, omega, k, algo, grid, True))
+
+
+def reach_registers_relational(net: InteractionNetwork, omega: int | None, k: int = 9, *, algo: str = "xxhash64") -> DataFrame:
+    """The same registers by joins only, for cross-checks: exact pairs, hashed."""
+    pairs = exact.reach_summary(net, omega, engine="fixpoint")
+    return hll.build(pairs.select(F.col("src").alias("node"), "dst"), ["node"], "dst", k, algo)
+
+
+def from_summary(summary: DataFrame, k: int, algo: str = "xxhash64") -> DataFrame:
+    """Staircase of exact pairs (the invariant that reach_staircase is held against)."""
+    cell, rank = cell_rank(F.col("dst"), k, algo)
+    return staircase(summary.select(F.col("src").alias("node"), cell.alias("cell"), rank.alias("rank"), "end_t"))
+
+
+def reach_estimate(registers: DataFrame, k: int) -> DataFrame:
+    """node, est."""
+    return hll.estimate(registers, ["node"], k)
+
+
+def sliding_distinct(df: DataFrame, group: list[str], ts: str, item: str, omega: int, k: int, algo: str = "xxhash64") -> DataFrame:
+    """Per row, the estimated number of distinct items of its group in the trailing window of ``omega`` units.
+
+    A bounded running form of the mirrored staircase: per cell the highest rank in a range frame, one row per cell and row of
+    the group would multiply, so rows meet registers through a range join on buckets of the window's length."""
+    cell, rank = cell_rank(F.col(item), k, algo)
+    rows = df.select(*group, F.col(ts).alias("at")).distinct().withColumn("bucket", F.explode(F.array(F.floor(F.col("at") / omega), F.floor(F.col("at") / omega) - 1)))
+    hashed = df.select(*group, F.col(ts).alias("seen"), cell.alias("cell"), rank.alias("rank"), F.floor(F.col(ts) / omega).alias("bucket"))
+    near = rows.join(hashed, [*group, "bucket"]).where(F.col("seen").between(F.col("at") - omega + 1, F.col("at")))
+    return hll.estimate(near.groupBy(*group, "at", "cell").agg(F.max("rank").alias("rank")), [*group, "at"], k)
