@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
-import zlib
+from collections.abc import Iterator
 
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
 from chanreach.session import ship
 
@@ -36,7 +41,7 @@ def scratch(spark: SparkSession, name: str) -> str:
     return f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def stored(df: DataFrame, name: str) -> DataFrame:
+def stored(df: DataFrame, name: str = "table") -> DataFrame:
     """``df`` as a table in the shared folder: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = scratch(spark, name)
@@ -64,12 +69,34 @@ def lower_words(text: str) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").lower().split()
 
 
-def crc32_bytes(data: bytes) -> int:
-    return zlib.crc32(data) & 0xFFFFFFFF
+_MEMOS: dict[str, object] = {}
 
 
-def text_bytes(docs: DataFrame, col: str = "text") -> int:
-    return int(docs.agg(F.coalesce(F.sum(F.octet_length(col).cast("long")), F.lit(0))).first()[0])
+def memo(name: str, make):
+    """What a Python worker remembers between batches and tasks, one operator at a time: a worker that goes on to
+    another operator forgets, so that a pipeline's operators do not add up in memory."""
+    if name not in _MEMOS:
+        _MEMOS.clear()
+        gc.collect()
+        _MEMOS[name] = make()
+    return _MEMOS[name]
+
+
+def map_frames(df: DataFrame, run, schema: str, rows: int = 1024) -> DataFrame:
+    """``mapInPandas`` in small frames: only ``rows`` texts at a time are Python objects, whatever the session's batch size,
+    and whole numbers stay whole where there are nulls."""
+    arrow = to_arrow_schema(StructType.fromDDL(schema))
+
+    def go(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def small() -> Iterator[pd.DataFrame]:
+            for b in batches:
+                for k in range(0, b.num_rows, rows):
+                    yield b.slice(k, rows).to_pandas(types_mapper={pa.int64(): pd.Int64Dtype()}.get)
+
+        for frame in run(small()):
+            yield pa.RecordBatch.from_pandas(frame, schema=arrow, preserve_index=False)
+
+    return df.mapInArrow(go, schema)
 
 
 def components(edges: DataFrame, name: str, max_rounds: int = 60) -> DataFrame:
@@ -107,3 +134,28 @@ def components(edges: DataFrame, name: str, max_rounds: int = 60) -> DataFrame:
     return nodes.join(cur.groupBy("a").agg(F.min("b").alias("m")), nodes["node"] == F.col("a"), "left").select(
         "node", F.coalesce("m", "node").alias("component")
     )
+
+
+def roots(parents: DataFrame, name: str, max_rounds: int = 60) -> DataFrame:
+    """(node, component) for rows (a, b) of at most one b below each a: pointers are doubled until they point at roots. Only
+    pointers that still move are joined."""
+    cur = stored(parents.select("a", "b"), f"{name}-pointers")
+    for _ in range(max_rounds):
+        up = cur.select(F.col("a").alias("b"), F.col("b").alias("above"))
+        moved = stored(cur.join(up, "b").select("a", F.col("above").alias("b")), f"{name}-moved")
+        if moved.isEmpty():
+            return cur.select(F.col("a").alias("node"), F.col("b").alias("component"))
+        cur = stored(cur.unionByName(moved).groupBy("a").agg(F.min("b").alias("b")), f"{name}-pointers")
+    raise RuntimeError("pointers did not settle")
+
+
+def absorbed(comp: DataFrame, edges: DataFrame, name: str) -> DataFrame:
+    """``comp`` (node, component) after further edges (a, b): components are contracted first, so only their edges count."""
+    ends = edges
+    for end in ("a", "b"):
+        own = comp.select(F.col("node").alias(end), F.col("component").alias(f"c{end}"))
+        ends = ends.join(own, end, "left").withColumn(f"c{end}", F.coalesce(f"c{end}", end))
+    merged = stored(components(ends.select(F.col("ca").alias("a"), F.col("cb").alias("b")), name), f"{name}-merged")
+    new = merged.withColumnsRenamed({"node": "old", "component": "new"})
+    moved = comp.join(new, comp["component"] == new["old"], "left").select("node", F.coalesce("new", "component").alias("component"))
+    return stored(moved.unionByName(merged.where("node <> component")), f"{name}-comp")

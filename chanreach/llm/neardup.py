@@ -3,8 +3,8 @@ positions, and full shingle sets confirm every link.
 
 Documents of equal shingle sets form one class and are represented by their smallest doc_id, so copies are never compared.
 Within a band's bucket each member is first compared with the smallest one only. Members whose confirmed links leave them in
-different components of one bucket are then compared with each other block by block on signatures alone; nothing but what
-survives the test is emitted. So a link is missed only if no band meets (5e-6 at the threshold itself) or by the test's
+different components of one bucket are then compared with each other block by block, where they lie, and only edges that join
+components leave a block. So a link is missed only if no band meets (5e-6 at the threshold itself) or by the test's
 chosen miss probability.
 
 Defined cases: null and empty texts, and texts of blanks, have an empty set and link with nothing; a text of fewer words
@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import components, lower_words, stored
+from .common import absorbed, lower_words, map_frames, memo, roots, stored
 
 SHINGLE = 5
 BANDS, ROWS = 32, 4
@@ -33,8 +33,7 @@ POSITIONS = BANDS * ROWS
 BATCH = 32
 #: Odd multipliers that spread 64-bit hashes.
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
-_MEMO: dict[bytes, int] = {}
-_MEMO_WORDS = 500_000
+_MEMO_WORDS = 300_000
 
 
 @lru_cache(maxsize=1)
@@ -48,15 +47,16 @@ def shingles(text: str | None, size: int = SHINGLE) -> np.ndarray:
     ws = lower_words(text) if text else []
     if not ws:
         return np.zeros(0, np.uint64)
+    known = memo("shingles", dict)
     try:
-        h = np.array(list(map(_MEMO.__getitem__, ws)), dtype=np.uint64)
+        h = np.array(list(map(known.__getitem__, ws)), dtype=np.uint64)
     except KeyError:
-        if len(_MEMO) > _MEMO_WORDS:
-            _MEMO.clear()
+        if len(known) > _MEMO_WORDS:
+            known.clear()
         for w in ws:
-            if w not in _MEMO:
-                _MEMO[w] = xxhash.xxh3_64_intdigest(w)
-        h = np.array(list(map(_MEMO.__getitem__, ws)), dtype=np.uint64)
+            if w not in known:
+                known[w] = xxhash.xxh3_64_intdigest(w)
+        h = np.array(list(map(known.__getitem__, ws)), dtype=np.uint64)
     n = min(size, len(ws))
     mixed = np.full(len(h) - n + 1, n, dtype=np.uint64)
     for k in range(n):
@@ -112,7 +112,7 @@ def prints(docs: DataFrame) -> DataFrame:
                 rows.append((doc, len(s), hi, lo, signature(s).tobytes() if len(s) else None))
             yield pd.DataFrame(rows, columns=[c.split()[0] for c in PRINTS.split(", ")]).astype({"doc_id": "Int64"})
 
-    return docs.select("doc_id", "text").mapInPandas(run, PRINTS)
+    return map_frames(docs.select("doc_id", "text"), run, PRINTS)
 
 
 def _tested(pairs: DataFrame, sigs: DataFrame, threshold: float, miss: float) -> DataFrame:
@@ -160,38 +160,70 @@ def _labelled(nodes: DataFrame, comp: DataFrame) -> DataFrame:
     return nodes.join(comp.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
 
 
-def _across(buckets: DataFrame, sigs: DataFrame, threshold: float, miss: float, block: int = 1024) -> DataFrame:
-    """Surviving pairs of different components that share a bucket: members meet block against block."""
+def _across(buckets: DataFrame, sigs: DataFrame, texts: DataFrame, threshold: float, miss: float, percent: int, block: int = 512) -> DataFrame:
+    """Links (a, b) between different components that share a bucket: members meet block against block. Signatures are tested
+    first, a pair counts in the first band that it shares, and full sets confirm on the spot; what leaves a block is one edge a
+    component at most, which connects what the block's links connect."""
     need = least_matches(threshold, miss)
     place = F.floor((F.row_number().over(Window.partitionBy("band", "key").orderBy("component", "doc_id")) - 1) / block).cast("int")
     rows = buckets.withColumn("own", place)
     blocks = rows.groupBy("band", "key").agg((F.max("own") + 1).alias("blocks"))
+    rows = rows.join(sigs.select("doc_id", "sig"), "doc_id").join(texts.select("doc_id", "text"), "doc_id")
     rows = rows.join(blocks, ["band", "key"]).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    rows = rows.select("band", "key", "doc_id", "component", "own", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"))
-    rows = rows.join(sigs.select("doc_id", "sig"), "doc_id")
+    rows = rows.select("band", "key", "doc_id", "component", "own", "sig", "text", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         x = np.frombuffer(b"".join(map(bytes, pdf["sig"])), np.uint16).reshape(-1, POSITIONS)
         doc, comp, own = pdf["doc_id"].to_numpy(), pdf["component"].to_numpy(), pdf["own"].to_numpy()
-        first = np.flatnonzero(own == pdf["lo"].iloc[0])
-        second = np.flatnonzero(own == pdf["hi"].iloc[0])
-        out = []
+        lo, hi, band = pdf["lo"].iloc[0], pdf["hi"].iloc[0], int(pdf["band"].iloc[0])
+        first, second = np.flatnonzero(own == lo), np.flatnonzero(own == hi)
+        alive = []
         for k in range(0, len(first), 64):
             i, j = np.nonzero(comp[first[k : k + 64], None] != comp[second][None, :])
             i, j = first[k : k + 64][i], second[j]
-            if pdf["lo"].iloc[0] == pdf["hi"].iloc[0]:
-                i, j = i[doc[i] < doc[j]], j[doc[i] < doc[j]]
+            if lo == hi:
+                i, j = i[i < j], j[i < j]
             m = np.zeros(len(i), dtype=np.int64)
             for n, least in enumerate(need):
                 at = slice(n * BATCH, (n + 1) * BATCH)
                 m = m + (x[i, at] == x[j, at]).sum(1)
                 live = m >= least
                 i, j, m = i[live], j[live], m[live]
-            out.append(pd.DataFrame({"a": np.maximum(doc[i], doc[j]), "b": np.minimum(doc[i], doc[j]), "matches": m}))
-        return pd.concat(out) if out else pd.DataFrame({"a": [], "b": [], "matches": []}, dtype="int64")
+            for earlier in range(band):
+                at = slice(earlier * ROWS, (earlier + 1) * ROWS)
+                new = ~(x[i, at] == x[j, at]).all(1)
+                i, j, m = i[new], j[new], m[new]
+            alive.append(np.stack([m, i, j], 1))
+        pairs = np.concatenate(alive)
+        top = np.arange(len(pdf))
+        # members of one component are connected already
+        for c in np.unique(comp):
+            same = np.flatnonzero(comp == c)
+            top[same] = same[0]
+        sets: dict[int, np.ndarray] = {}
+        texts_ = pdf["text"].tolist()
+        for m, i, j in pairs[np.argsort(-pairs[:, 0], kind="stable")].tolist():
+            ri, rj = _top(top, i), _top(top, j)
+            if ri == rj:
+                continue
+            for k in (i, j):
+                if k not in sets:
+                    sets[k] = shingles(texts_[k])
+            if similar(sets[i], sets[j], percent):
+                top[max(ri, rj)] = min(ri, rj)
+        # one edge for each component that joined another
+        starts = [int(np.flatnonzero(comp == c)[0]) for c in np.unique(comp)]
+        joined = [(k, _top(top, k)) for k in starts if _top(top, k) != k]
+        return pd.DataFrame({"a": doc[[k for k, _ in joined]], "b": doc[[t for _, t in joined]]}) if joined else pd.DataFrame({"a": [], "b": []}, dtype="int64")
+
+    return rows.groupBy("band", "key", "lo", "hi").applyInPandas(run, "a long, b long").distinct()
+
 
-    found = rows.groupBy("band", "key", "lo", "hi").applyInPandas(run, "a long, b long, matches long")
-    return found.groupBy("a", "b").agg(F.max("matches").alias("matches"))
+def _top(top: np.ndarray, k: int) -> int:
+    while top[k] != k:
+        top[k] = top[top[k]]
+        k = top[k]
+    return int(k)
 
 
 def link(docs: DataFrame, *, percent: int = 75, miss: float = 1e-6) -> DataFrame:
@@ -211,35 +243,36 @@ def link(docs: DataFrame, *, percent: int = 75, miss: float = 1e-6) -> DataFrame
     # only buckets that hold more than one document go on
     shared = stored(banded.join(low, ["band", "key"]), "near-buckets")
     threshold = percent / 100
-    stars = shared.where("doc_id > low").groupBy(F.col("doc_id").alias("a"), F.col("low").alias("b")).agg(F.lit(1).alias("one"))
-    alive = stored(_tested(stars.select("a", "b"), sigs, threshold, miss), "near-stars")
-
     involved = shared.select("doc_id").distinct()
     texts = stored(docs.join(involved, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]), "near-texts")
-    # each member's most promising candidate first; most others then lie in one component already
-    best = alive.groupBy("a").agg(F.max(F.struct("matches", (-F.col("b")).alias("minus"))).alias("m")).select("a", (-F.col("m.minus")).alias("b"))
-    links = stored(_confirmed(best, texts, percent), "near-links")
-    comp = stored(components(links, "near-cc"), "near-comp")
 
-    rest = _apart(alive.join(best, ["a", "b"], "left_anti"), comp)
-    found = stored(_confirmed(rest, texts, percent), "near-links")
+    def confirmed(pairs: DataFrame) -> DataFrame:
+        return stored(_confirmed(stored(_tested(pairs, sigs, threshold, miss), "near-alive"), texts, percent), "near-links")
+
+    # each member first meets the smallest document that it shares most buckets with
+    met = shared.where("doc_id > low").groupBy(F.col("doc_id").alias("a"), F.col("low").alias("b")).agg(F.count(F.lit(1)).alias("n"))
+    best = met.groupBy("a").agg(F.max(F.struct("n", (-F.col("b")).alias("minus"))).alias("m")).select("a", (-F.col("m.minus")).alias("b"))
+    best = stored(best, "near-first")
+    links = confirmed(best)
+    # every link points at a smaller document, at most one from each
+    comp = stored(roots(links, "near"), "near-comp")
+
+    # then the smallest of every bucket whose members are still apart
+    open_ = _open(shared, comp)
+    others = open_.where("component <> low_component").select(F.col("doc_id").alias("a"), F.col("low").alias("b")).distinct()
+    others = stored(others.join(best, ["a", "b"], "left_anti"), "near-second")
+    found = confirmed(others)
     if not found.isEmpty():
-        links = links.unionByName(found)
-        comp = stored(components(links, "near-cc"), "near-comp")
-    tried = alive.select("a", "b")
-
-    # buckets whose members are still apart: every pair across components is tested
-    marked = _labelled(shared, comp)
-    apart = marked.groupBy("band", "key").agg(
-        F.min("component").alias("c0"), F.max("component").alias("c1"), F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("doc_id").cast("decimal(38,0)")).alias("members")
-    ).where("c0 < c1")
-    apart = apart.dropDuplicates(["n", "members"]).where("n > 2").select("band", "key")
-    open_ = stored(marked.join(apart, ["band", "key"]).select("band", "key", "doc_id", "component"), "near-open")
+        comp = absorbed(comp, found, "near")
+        open_ = _open(open_.select("band", "key", "doc_id", "low"), comp)
+
+    # what is apart even then: every pair across components is tested, once for buckets of the same members
+    same = open_.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("doc_id").cast("decimal(38,0)")).alias("members"))
+    same = same.where("n > 2").groupBy("n", "members").agg(F.min(F.struct("band", "key")).alias("k")).select("k.band", "k.key")
+    open_ = stored(open_.join(same, ["band", "key"]).select("band", "key", "doc_id", "component"), "near-across")
     if not open_.isEmpty():
-        more = _across(open_, sigs, threshold, miss).join(tried, ["a", "b"], "left_anti")
-        found = stored(_confirmed(stored(more, "near-across"), texts, percent), "near-links")
-        if not found.isEmpty():
-            comp = stored(components(links.unionByName(found), "near-cc"), "near-comp")
+        found = stored(_across(open_, sigs, texts, threshold, miss, percent), "near-links")
+        comp = absorbed(comp, found, "near")
 
     named = _labelled(classes.withColumnRenamed("rep", "doc_id"), comp).select("set_hi", "set_lo", "component")
     # rows that share an id are one node: their classes' components are the same by then, or the smaller one names them
@@ -248,12 +281,11 @@ def link(docs: DataFrame, *, percent: int = 75, miss: float = 1e-6) -> DataFrame
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.col("component").isNull()).alias("kept"))
 
 
-def _apart(pairs: DataFrame, comp: DataFrame) -> DataFrame:
-    """Pairs whose ends are not yet in one component."""
-    ca = comp.select(F.col("node").alias("a"), F.col("component").alias("ca"))
-    cb = comp.select(F.col("node").alias("b"), F.col("component").alias("cb"))
-    out = pairs.join(ca, "a", "left").join(cb, "b", "left")
-    return out.where(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
+def _open(buckets: DataFrame, comp: DataFrame) -> DataFrame:
+    """Rows (band, key, doc_id, low, component, low_component) of the buckets that hold more than one component."""
+    marked = stored(_labelled(buckets.select("band", "key", "doc_id", "low"), comp), "near-marked")
+    per = marked.groupBy("band", "key").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.min_by("component", "doc_id").alias("low_component"))
+    return stored(marked.join(per.where("c0 < c1").select("band", "key", "low_component"), ["band", "key"]), "near-open")
 
 
 def kept_rows(docs: DataFrame, **options) -> DataFrame:
