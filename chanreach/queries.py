@@ -371,7 +371,7 @@ def oracle_members(spark, d):
     return oracle.ExactOracle(exact.reach_summary(net, w), include_seeds=True).members(_sets(spark))
 
 
-@query(_regs(9) + f", s as ({_SET_SQL}), u as (select s.set_id, r.cell, max(r.rank) as rank from s join regs r on r.node = s.node group by all) select set_id, round({Q.estimate(9)}, 6) as spread from u group by set_id")
+@query(_regs(9) + f", s as ({_SET_SQL}), u as (select s.set_id, r.cell, max(r.rank) as rank from s join regs r on r.node = s.node group by all) select s.set_id, coalesce(x.spread, 0.0) as spread from (select distinct set_id from s) s left join (select set_id, round({Q.estimate(9)}, 6) as spread from u group by set_id) x using (set_id)")
 def oracle_sketch(spark, d):
     net, w = _thread(spark, d)
     found = oracle.SketchOracle(vhll.reach_registers(net, w, 9, algo=MD5), 9).spread_many(_sets(spark))
@@ -573,7 +573,7 @@ def rel_error_grid(spark, d):
     return out
 
 
-@query(_regs(9) + f", s as ({_SET_SQL}), u as (select s.set_id, r.cell, max(r.rank) as rank from s join regs r on r.node = s.node group by all), est as (select set_id, {Q.estimate(9)} as est from u group by set_id), x as (select s.set_id, count(distinct p.dst) as spread from s left join pairs p on p.src = s.node group by s.set_id) select set_id, spread, round(est, 6) as est, round(abs(est - spread) / greatest(spread, 1), 6) as error from x join est using (set_id)")
+@query(_regs(9) + f", s as ({_SET_SQL}), u as (select s.set_id, r.cell, max(r.rank) as rank from s join regs r on r.node = s.node group by all), est as (select s.set_id, coalesce(y.est, 0.0) as est from (select distinct set_id from s) s left join (select set_id, {Q.estimate(9)} as est from u group by set_id) y using (set_id)), x as (select s.set_id, count(distinct p.dst) as spread from s left join pairs p on p.src = s.node group by s.set_id) select set_id, spread, round(est, 6) as est, round(abs(est - spread) / greatest(spread, 1), 6) as error from x join est using (set_id)")
 def spread_error(spark, d):
     net, w = _thread(spark, d)
     a = oracle.ExactOracle(exact.reach_summary(net, w)).spread_many(_sets(spark))
