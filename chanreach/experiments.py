@@ -79,12 +79,16 @@ def w5_latency(spark: SparkSession, d: str, sizes=(1, 10, 100, 1000, 10_000), k:
         every = stored(network.nodes(net))
         n = every.count()
         ask = oracle.SketchOracle(regs, k)
-        regs.count()
+        near = oracle.LocalOracle(regs, k)
         for size in sorted({min(s, n) for s in sizes}):
             seeds = stored(baselines.random_seeds(every, size).select(F.lit("s").alias("set_id"), "node"))
             start = time.perf_counter()
             ask.spread_many(seeds).collect()
             rows.append(("W5", net.name, float(pct), f"seeds={size}", "milliseconds", 1e3 * (time.perf_counter() - start)))
+            picked = [r["node"] for r in seeds.collect()]
+            start = time.perf_counter()
+            near.spread(picked)
+            rows.append(("W5", net.name, float(pct), f"seeds={size}", "milliseconds_in_memory", 1e3 * (time.perf_counter() - start)))
         regs.unpersist()
     return rows
 

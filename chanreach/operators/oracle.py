@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -51,6 +52,26 @@ class SketchOracle:
         return self.spread_many(seed_frame(self.registers.sparkSession, seeds)).first()["spread"] if seeds else 0.0
 
 
+class LocalOracle:
+    """The sketch oracle for answers within milliseconds: registers in the driver's memory, after a check of their size. Beyond
+    ``max_bytes`` the distributed oracle is the way."""
+
+    def __init__(self, registers: DataFrame, k: int, max_bytes: int = 1 << 28):
+        nodes = registers.select("node").distinct().count()
+        if nodes << k > max_bytes:
+            raise ValueError(f"{nodes} nodes of {1 << k} cells are more than {max_bytes} bytes: use SketchOracle")
+        rows = registers.select("node", "cell", "rank").toPandas()
+        ids = np.sort(rows["node"].unique())
+        self.ids, self.ranks = ids, np.zeros((len(ids), 1 << k), dtype=np.int8)
+        self.ranks[np.searchsorted(ids, rows["node"]), rows["cell"]] = rows["rank"]
+
+    def spread(self, seeds: list[int]) -> float:
+        known = np.asarray(seeds, dtype=np.int64)
+        at = np.searchsorted(self.ids, known)
+        at = at[(at < len(self.ids)) & (self.ids[np.minimum(at, len(self.ids) - 1)] == known)] if len(self.ids) else at[:0]
+        return float(hll.estimate_array(self.ranks[at].max(0)[None, :])[0]) if len(at) else 0.0
+
+
 def save(registers: DataFrame, k: int, path: str) -> None:
     """Packed registers, one binary per node, in node order so that files skip."""
     packed = hll.pack(registers, ["node"], k)

@@ -76,5 +76,10 @@ def test_oracles(spark, tmp_path):
     assert oracle.ExactOracle(pairs).spread([1, 2]) == len(want) and oracle.ExactOracle(pairs).spread([]) == 0
     regs = vhll.reach_registers(net, 20, 9)
     assert abs(oracle.SketchOracle(regs, 9).spread([1, 2]) - len(want)) <= 0.2 * len(want) + 1
+    near = oracle.LocalOracle(regs, 9)
+    for seeds in ([1, 2], [5], [3, 999], [999], []):
+        assert abs(near.spread(seeds) - oracle.SketchOracle(regs, 9).spread(seeds)) < 1e-9
+    with pytest.raises(ValueError):
+        oracle.LocalOracle(regs, 9, max_bytes=10)
     oracle.save(regs, 9, str(tmp_path / "packed"))
     assert rows_of(oracle.load(spark, str(tmp_path / "packed"))) == rows_of(regs)
