@@ -7,7 +7,6 @@ NETS = {
     "thread": "select iid, src, dst, t from (select event_id as iid, lag(user_id) over (partition by json_extract_string(props, '$.k') order by ts, event_id) as src, user_id as dst, epoch_us(ts) as t from events) where src is not null",
     "succession": "select iid, src, dst, t from (select event_id as iid, lag(user_id) over (order by ts, event_id) as src, user_id as dst, epoch_us(ts) as t from events) where src is not null",
     "trade": "select row_number() over (order by t, src, dst) as iid, src, dst, t from (select o_custkey * 2 as src, l_suppkey * 2 + 1 as dst, date_diff('day', date '1970-01-01', cast(o_orderdate as date)) as t from orders join lineitem on o_orderkey = l_orderkey union select l_suppkey * 2 + 1, o_custkey * 2, date_diff('day', date '1970-01-01', cast(l_shipdate as date)) from orders join lineitem on o_orderkey = l_orderkey)",
-    "trade95": "select row_number() over (order by t, src, dst) as iid, src, dst, t from (select o_custkey * 2 as src, l_suppkey * 2 + 1 as dst, date_diff('day', date '1970-01-01', cast(o_orderdate as date)) as t from orders join lineitem on o_orderkey = l_orderkey union select l_suppkey * 2 + 1, o_custkey * 2, date_diff('day', date '1970-01-01', cast(l_shipdate as date)) from orders join lineitem on o_orderkey = l_orderkey) where t between 9131 and 9495",
     "dialog": "select conv_id * 10000 + turn as iid, src, dst, turn as t from (select conv_id, turn, lag(s) over (partition by conv_id order by turn) as src, s as dst from (select conv_id, turn, conv_id * 8 + case role when 'user' then 0 when 'assistant' then 1 when 'system' then 2 else 3 end as s from conversations)) where src is not null",
 }
 

@@ -170,14 +170,14 @@ def reach_multi_window(spark, d):
     return exact.reach_summaries(net, [network.window_from_percent(net, p) for p in _MULTI])
 
 
-@query(Q.reach(Q.NETS["trade95"], "7") + " select src, dst, end_t from pairs")
+@query(Q.reach(Q.NETS["trade"], "7") + " select src, dst, end_t from pairs")
 def reach_trade_ties_strict(spark, d):
-    return exact.reach_summary(nets.trade(spark, d, 9131, 9495), 7)
+    return exact.reach_summary(nets.trade(spark, d), 7)
 
 
-@query(Q.reach(Q.NETS["trade95"], "3", ties="rank") + " select src, dst, end_t from pairs")
+@query(Q.reach(Q.NETS["trade"], "3", ties="rank") + " select src, dst, end_t from pairs")
 def reach_trade_ties_rank(spark, d):
-    return exact.reach_summary(nets.trade(spark, d, 9131, 9495).with_tie("rank"), 3)
+    return exact.reach_summary(nets.trade(spark, d).with_tie("rank"), 3)
 
 
 @query(THREAD + " select v.node, count(p.dst) as reach from (select src as node from net union select dst from net) v left join pairs p on p.src = v.node group by v.node")
@@ -536,10 +536,11 @@ def random_seeds(spark, d):
     return baselines.random_seeds(network.nodes(nets.events_thread(spark, d)), 20)
 
 
-@query(f"with recursive e as (select distinct src, dst from ({Q.NETS['dialog']})), s as (select 'a' as set_id, src as node from e where src % 16 = 0), r(set_id, node) as (select set_id, node from s union select r.set_id, e.dst from r join e on e.src = r.node) select 1 as run, set_id, node from r")
+@query(f"with recursive e as (select distinct src, dst from ({Q.NETS['dialog']})), s as (select distinct 'a' as set_id, conv_id * 8 as node from conversations where role = 'user' and turn = 0), r(set_id, node) as (select set_id, node from s union select r.set_id, e.dst from r join e on e.src = r.node) select 1 as run, set_id, node from r")
 def static_cascade(spark, d):
     edges = network.flatten(nets.dialog(spark, d))
-    seeds = edges.where("src % 16 = 0").select(F.lit("a").alias("set_id"), F.col("src").alias("node")).distinct()
+    first = nets.table(spark, d, "conversations").where("role = 'user' and turn = 0")
+    seeds = first.select(F.lit("a").alias("set_id"), (F.col("conv_id") * 8).alias("node")).distinct()
     return cascade.run_static(edges, seeds, 1.0)
 
 
