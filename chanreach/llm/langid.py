@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import id_crc, lower_words
+from .common import id_crc, lower_words, map_frames, memo
 
 PIECE = 24
 UNDETERMINED = "und"
@@ -188,16 +188,12 @@ def train_texts(docs: DataFrame, learn: Column, *, per_language: int = 300, max_
     return [(r["t"], r["lang"]) for r in got.limit(2 * per_language * max_languages).orderBy("doc_id", "t").collect()]
 
 
-_MEMO: dict[str, tuple[dict[bytes, int], list[np.ndarray]]] = {}
-_MEMO_WORDS = 700_000
+_MEMO_WORDS = 300_000
 
 
 def pool(texts: list[str | None], model: Model, name: str) -> tuple[list[str], np.ndarray]:
     """(language, score) of whole texts. ``name`` tells models apart in the worker's memory."""
-    if name not in _MEMO:
-        _MEMO.clear()
-        _MEMO[name] = ({}, [np.zeros((0, len(model.languages) + 1), np.float32)])
-    index, held = _MEMO[name]
+    index, held = memo(f"langid-{name}", lambda: ({}, [np.zeros((0, len(model.languages) + 1), np.float32)]))
     split = [lower_words(t) if t else [] for t in texts]
     if len(index) > _MEMO_WORDS:
         index.clear()
@@ -238,7 +234,7 @@ def identify(docs: DataFrame, *, fold: int = 0, folds: int = 5) -> DataFrame:
             lang, score = predicted(pdf["text"].tolist(), model, name)
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "held_out": pdf["held_out"], "lang_pred": lang, "score": score})
 
-    return docs.select("doc_id", held.alias("held_out"), "text").mapInPandas(run, PREDICTED)
+    return map_frames(docs.select("doc_id", held.alias("held_out"), "text"), run, PREDICTED)
 
 
 def predicted(texts: list[str | None], model: Model | None, name: str, batch: int = 1024) -> tuple[list[str], np.ndarray]:
@@ -256,7 +252,7 @@ def accepted(docs: DataFrame, *, least: float = 0.3, fold: int = 0, folds: int =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, name = spread.value
-        for b in batches:
+        for b in (whole.slice(k, 1024) for whole in batches for k in range(0, whole.num_rows, 1024)):
             lang, score = predicted(b.column(names.index("text")).to_pylist(), model, name)
             columns = [pa.array(lang) if c == "lang" else b.column(i) for i, c in enumerate(names)]
             keep = pa.array([x != UNDETERMINED and s >= least for x, s in zip(lang, score)], pa.bool_())

@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import map_frames, stored
 
 ROW = 64
 SEGMENT = "array<struct<position:int,kind:string,text:string,digest:string,caption:string>>"
@@ -150,7 +150,7 @@ def store(items: DataFrame, key: str = "doc_id", text: str = "text") -> tuple[Da
                 rows.append((None if pd.isna(k) else int(k), len((t or "").encode("utf-8", "surrogatepass")), page, digest, media))
             yield pd.DataFrame(rows, columns=[key, "n_bytes", "html", "digest", "media"]).astype({key: "Int64"})
 
-    both = items.select(key, F.col(text).alias("item_text")).mapInPandas(run, f"{key} long, n_bytes long, html string, digest string, media binary")
+    both = map_frames(items.select(key, F.col(text).alias("item_text")), run, f"{key} long, n_bytes long, html string, digest string, media binary")
     both = stored(both, "media")
     return both.select("digest", "media"), both.select(key, "n_bytes", "html")
 
@@ -174,7 +174,7 @@ def media_features(media: DataFrame) -> DataFrame:
                 rows.append((digest, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-ROW:]), len(data), own, feature_of(samples)))
             yield pd.DataFrame(rows, columns=[c.split()[0] for c in FEATURES.split(", ")])
 
-    return media.mapInPandas(run, FEATURES).dropDuplicates(["digest"])
+    return map_frames(media, run, FEATURES).dropDuplicates(["digest"])
 
 
 def resolve(segments: DataFrame, features: DataFrame) -> DataFrame:

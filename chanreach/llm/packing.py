@@ -24,12 +24,12 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import memo as remembered
+from .common import map_frames, stored
 
 CAPACITY = 2048
 END = b"\0\0\0\0"
-_MEMO_WORDS = 800_000
-_MEMO: dict[str, dict[str, bytes]] = {}
+_MEMO_WORDS = 400_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -85,7 +85,7 @@ def _learn(new: list[str], path: str, memo: dict[str, bytes]) -> None:
 def encode(texts: list[str], path: str) -> list[bytes]:
     """Little-endian 32-bit ids of each text. This vocabulary never joins tokens across blanks, so words are
     encoded once and remembered; a text with separators that Python alone takes for blanks is encoded whole."""
-    memo = _MEMO.setdefault(path, {})
+    memo = remembered(f"tokens-{path}", dict)
     if len(memo) > _MEMO_WORDS:
         memo.clear()
     split = [None if _SEPARATORS.search(x) else x.split() for x in texts]
@@ -113,7 +113,7 @@ def pieces(docs: DataFrame, *, capacity: int = CAPACITY, path: str | None = None
                     rows.append((None if pd.isna(doc) else int(doc), k, at, len(part) // 4, zlib.crc32(part)))
             yield pd.DataFrame(rows, columns=["doc_id", "piece", "start", "length", "ids_crc32"]).astype({"doc_id": "Int64"})
 
-    return docs.select("doc_id", "text").mapInPandas(cut, PIECES)
+    return map_frames(docs.select("doc_id", "text"), cut, PIECES)
 
 
 def lower_bound(lengths: np.ndarray, capacity: int) -> int:

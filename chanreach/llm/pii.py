@@ -28,6 +28,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import map_frames
+
 #: Kinds in order (fixed values): the base kinds first, then the learned ones.
 BASE = ("email", "ip", "card", "phone")
 LEARNED = ("local_phone", "ssn", "iban", "secret")
@@ -375,7 +377,7 @@ def find(docs: DataFrame) -> DataFrame:
                 rows.append((doc, *n, sha, listed(spans)))
             yield pd.DataFrame(rows, columns=[c.split()[0] for c in FOUND.split(", ")]).astype({"doc_id": "Int64"})
 
-    return docs.select("doc_id", "text").mapInPandas(run, FOUND)
+    return map_frames(docs.select("doc_id", "text"), run, FOUND)
 
 
 def redact_text(text: str, spans: list[Span]) -> str:
@@ -398,7 +400,7 @@ def redact(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w = weights.value
-        for b in batches:
+        for b in (whole.slice(k, 1024) for whole in batches for k in range(0, whole.num_rows, 1024)):
             texts = [x if not x else redact_text(x, all_spans(x, w)[1]) for x in b.column(names.index("text")).to_pylist()]
             columns = [pa.array(texts, pa.string()) if c == "text" else b.column(i) for i, c in enumerate(names)]
             yield pa.RecordBatch.from_arrays(columns, names=names)

@@ -22,12 +22,11 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_crc, words
+from .common import id_crc, map_frames, memo, words
 
 BITS = 18
 _SHAPE = ((re.compile(r"[0-9]+"), "9"), (re.compile(r"[^\W\d_A-Z]+"), "a"), (re.compile(r"[A-Z]+"), "A"))
-_MEMO: dict[bytes, int] = {}
-_MEMO_WORDS = 500_000
+_MEMO_WORDS = 300_000
 
 
 def _word_code(word: bytes) -> int:
@@ -41,15 +40,16 @@ def _word_code(word: bytes) -> int:
 def features(text: str) -> np.ndarray:
     """Sorted distinct indicator ids of a text."""
     ws = words(text)
+    known = memo("quality", dict)
     try:
-        codes = list(map(_MEMO.__getitem__, ws))
+        codes = list(map(known.__getitem__, ws))
     except KeyError:
-        if len(_MEMO) > _MEMO_WORDS:
-            _MEMO.clear()
+        if len(known) > _MEMO_WORDS:
+            known.clear()
         for w in ws:
-            if w not in _MEMO:
-                _MEMO[w] = _word_code(w)
-        codes = list(map(_MEMO.__getitem__, ws))
+            if w not in known:
+                known[w] = _word_code(w)
+        codes = list(map(known.__getitem__, ws))
     c = np.array(codes, dtype=np.uint64)
     word, shape = c & np.uint64(0xFFFFFFFF), c >> np.uint64(32)
     parts = [_fold(word, 1), _fold(shape, 2)]
@@ -192,4 +192,4 @@ def classify(docs: DataFrame, labels: DataFrame, *, sample: int = 8000, limit: f
             s = np.array(scores, dtype=float)
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "held_out": pdf["held_out"], "score": s, "predicted": (s >= limit).astype("int32")})
 
-    return docs.select("doc_id", held, "text").mapInPandas(run, "doc_id long, held_out boolean, score double, predicted int")
+    return map_frames(docs.select("doc_id", held, "text"), run, "doc_id long, held_out boolean, score double, predicted int")

@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import id_crc, lower_words, stored
+from .common import id_crc, lower_words, map_frames, stored
 
 CLASSES = 128
 START, END = 0, 1
@@ -195,7 +195,7 @@ def word_totals(base: DataFrame) -> DataFrame:
         if block is not None:
             yield out()
 
-    rows = base.select("block", "held_out", "text").mapInPandas(count, "block long, word long, cls short, n long")
+    rows = map_frames(base.select("block", "held_out", "text"), count, "block long, word long, cls short, n long")
     same = Window.partitionBy("word")
     whole = Window.partitionBy("word").orderBy("block").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     return stored(
@@ -261,7 +261,7 @@ def _counted(train: DataFrame, tree: Tree, length: int, ahead: bool) -> DataFram
             for k in range(0, len(key), 200_000):
                 yield pd.DataFrame({"kind": kind, "key": key[k : k + 200_000], "n": n[k : k + 200_000]})
 
-    return train.mapInPandas(run, "kind int, key long, n long").groupBy("kind", "key").agg(F.sum("n").alias("n"))
+    return map_frames(train, run, "kind int, key long, n long").groupBy("kind", "key").agg(F.sum("n").alias("n"))
 
 
 class Tally:
