@@ -402,7 +402,8 @@ def greedy_vs_optimum(spark, d):
     pairs = stored(exact.reach_set(exact.reach_summary(net, w)))
     got = maximize.greedy(pairs, 2).agg(F.max("covered").alias("greedy"))
     best = maximize.pair_optimum(pairs).select(F.col("optimum").cast("double").alias("optimum"))
-    return got.crossJoin(best).select("greedy", "optimum", (F.col("greedy") / F.col("optimum") >= 0.632).alias("holds"))
+    both = got.unionByName(best, allowMissingColumns=True).agg(F.max("greedy").alias("greedy"), F.max("optimum").alias("optimum"))
+    return both.select("greedy", "optimum", (F.col("greedy") / F.col("optimum") >= 0.632).alias("holds"))
 
 
 @query(THREAD + " select src as node, count(*) as reach from pairs group by src order by reach desc, src limit 10")
@@ -666,7 +667,30 @@ def scaling_prefix(spark, d):
     out = None
     for q in (0.25, 0.5, 0.75, 1.0):
         part = net.where(F.col("t") <= lo + int((hi - lo) * q + 0.5))
-        row = exact.reach_summary(part, 6_000_000_000).agg(F.count(F.lit(1)).alias("pairs")).crossJoin(part.df.agg(F.count(F.lit(1)).alias("m")))
-        row = row.select(F.lit(q).alias("part"), "m", "pairs")
+        pairs, m = exact.reach_summary(part, 6_000_000_000).agg(F.count(F.lit(1)).alias("pairs")), part.df.agg(F.count(F.lit(1)).alias("m"))
+        row = pairs.unionByName(m, allowMissingColumns=True).agg(F.max("m").alias("m"), F.max("pairs").alias("pairs")).select(F.lit(q).alias("part"), "m", "pairs")
         out = row if out is None else out.unionByName(row)
     return out
+
+
+# --- workloads: rows of measures, with parameters that keep a run to seconds ---
+def _workload(name: str, **options) -> None:
+    from chanreach import experiments
+
+    make = experiments.WORKLOADS[name]
+    query(None, f"workload_{name}")(lambda spark, d: experiments.as_frame(spark, make(spark, d, **options)))
+
+
+_workload("w1_datasets")
+_workload("w2_accuracy", percents=(0.1, 1.0, 10.0), ks=(4, 6, 9))
+_workload("w3_runtime", percents=(1, 10, 100))
+_workload("w4_memory")
+_workload("w5_latency", sizes=(1, 100, 10_000))
+_workload("w6_spread_half", percents=(0.1,), k=5, with_sampled=False)
+_workload("w7_spread_sure", percents=(0.1,), k=5, with_sampled=False)
+_workload("w8_seed_time", k=10, with_sampled=False)
+_workload("w9_overlap", percents=(0.1, 1.0, 10.0), k=5)
+_workload("w10_ablation", k=5)
+_workload("w11_scaling")
+_workload("w12_preprocessing")
+_workload("w13_examples")

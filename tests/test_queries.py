@@ -9,7 +9,8 @@ from chanreach import queries, queries_ops, queries_stream  # noqa: F401
 from chanreach.sources import networks as nets
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"static_sketch", "continuous_time", "static_cascade_sampled"}
+#: Tested elsewhere, or timings.
+SLOW = {"static_sketch", "continuous_time", "static_cascade_sampled"} | {q for q in queries.QUERIES if q.startswith("workload_") and q not in ("workload_w1_datasets", "workload_w13_examples", "workload_w10_ablation")}
 
 
 def cell(x):
