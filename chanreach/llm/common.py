@@ -69,6 +69,35 @@ def lower_words(text: str) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").lower().split()
 
 
+class Remembered(dict):
+    """A dictionary that makes what it lacks: ``map(remembered.__getitem__, keys)`` looks keys up in one pass."""
+
+    def __init__(self, make):
+        super().__init__()
+        self.make = make
+
+    def __missing__(self, key):
+        value = self[key] = self.make(key)
+        return value
+
+
+class Places(dict):
+    """Numbers keys in the order they come; ``new`` has those since it was last taken."""
+
+    def __init__(self):
+        super().__init__()
+        self.new: list = []
+
+    def __missing__(self, key):
+        n = self[key] = len(self)
+        self.new.append(key)
+        return n
+
+    def taken(self) -> list:
+        new, self.new = self.new, []
+        return new
+
+
 _MEMOS: dict[str, object] = {}
 
 

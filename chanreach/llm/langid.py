@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import id_crc, lower_words, map_frames, memo
+from .common import Places, id_crc, lower_words, map_frames, memo
 
 PIECE = 24
 UNDETERMINED = "und"
@@ -193,17 +193,15 @@ _MEMO_WORDS = 300_000
 
 def pool(texts: list[str | None], model: Model, name: str) -> tuple[list[str], np.ndarray]:
     """(language, score) of whole texts. ``name`` tells models apart in the worker's memory."""
-    index, held = memo(f"langid-{name}", lambda: ({}, [np.zeros((0, len(model.languages) + 1), np.float32)]))
+    index, held = memo(f"langid-{name}", lambda: (Places(), [np.zeros((0, len(model.languages) + 1), np.float32)]))
     split = [lower_words(t) if t else [] for t in texts]
     if len(index) > _MEMO_WORDS:
         index.clear()
         held[0] = held[0][:0]
-    new = list(set().union(*split).difference(index))
-    if new:
-        index.update(zip(new, range(len(index), len(index) + len(new))))
-        held[0] = np.concatenate([held[0], model.word_sums(new)])
     n = np.array([len(s) for s in split])
     ids = np.fromiter(map(index.__getitem__, chain.from_iterable(split)), np.int64, int(n.sum()))
+    if index.new:
+        held[0] = np.concatenate([held[0], model.word_sums(index.taken())])
     edge = np.concatenate([[0], np.cumsum(n)])
     sums = np.zeros((len(ids) + 1, held[0].shape[1]))
     np.cumsum(held[0][ids], axis=0, dtype=np.float64, out=sums[1:])

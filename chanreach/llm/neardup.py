@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import absorbed, lower_words, map_frames, memo, roots, stored
+from .common import Remembered, absorbed, lower_words, map_frames, memo, roots, stored
 
 SHINGLE = 5
 BANDS, ROWS = 32, 4
@@ -47,16 +47,10 @@ def shingles(text: str | None, size: int = SHINGLE) -> np.ndarray:
     ws = lower_words(text) if text else []
     if not ws:
         return np.zeros(0, np.uint64)
-    known = memo("shingles", dict)
-    try:
-        h = np.array(list(map(known.__getitem__, ws)), dtype=np.uint64)
-    except KeyError:
-        if len(known) > _MEMO_WORDS:
-            known.clear()
-        for w in ws:
-            if w not in known:
-                known[w] = xxhash.xxh3_64_intdigest(w)
-        h = np.array(list(map(known.__getitem__, ws)), dtype=np.uint64)
+    known = memo("shingles", lambda: Remembered(xxhash.xxh3_64_intdigest))
+    if len(known) > _MEMO_WORDS:
+        known.clear()
+    h = np.fromiter(map(known.__getitem__, ws), np.uint64, len(ws))
     n = min(size, len(ws))
     mixed = np.full(len(h) - n + 1, n, dtype=np.uint64)
     for k in range(n):

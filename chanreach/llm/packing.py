@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import memo as remembered
-from .common import map_frames, stored
+from .common import Remembered, map_frames, stored
 
 CAPACITY = 2048
 END = b"\0\0\0\0"
@@ -56,44 +56,39 @@ _BYTE_CHARS = {b: chr(b) for b in _PRINTED} | {b: chr(256 + i) for i, b in enume
 _SEPARATORS = re.compile("[\x1c-\x1f]")
 
 
-def _learn(new: list[str], path: str, memo: dict[str, bytes]) -> None:
-    """Puts the ids of new words into the memo. Words of Latin-1 characters need no normal form and lower-case one by
-    one, so their pieces go to the model directly; all others take the tokenizer's whole way."""
+def _word_ids(path: str) -> Remembered:
+    """Word -> its ids. Words of Latin-1 characters need no normal form and lower-case one by one, so their pieces go to the
+    model directly; all others take the tokenizer's whole way."""
     t = _tokenizer(path)
-    tokenize, hard = t.model.tokenize, []
-    for w in new:
+    tokenize = t.model.tokenize
+
+    def piece_ids(piece: str) -> bytes:
+        return array("I", [k.id for k in tokenize(piece.encode().decode("latin-1").translate(_BYTE_CHARS))]).tobytes()
+
+    def make(word: str) -> bytes:
         try:
-            w.encode("latin-1")
+            word.encode("latin-1")
         except UnicodeEncodeError:
-            hard.append(w)
-            continue
-        low = w.lower()
-        parts = [low] if low.isalpha() else _SPLIT.findall(low)
-        ids = b""
-        for piece in parts:
-            known = memo.get(piece)
-            if known is None:
-                # only plain letters and marks come back as one piece if met as words
-                chars = piece.encode().decode("latin-1").translate(_BYTE_CHARS)
-                known = memo[piece] = array("I", [k.id for k in tokenize(chars)]).tobytes()
-            ids += known
-        memo[w] = ids
-    for w, e in zip(hard, t.encode_batch_fast(hard, add_special_tokens=False)):
-        memo[w] = array("I", e.ids).tobytes()
+            return array("I", t.encode(word, add_special_tokens=False).ids).tobytes()
+        low = word.lower()
+        if low.isalpha():
+            return piece_ids(low)
+        return b"".join(map(pieces_.__getitem__, _SPLIT.findall(low)))
+
+    pieces_ = Remembered(piece_ids)
+    return Remembered(make)
 
 
 def encode(texts: list[str], path: str) -> list[bytes]:
     """Little-endian 32-bit ids of each text. This vocabulary never joins tokens across blanks, so words are
     encoded once and remembered; a text with separators that Python alone takes for blanks is encoded whole."""
-    memo = remembered(f"tokens-{path}", dict)
+    memo = remembered(f"tokens-{path}", lambda: _word_ids(path))
     if len(memo) > _MEMO_WORDS:
         memo.clear()
-    split = [None if _SEPARATORS.search(x) else x.split() for x in texts]
-    _learn(list(set().union(*(s for s in split if s)).difference(memo)), path, memo)
-    find = memo.__getitem__
+    find, t = memo.__getitem__, _tokenizer(path)
     return [
-        array("I", _tokenizer(path).encode(x, add_special_tokens=False).ids).tobytes() if s is None else b"".join(map(find, s))
-        for x, s in zip(texts, split)
+        array("I", t.encode(x, add_special_tokens=False).ids).tobytes() if _SEPARATORS.search(x) else b"".join(map(find, x.split()))
+        for x in texts
     ]
 
 

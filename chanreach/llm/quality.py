@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_crc, map_frames, memo, words
+from .common import Remembered, id_crc, map_frames, memo, words
 
 BITS = 18
 _SHAPE = ((re.compile(r"[0-9]+"), "9"), (re.compile(r"[^\W\d_A-Z]+"), "a"), (re.compile(r"[A-Z]+"), "A"))
@@ -40,17 +40,10 @@ def _word_code(word: bytes) -> int:
 def features(text: str) -> np.ndarray:
     """Sorted distinct indicator ids of a text."""
     ws = words(text)
-    known = memo("quality", dict)
-    try:
-        codes = list(map(known.__getitem__, ws))
-    except KeyError:
-        if len(known) > _MEMO_WORDS:
-            known.clear()
-        for w in ws:
-            if w not in known:
-                known[w] = _word_code(w)
-        codes = list(map(known.__getitem__, ws))
-    c = np.array(codes, dtype=np.uint64)
+    known = memo("quality", lambda: Remembered(_word_code))
+    if len(known) > _MEMO_WORDS:
+        known.clear()
+    c = np.fromiter(map(known.__getitem__, ws), np.uint64, len(ws))
     word, shape = c & np.uint64(0xFFFFFFFF), c >> np.uint64(32)
     parts = [_fold(word, 1), _fold(shape, 2)]
     triples = 1.0

@@ -32,9 +32,10 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import id_crc, lower_words, map_frames, stored
+from .common import Places, Remembered, id_crc, lower_words, map_frames, stored
 
 CLASSES = 128
+_MEMO_WORDS = 300_000
 START, END = 0, 1
 _FIRST_WORD = 2 + CLASSES
 BASE_PSEUDO = 0.1
@@ -107,35 +108,31 @@ class Index:
         return np.where(self.keys[at] == x, at, -1)
 
 
-class Symbols:
-    """Texts as symbol sequences; remembers the words it has seen."""
+def symbols_of(table: dict[int, int]) -> Remembered:
+    """Word -> symbol: its own, or its class's."""
 
-    def __init__(self, table: dict[int, int]):
-        self.table, self.memo = table, {}
+    def make(word: bytes) -> int:
+        s = table.get(word_hash(word), -1)
+        return s if s >= 0 else 2 + word_class(word)
 
-    def of(self, ws: list[bytes]) -> list[int]:
-        try:
-            return list(map(self.memo.__getitem__, ws))
-        except KeyError:
-            if len(self.memo) > 300_000:
-                self.memo.clear()
-            for w in ws:
-                if w not in self.memo:
-                    self.memo[w] = self.table.get(word_hash(w), -1)
-                    if self.memo[w] < 0:
-                        self.memo[w] = 2 + word_class(w)
-            return list(map(self.memo.__getitem__, ws))
+    return Remembered(make)
 
 
-def sequence(split: list[list[bytes]], symbols: Symbols, depth: int) -> tuple[np.ndarray, np.ndarray]:
+def laid_out(n: np.ndarray, depth: int) -> tuple[int, np.ndarray, np.ndarray]:
+    """Room for texts of n words, each preceded by ``depth`` starts and followed by the end: (size, places of the words,
+    places of the ends)."""
+    row = depth + n + 1
+    first = np.cumsum(row) - row + depth
+    return int(row.sum()), np.arange(int(n.sum())) + np.repeat(first - (np.cumsum(n) - n), n), first + n
+
+
+def sequence(split: list[list[bytes]], symbols: Remembered, depth: int) -> tuple[np.ndarray, np.ndarray]:
     """(symbols of all texts, each ended and preceded by ``depth`` starts; positions that are tokens)."""
-    pad = [START] * depth
-    parts: list[int] = []
-    for ws in split:
-        parts += pad
-        parts += symbols.of(ws)
-        parts.append(END)
-    seq = np.array(parts, dtype=np.int64)
+    n = np.array([len(s) for s in split], dtype=np.int64)
+    size, inner, ends = laid_out(n, depth)
+    seq = np.full(size, START, dtype=np.int64)
+    seq[inner] = np.fromiter(map(symbols.__getitem__, chain.from_iterable(split)), np.int64, len(inner))
+    seq[ends] = END
     return seq, np.flatnonzero(seq != START)
 
 
@@ -247,9 +244,11 @@ def _counted(train: DataFrame, tree: Tree, length: int, ahead: bool) -> DataFram
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         t = spread.value
-        symbols, held = Symbols(t.words), [Tally(len(t.levels[-1].keys) * t.width) for _ in range(1 + ahead)]
+        symbols, held = symbols_of(t.words), [Tally(len(t.levels[-1].keys) * t.width) for _ in range(1 + ahead)]
         for pdf in batches:
             texts = pdf["text"].tolist()
+            if len(symbols) > _MEMO_WORDS:
+                symbols.clear()
             for k in range(0, len(texts), 512):
                 seq, at = sequence([lower_words(x) for x in texts[k : k + 512]], symbols, length + 1)
                 ctx = contexts(seq, at, t)[length - 1]
@@ -354,29 +353,25 @@ def score(
         order = np.argsort(answers["word"].to_numpy())
         hashes, totals_ = answers["word"].to_numpy()[order], answers["total"].to_numpy(dtype=float)[order]
         # the block's own words: place, symbol and total
-        place: dict[bytes, int] = {}
+        place = Places()
         symbol, count = np.zeros(0, np.int64), np.zeros(0)
         depth, pieces = max(1, len(t.levels)), []
         for k in range(0, len(texts), 512):
             part = texts.iloc[k : k + 512]
             split = [lower_words(x) for x in part["text"]]
-            new = list(set().union(*split).difference(place))
-            if new:
-                place.update(zip(new, range(len(place), len(place) + len(new))))
-                h = np.fromiter(map(word_hash, new), np.int64, len(new))
-                symbol = np.concatenate([symbol, np.fromiter((t.words.get(x, -1) for x in h.tolist()), np.int64, len(h))])
-                unnamed = np.flatnonzero(symbol[-len(new) :] < 0)
-                symbol[len(symbol) - len(new) + unnamed] = [2 + word_class(new[i]) for i in unnamed.tolist()]
-                count = np.concatenate([count, totals_[np.searchsorted(hashes, h)]])
-            n = np.array([len(s) for s in split])
+            n = np.array([len(s) for s in split], dtype=np.int64)
             ids = np.fromiter(map(place.__getitem__, chain.from_iterable(split)), np.int64, int(n.sum()))
-            # each text: starts, its words, the end
-            row = depth + n + 1
-            first = np.cumsum(row) - row + depth
-            seq, c = np.full(int(row.sum()), START, dtype=np.int64), np.zeros(int(row.sum()))
-            inner = np.arange(len(ids)) + np.repeat(first - (np.cumsum(n) - n), n)
+            if place.new:
+                new = place.taken()
+                h = np.fromiter(map(word_hash, new), np.int64, len(new))
+                own = np.fromiter((t.words.get(x, -1) for x in h.tolist()), np.int64, len(h))
+                unnamed = np.flatnonzero(own < 0)
+                own[unnamed] = [2 + word_class(new[i]) for i in unnamed.tolist()]
+                symbol, count = np.concatenate([symbol, own]), np.concatenate([count, totals_[np.searchsorted(hashes, h)]])
+            size, inner, last = laid_out(n, depth)
+            seq, c = np.full(size, START, dtype=np.int64), np.zeros(size)
             seq[inner], c[inner] = symbol[ids], count[ids]
-            seq[first + n], c[first + n] = END, ends
+            seq[last], c[last] = END, ends
             at = np.flatnonzero(seq != START)
             c, s = c[at], seq[at]
             before = contexts(seq, at, t)
