@@ -2,8 +2,9 @@
 
 A rotation of the principal axes is learned on a bounded sample by alternating between codes and rotation, so that signs
 become balanced bits. Codes are cut into substrings and every substring is a table of its own; vectors that share an entry of
-any table are candidates. The substring's width follows the number of vectors, so that an entry stays small, and the number of
-rotations follows from the width, so that a pair at the threshold shares an entry with the chosen probability.
+any table are candidates. How often bits agree is measured: sampled vectors get partners at exactly the threshold, in random
+directions and towards other vectors, coded as all vectors are. The substring's width weighs rows against the size of entries;
+rotations are added until all but the allowed share of either kind of pair shares an entry, whatever the mean and the width.
 
 Inside an entry members meet block against block: whole codes are compared first, and only members that have a partner within
 the Hamming radius fetch their original vectors, whose exact cosine in double precision decides. A pair counts in the first
@@ -30,6 +31,10 @@ from pyspark.sql import functions as F
 from .common import components, stored
 
 MAX_BITS = 64
+#: Codes that are compared whole before vectors are fetched.
+SCREENED = 8
+#: A row of a table costs about as much as so many comparisons of codes.
+ROW_COST = 256
 
 
 @dataclass
@@ -39,11 +44,16 @@ class Codes:
     mean: np.ndarray
     projections: list[np.ndarray]
     bits: int
-    width: int
+    width: int  # 0: one entry holds all
+    radius: float = 1.0  # share of the screened bits that a pair at the threshold may differ in
 
     @property
     def per_code(self) -> int:
-        return max(1, self.bits // self.width)
+        return max(1, self.bits // self.width) if self.width else 1
+
+    @property
+    def screened(self) -> int:
+        return min(SCREENED, len(self.projections))
 
     @property
     def tables(self) -> int:
@@ -74,14 +84,55 @@ def quantise(sample: np.ndarray, seed: int, rounds: int = 40) -> np.ndarray:
     return axes @ rotation
 
 
-def plan(sample: np.ndarray, n: int, threshold: float, recall: float, members: int = 64) -> Codes:
-    """At the threshold a bit differs with probability angle / pi, so a whole entry agrees with (1 - that) ** width."""
-    bits = min(MAX_BITS, sample.shape[1])
-    width = min(bits, max(4, min(24, math.ceil(math.log2(max(n, 2) / members)))))
-    same = (1 - math.acos(threshold) / math.pi) ** width
-    tables = math.ceil(math.log(1 - recall) / math.log(1 - same)) if same < 1 else 1
-    rotations = max(1, math.ceil(tables / max(1, bits // width)))
-    return Codes(sample.mean(0), [quantise(sample, s) for s in range(rotations)], bits, width)
+def at_threshold(sample: np.ndarray, threshold: float, pairs: int = 2000) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(vectors, partners) at exactly the threshold's cosine: in random directions, and towards other vectors of the sample."""
+    rng = np.random.default_rng(0)
+    u = sample[rng.integers(len(sample), size=pairs)]
+    out = []
+    for way in (rng.standard_normal(u.shape), sample[rng.integers(len(sample), size=pairs)]):
+        way = way - (way * u).sum(1, keepdims=True) * u
+        length = np.linalg.norm(way, axis=1)
+        ok = length > 1e-9
+        if ok.any():
+            out.append((u[ok], threshold * u[ok] + math.sqrt(1 - threshold * threshold) * way[ok] / length[ok, None]))
+    return out
+
+
+def plan(sample: np.ndarray, n: int, threshold: float, recall: float) -> Codes:
+    """Width, rotations and radius from the bits in which pairs at the threshold are seen to differ."""
+    bits, mean = min(MAX_BITS, sample.shape[1]), sample.mean(0)
+    kinds = at_threshold(sample, threshold)
+    projections: list[np.ndarray] = []
+    differ: list[list[np.ndarray]] = [[] for _ in kinds]
+
+    def add() -> None:
+        p = quantise(sample, len(projections))
+        projections.append(p)
+        for (u, v), d in zip(kinds, differ):
+            d.append(((u - mean) @ p > 0) != ((v - mean) @ p > 0))
+
+    def agree(d: np.ndarray, width: int) -> np.ndarray:
+        return ~d[:, : bits // width * width].reshape(len(d), -1, width).any(2)
+
+    add()
+    best, width = ROW_COST + n, 0
+    for w in range(1, min(bits, 24) + 1):
+        same = min((agree(d[0], w).mean() for d in differ), default=1.0)
+        if same > 0:
+            tables = math.ceil(math.log(1 - recall) / math.log(1 - same)) if same < 1 else 1
+            if (cost := tables * (ROW_COST + n / 2**w)) < best:
+                best, width = cost, w
+    lost = [np.ones(len(u), dtype=bool) for u, _ in kinds] if width else []
+    for k, d in enumerate(lost):
+        d &= ~agree(differ[k][0], width).any(1)
+    while any(d.mean() > (1 - recall) / 2 for d in lost):
+        add()
+        for k, d in enumerate(lost):
+            d &= ~agree(differ[k][-1], width).any(1)
+    codes = Codes(mean, projections, bits, width)
+    # what the radius loses is a tenth of what the tables may lose
+    codes.radius = max((float(np.quantile(np.mean(d[: codes.screened], axis=(0, 2)), 1 - (1 - recall) / 10)) for d in differ), default=1.0) + 0.02
+    return codes
 
 
 PRINTS = "vec_id long, size int, set_hi long, set_lo long, unit binary"
@@ -158,10 +209,10 @@ def _contracted(i: np.ndarray, j: np.ndarray, n: int) -> np.ndarray:
         label = new
 
 
-def _links(classes: DataFrame, codes: Codes, threshold: float, radius: float, block: int) -> tuple[DataFrame, DataFrame]:
+def _links(classes: DataFrame, codes: Codes, threshold: float, block: int) -> tuple[DataFrame, DataFrame]:
     """(node, linked: vectors of other classes linked to it), and edges (a, b) that connect what links connect."""
     coded = stored(_coded(classes, codes), "vec-codes")
-    most = int(radius * codes.bits * len(codes.projections))
+    most = int(codes.radius * codes.bits * codes.screened)
     spread = classes.sparkSession.sparkContext.broadcast(codes)
 
     def near(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -178,7 +229,7 @@ def _links(classes: DataFrame, codes: Codes, threshold: float, radius: float, bl
             hit[second] |= ok.any(0)
         return pdf.loc[hit, ["tab", "entry", "node"]]
 
-    slim = coded.select("node", "code", F.posexplode("entries").alias("tab", "entry"))
+    slim = coded.select("node", F.substring("code", 1, 8 * codes.screened).alias("code"), F.posexplode("entries").alias("tab", "entry"))
     close = _met(slim, near, "tab int, entry long, node long", block).distinct()
     members = stored(close, "vec-close").join(classes.select("node", "copies", "unit"), "node").join(coded.select("node", "code"), "node")
 
@@ -208,7 +259,7 @@ def _links(classes: DataFrame, codes: Codes, threshold: float, radius: float, bl
     return found.groupBy("node").agg(F.sum("linked").alias("linked")), found.select(F.col("node").alias("a"), F.col("to").alias("b"))
 
 
-def link(vectors: DataFrame, *, threshold: float = 0.95, recall: float = 0.995, radius: float = 0.24, sample: int = 4000, block: int = 1024, max_lengths: int = 64) -> DataFrame:
+def link(vectors: DataFrame, *, threshold: float = 0.95, recall: float = 0.995, radius: float | None = None, sample: int = 4000, block: int = 1024, max_lengths: int = 64) -> DataFrame:
     """vec_id, n_links, component_id, kept: one row per row of ``vectors``."""
     own = stored(prints(vectors), "vec-prints")
     able = own.where("size > 0")
@@ -226,7 +277,10 @@ def link(vectors: DataFrame, *, threshold: float = 0.95, recall: float = 0.995,
             continue
         rows = same.select("node", "unit").orderBy(F.xxhash64("node"), "node").limit(sample).collect()
         units = np.frombuffer(b"".join(bytes(r["unit"]) for r in rows), np.float64).reshape(len(rows), -1)
-        c, e = _links(same, plan(units, n, threshold, recall), threshold, radius, block)
+        codes = plan(units, n, threshold, recall)
+        if radius is not None:
+            codes.radius = radius
+        c, e = _links(same, codes, threshold, block)
         counts, edges = (c, e) if counts is None else (counts.unionByName(c), edges.unionByName(e))
     named = classes.select("set_hi", "set_lo", "size", "node", "copies", "low")
     if counts is not None:

@@ -160,3 +160,33 @@ def test_recall_on_given_vectors(spark):
     n, comp, links = brute_vectors(rows)
     got = {r["vec_id"]: r for r in vectors.link(vector_frame(spark, rows)).collect()}
     assert sum(r["n_links"] for r in got.values()) >= 0.95 * 2 * links and links >= 150
+
+
+def common_direction(rng, n, size, mean_cosine):
+    """Unit vectors of that mutual cosine, and partners at cosine 0.951 in random directions."""
+    far = rng.standard_normal((n, size))
+    far /= np.linalg.norm(far, axis=1, keepdims=True)
+    x = np.sqrt(1 - mean_cosine) * far
+    x[:, 0] += np.sqrt(mean_cosine)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    way = rng.standard_normal(x.shape)
+    way -= (way * x).sum(1, keepdims=True) * x
+    return x, 0.951 * x + np.sqrt(1 - 0.951**2) * way / np.linalg.norm(way, axis=1, keepdims=True)
+
+
+def test_recall_with_a_common_direction(spark):
+    x, y = common_direction(np.random.default_rng(8), 2000, 64, 0.8)
+    rows = list(enumerate(x.tolist())) + [(10_000 + i, v) for i, v in enumerate(y[:1000].tolist())]
+    units = np.array([v for _, v in rows])
+    links = int((np.triu(units @ units.T, 1) >= 0.95).sum())
+    got = vectors.link(vector_frame(spark, rows)).collect()
+    assert links >= 1000 and sum(r["n_links"] for r in got) >= 0.98 * 2 * links
+
+
+def test_plan_for_many_wide_vectors():
+    x, y = common_direction(np.random.default_rng(9), 3000, 384, 0.8)
+    codes = vectors.plan(x[:2000], 100_000, 0.95, 0.995)
+    a, b = codes.encode(x[2000:]), codes.encode(y[2000:])
+    met = np.any([codes.entry(a, t) == codes.entry(b, t) for t in range(codes.tables)], axis=0)
+    near = np.bitwise_count(a[:, : codes.screened] ^ b[:, : codes.screened]).sum(1, dtype=np.int64) <= int(codes.radius * codes.bits * codes.screened)
+    assert (met & near).mean() >= 0.98
