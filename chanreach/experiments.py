@@ -38,10 +38,10 @@ def w1_datasets(spark: SparkSession, d: str) -> list[Row]:
 
 
 def w2_accuracy(spark: SparkSession, d: str, percents=(0.1, 1.0, 10.0, 20.0), ks=(4, 5, 6, 7, 8, 9)) -> list[Row]:
-    """Mean relative error by number of cells and window."""
+    """Mean relative error by number of cells and window; on the trade network at 1 %."""
     rows = []
-    for net in event_networks(spark, d):
-        for pct in percents:
+    for net in [*event_networks(spark, d), nets.trade(spark, d)]:
+        for pct in (1.0,) if net.name == "trade" else percents:
             w = network.window_from_percent(net, pct)
             sizes = stored(exact.reach_size(exact.reach_summary(net, w), network.nodes(net)))
             for k in ks:
@@ -52,7 +52,7 @@ def w2_accuracy(spark: SparkSession, d: str, percents=(0.1, 1.0, 10.0, 20.0), ks
 
 def w3_runtime(spark: SparkSession, d: str, percents=(1, 5, 10, 20, 50, 100), k: int = 9) -> list[Row]:
     rows = []
-    for net in event_networks(spark, d):
+    for net in all_networks(spark, d):
         base = InteractionNetwork(stored(net.df), net.tie, net.name)
         m = base.df.count()
         for pct in percents:
@@ -72,9 +72,10 @@ def w4_memory(spark: SparkSession, d: str, percents=(1, 10, 20), k: int = 9) ->
 
 
 def w5_latency(spark: SparkSession, d: str, sizes=(1, 10, 100, 1000, 10_000), k: int = 9, pct: float = 20) -> list[Row]:
-    """Milliseconds of an oracle query by number of random seeds, registers cached."""
+    """Milliseconds of an oracle query by number of random seeds, registers cached. A size beyond the network's nodes is asked
+    for all its nodes, and named by their number."""
     rows = []
-    for net in event_networks(spark, d):
+    for net in all_networks(spark, d):
         regs = vhll.reach_registers(net, network.window_from_percent(net, pct), k).persist()
         every = stored(network.nodes(net))
         n = every.count()
@@ -93,31 +94,36 @@ def w5_latency(spark: SparkSession, d: str, sizes=(1, 10, 100, 1000, 10_000), k:
     return rows
 
 
-def seeds_by_method(net: InteractionNetwork, omega: int, k: int, *, cells: int = 9, with_sampled: bool = False) -> dict[str, Callable]:
+#: Methods whose seeds do not depend on the window.
+TIMELESS = ("pagerank", "high_degree", "smart_high_degree", "static_sketch")
+
+
+def seeds_by_method(net: InteractionNetwork, omega: int, k: int, *, cells: int = 9) -> dict[str, Callable]:
     """Every method as a function that returns seeds in order."""
-    out = {
+    return {
         "reach_exact": lambda: maximize.greedy(exact.reach_set(exact.reach_summary(net, omega)), k, pad=True),
         "reach_sketch": lambda: maximize.greedy_sketch(vhll.reach_registers(net, omega, cells), cells, k),
         "pagerank": lambda: baselines.top_ranked(baselines.pagerank(network.flatten(net)), k),
         "high_degree": lambda: baselines.high_degree(net, k),
         "smart_high_degree": lambda: baselines.smart_high_degree(net, k, pad=True),
+        "static_sketch": lambda: baselines.static_sketch(net, k),
+        "continuous_time": lambda: baselines.continuous_time(net, float(omega), k),
     }
-    if with_sampled:
-        out["static_sketch"] = lambda: baselines.static_sketch(net, k, sketch=32, instances=8)
-        out["continuous_time"] = lambda: baselines.continuous_time(net, float(omega), k, samples=2, labels=8)
-    return out
 
 
-def spread_curves(spark: SparkSession, d: str, p: float, percents=(0.1, 1.0), k: int = 10, runs: int = 3, with_sampled: bool = True) -> list[Row]:
+def spread_curves(spark: SparkSession, d: str, p: float, percents=(0.1, 1.0, 10.0, 20.0), ks=tuple(range(5, 51, 5)), runs: int = 3) -> list[Row]:
     """Simulated spread of each method's first seeds."""
     rows = []
     for net in event_networks(spark, d):
+        timeless = {}
         for pct in percents:
             w = network.window_from_percent(net, pct)
             sets = []
-            for name, make in seeds_by_method(net, w, k, with_sampled=with_sampled).items():
-                picked = [r["node"] for r in make().select("node").collect()]
-                sets += [(f"{name}:{n}", x) for n in (1, 2, 5, k) for x in picked[:n]]
+            for name, make in seeds_by_method(net, w, max(ks)).items():
+                picked = timeless.get(name) or [r["node"] for r in make().select("node").collect()]
+                if name in TIMELESS:
+                    timeless[name] = picked
+                sets += [(f"{name}:{n}", x) for n in ks for x in picked[:n]]
             frame = stored(spark.createDataFrame(sets, "set_id string, node long"))
             got = cascade.spread(cascade.spread_sets(net, frame, w, p, runs=1 if p >= 1 else runs), ["set_id"]).collect()
             rows += [(f"W{7 if p >= 1 else 6}", net.name, pct, r["set_id"], "spread", float(r["mean"])) for r in got]
@@ -132,18 +138,18 @@ def w7_spread_sure(spark: SparkSession, d: str, **options) -> list[Row]:
     return spread_curves(spark, d, 1.0, **options)
 
 
-def w8_seed_time(spark: SparkSession, d: str, k: int = 50, pct: float = 1.0, with_sampled: bool = True) -> list[Row]:
+def w8_seed_time(spark: SparkSession, d: str, k: int = 50, pct: float = 1.0) -> list[Row]:
     """Seconds to find k seeds, by method."""
     rows = []
     for net in event_networks(spark, d):
         base = InteractionNetwork(stored(net.df), net.tie, net.name)
         w = network.window_from_percent(base, pct)
-        for name, make in seeds_by_method(base, w, k, with_sampled=with_sampled).items():
+        for name, make in seeds_by_method(base, w, k).items():
             rows.append(("W8", net.name, pct, name, "seconds", measures.timed(make)))
     return rows
 
 
-def w9_overlap(spark: SparkSession, d: str, percents=(0.1, 1.0, 10.0, 20.0), k: int = 10) -> list[Row]:
+def w9_overlap(spark: SparkSession, d: str, percents=(0.1, 0.5, 1.0, 10.0, 20.0), k: int = 10) -> list[Row]:
     """Common seeds of two windows."""
     rows = []
     for net in event_networks(spark, d):

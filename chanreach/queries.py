@@ -673,24 +673,23 @@ def scaling_prefix(spark, d):
     return out
 
 
-# --- workloads: rows of measures, with parameters that keep a run to seconds ---
-def _workload(name: str, **options) -> None:
+# --- workloads: rows of measures, as whole as the experiments have them ---
+def _workload(name: str) -> None:
     from chanreach import experiments
 
-    make = experiments.WORKLOADS[name]
-    query(None, f"workload_{name}")(lambda spark, d: experiments.as_frame(spark, make(spark, d, **options)))
+    query(None, f"workload_{name}")(lambda spark, d: experiments.as_frame(spark, experiments.WORKLOADS[name](spark, d)))
 
 
 _workload("w1_datasets")
-_workload("w2_accuracy", percents=(0.1, 1.0, 10.0), ks=(4, 6, 9))
-_workload("w3_runtime", percents=(1, 10, 100))
+_workload("w2_accuracy")
+_workload("w3_runtime")
 _workload("w4_memory")
-_workload("w5_latency", sizes=(1, 100, 10_000))
-_workload("w6_spread_half", percents=(0.1,), k=5, with_sampled=False)
-_workload("w7_spread_sure", percents=(0.1,), k=5, with_sampled=False)
-_workload("w8_seed_time", k=10, with_sampled=False)
-_workload("w9_overlap", percents=(0.1, 1.0, 10.0), k=5)
-_workload("w10_ablation", k=5)
+_workload("w5_latency")
+_workload("w6_spread_half")
+_workload("w7_spread_sure")
+_workload("w8_seed_time")
+_workload("w9_overlap")
+_workload("w10_ablation")
 _workload("w11_scaling")
 _workload("w12_preprocessing")
 _workload("w13_examples")
