@@ -75,9 +75,13 @@ def _record(page_id, url: str | None, html: bytes, refers_to) -> bytes:
     return "\r\n".join(head).encode() + b"\r\n\r\n" + body + b"\r\n\r\n"
 
 
+#: A dictionary is not trained on fewer records.
+MIN_SAMPLES = 16
+
+
 def trained_dictionary(records: list[bytes], size: int) -> bytes:
     """A dictionary from these records, or none where there is too little to learn from."""
-    if len(records) < 16 or sum(map(len, records)) < 8 * 1024:
+    if len(records) < MIN_SAMPLES or sum(map(len, records)) < 8 * 1024:
         return b""
     try:
         return zstandard.train_dictionary(min(size, sum(map(len, records)) // 8), records).as_bytes()
@@ -100,7 +104,7 @@ class ArchiveWriter:
         if self.frames is None:
             self.waiting.append(record)
             self.held += len(record)
-            if self.held >= self.sample:
+            if self.held >= self.sample and len(self.waiting) >= MIN_SAMPLES:
                 self._start()
         else:
             self.out += self.frames.compress(record)

@@ -1,6 +1,7 @@
 import base64
 import hashlib
 import io
+import random
 
 import pytest
 import zstandard
@@ -59,3 +60,13 @@ def test_edges(spark):
     assert small == {0: "response", 1: "response", 2: "revisit", 3: "response"}
     with pytest.raises(ValueError):
         list(warc.parse_archive(b"\x00" * 16))
+
+
+def test_large_records_train_a_dictionary():
+    rng = random.Random(3)
+    words = ["".join(rng.choices("abcdefgh", k=6)) for _ in range(2000)]
+    writer = warc.ArchiveWriter(64 * 1024, 4 << 20, 6)
+    for _ in range(40):
+        writer.add(" ".join(rng.choices(words, k=50_000)).encode())
+    writer.close()
+    assert writer.records == 40 and writer.dictionary_bytes > 0
