@@ -341,11 +341,13 @@ def channels_between(net: InteractionNetwork, u: int, v: int, omega: int | None,
     return channels(net, omega, sources=[u], **options).where(F.col("dst") == v)
 
 
-def trace(net: InteractionNetwork, omega: int) -> DataFrame:
-    """Summary after every contact of the backward scan, for small networks (M5c): step, t, src, dst, end_t."""
+def trace(net: InteractionNetwork, omega: int, most: int = 1000) -> DataFrame:
+    """Summary after every contact of the backward scan (M5c): step, t, src, dst, end_t. More than ``most`` contacts are refused."""
     rows, now = [], {}
     scan = BackwardScan(omega, net.tie == "strict")
-    contacts = sorted(map(tuple, net.df.select("t", "iid", "src", "dst").limit(1000).collect()), reverse=True)
+    contacts = sorted(map(tuple, net.df.select("t", "iid", "src", "dst").limit(most + 1).collect()), reverse=True)
+    if len(contacts) > most:
+        raise ValueError(f"a trace of more than {most} contacts")
     for step, (t, _, u, v) in enumerate(contacts, 1):
         for a, z, end in scan.step(t, [(u, v, True)]):
             now[a, z] = end

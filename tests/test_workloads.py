@@ -5,7 +5,8 @@ import inspect
 import pytest
 
 from chanreach import experiments, queries
-from chanreach.operators import network
+from chanreach.operators import exact, network
+from chanreach.sources import networks
 
 METHODS = {"reach_exact", "reach_sketch", "pagerank", "high_degree", "smart_high_degree", "static_sketch", "continuous_time"}
 
@@ -34,3 +35,11 @@ def test_defaults_follow_the_plan():
     assert of(experiments.w2_accuracy)["ks"] == (4, 5, 6, 7, 8, 9) and {1, 10, 20} <= set(of(experiments.w2_accuracy)["percents"])
     assert of(experiments.w8_seed_time)["k"] == 50 and of(experiments.w9_overlap)["k"] == 10 and {0.1, 0.5, 1, 10, 20} <= set(of(experiments.w9_overlap)["percents"])
     assert of(experiments.w5_latency)["sizes"][-1] == 10_000
+
+
+def test_trace_refuses_what_it_would_cut(spark):
+    toy = networks.toy(spark, networks.TOY_ONE)
+    m = toy.df.count()
+    assert exact.trace(toy, 3, most=m).agg({"step": "max"}).first()[0] == m
+    with pytest.raises(ValueError, match="contacts"):
+        exact.trace(toy, 3, most=m - 1)
