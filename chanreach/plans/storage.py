@@ -9,8 +9,12 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def scratch_root(spark: SparkSession) -> str:
+    """The folder of ``spark.checkpoint.dir``. Where none is set, a local session makes one of its own; a cluster's machines
+    would not share that, so there it is an error."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
+        if not (spark.sparkContext.master or "").split("[")[0] == "local":
+            raise RuntimeError("spark.checkpoint.dir names no shared folder for intermediate tables")
         root = "file://" + tempfile.mkdtemp(prefix="chanreach-")
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
@@ -24,5 +28,17 @@ def stored(df: DataFrame, name: str = "table") -> DataFrame:
     """``df`` written to and read from the shared folder."""
     spark = df.sparkSession
     path = scratch(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._stored_at = path
+    return out
+
+
+def discard(*frames: DataFrame | None) -> None:
+    """Deletes the folders of stored frames that nothing reads any more; others are left alone."""
+    for df in frames:
+        path = getattr(df, "_stored_at", None)
+        if path:
+            jvm = df.sparkSession._jvm
+            at = jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(at, True)
