@@ -7,7 +7,7 @@ import os
 import sys
 import time
 
-from chanreach.operators import baselines, exact, maximize, network, oracle, vhll
+from chanreach.operators import baselines, exact, maximize, network, oracle, sketches
 from chanreach.operators.network import InteractionNetwork
 from chanreach.plans.storage import stored
 from chanreach.session import local_session
@@ -27,17 +27,17 @@ def main() -> None:
     thread, direct, trade = kept(nets.events_thread(spark, DIR)), kept(nets.events_direct(spark, DIR)), kept(nets.trade(spark, DIR))
     w = {net.name: network.window_from_percent(net, 1) for net in (thread, direct)}
     low = network.window_from_percent(thread, 0.1)
-    regs = stored(vhll.reach_registers(thread, w[thread.name], 9))
+    regs = stored(sketches.reach_registers(thread, w[thread.name], 9))
     seeds = stored(baselines.random_seeds(network.nodes(thread), 1000).selectExpr("'s' as set_id", "node"))
     work = {
         "build_trade": lambda: nets.trade(spark, DIR).df,
-        "sketch_thread_1pct": lambda: vhll.reach_registers(thread, w[thread.name], 9),
-        "sketch_direct_1pct": lambda: vhll.reach_registers(direct, w[direct.name], 9),
-        "sketch_trade_3days": lambda: vhll.reach_registers(trade, 3, 9),
+        "sketch_thread_1pct": lambda: sketches.reach_registers(thread, w[thread.name], 9),
+        "sketch_direct_1pct": lambda: sketches.reach_registers(direct, w[direct.name], 9),
+        "sketch_trade_3days": lambda: sketches.reach_registers(trade, 3, 9),
         "exact_thread_low": lambda: exact.reach_summary(thread, low),
         "exact_direct_1pct": lambda: exact.reach_summary(direct, w[direct.name]),
         "exact_trade_3days": lambda: exact.reach_summary(trade, 3),
-        "seeds50_sketch_thread": lambda: maximize.greedy_sketch(vhll.reach_registers(thread, w[thread.name], 9), 9, 50),
+        "seeds50_sketch_thread": lambda: maximize.greedy_sketch(sketches.reach_registers(thread, w[thread.name], 9), 9, 50),
         "seeds50_smart_degree_thread": lambda: baselines.smart_high_degree(thread, 50),
         "seeds50_degree_thread": lambda: baselines.high_degree(thread, 50),
         "seeds50_pagerank_thread": lambda: baselines.top_ranked(baselines.pagerank(network.flatten(thread)), 50),

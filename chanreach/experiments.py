@@ -12,7 +12,7 @@ from collections.abc import Callable
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
-from chanreach.operators import baselines, cascade, exact, maximize, measures, network, oracle, vhll
+from chanreach.operators import baselines, cascade, exact, maximize, measures, network, oracle, sketches
 from chanreach.operators.network import InteractionNetwork
 from chanreach.plans.storage import stored
 from chanreach.sources import networks as nets
@@ -45,7 +45,7 @@ def w2_accuracy(spark: SparkSession, d: str, percents=(0.1, 1.0, 10.0, 20.0), ks
             w = network.window_from_percent(net, pct)
             sizes = stored(exact.reach_size(exact.reach_summary(net, w), network.nodes(net)))
             for k in ks:
-                e = measures.relative_error(sizes, vhll.reach_estimate(vhll.reach_registers(net, w, k), k)).first()
+                e = measures.relative_error(sizes, sketches.reach_estimate(sketches.reach_registers(net, w, k), k)).first()
                 rows.append(("W2", net.name, pct, f"beta={1 << k}", "mean_relative_error", float(e["mean"])))
     return rows
 
@@ -57,7 +57,7 @@ def w3_runtime(spark: SparkSession, d: str, percents=(1, 5, 10, 20, 50, 100), k:
         m = base.df.count()
         for pct in percents:
             w = network.window_from_percent(base, pct)
-            s = measures.timed(lambda w=w: vhll.reach_registers(base, w, k))
+            s = measures.timed(lambda w=w: sketches.reach_registers(base, w, k))
             rows += [("W3", net.name, float(pct), "", "seconds", s), ("W3", net.name, float(pct), "", "contacts_per_second", m / s)]
     return rows
 
@@ -66,7 +66,7 @@ def w4_memory(spark: SparkSession, d: str, percents=(1, 10, 20), k: int = 9) ->
     rows = []
     for net in event_networks(spark, d):
         for pct in percents:
-            r = measures.state_size(vhll.reach_staircase(net, network.window_from_percent(net, pct), k), k).first()
+            r = measures.state_size(sketches.reach_staircase(net, network.window_from_percent(net, pct), k), k).first()
             rows += [("W4", net.name, float(pct), "", "staircase_mb", r["pair_bytes"] / 1e6), ("W4", net.name, float(pct), "", "register_mb", r["register_bytes"] / 1e6)]
     return rows
 
@@ -76,7 +76,7 @@ def w5_latency(spark: SparkSession, d: str, sizes=(1, 10, 100, 1000, 10_000), k:
     for all its nodes, and named by their number."""
     rows = []
     for net in all_networks(spark, d):
-        regs = vhll.reach_registers(net, network.window_from_percent(net, pct), k).persist()
+        regs = sketches.reach_registers(net, network.window_from_percent(net, pct), k).persist()
         every = stored(network.nodes(net))
         n = every.count()
         ask = oracle.SketchOracle(regs, k)
@@ -102,7 +102,7 @@ def seeds_by_method(net: InteractionNetwork, omega: int, k: int, *, cells: int =
     """Every method as a function that returns seeds in order."""
     return {
         "reach_exact": lambda: maximize.greedy(exact.reach_set(exact.reach_summary(net, omega)), k, pad=True),
-        "reach_sketch": lambda: maximize.greedy_sketch(vhll.reach_registers(net, omega, cells), cells, k),
+        "reach_sketch": lambda: maximize.greedy_sketch(sketches.reach_registers(net, omega, cells), cells, k),
         "pagerank": lambda: baselines.top_ranked(baselines.pagerank(network.flatten(net)), k),
         "high_degree": lambda: baselines.high_degree(net, k),
         "smart_high_degree": lambda: baselines.smart_high_degree(net, k, pad=True),
@@ -167,7 +167,7 @@ def w10_ablation(spark: SparkSession, d: str, pct: float = 0.25, k: int = 10) ->
         w = network.window_from_percent(net, pct)
         summary = stored(exact.reach_summary(net, w))
         ask = oracle.ExactOracle(summary)
-        for name, seeds in (("exact", maximize.greedy(summary, k)), ("sketch", maximize.greedy_sketch(vhll.reach_registers(net, w, 9), 9, k))):
+        for name, seeds in (("exact", maximize.greedy(summary, k)), ("sketch", maximize.greedy_sketch(sketches.reach_registers(net, w, 9), 9, k))):
             rows.append(("W10", net.name, pct, name, "spread", float(ask.spread([r["node"] for r in seeds.select("node").collect()]))))
     return rows
 
@@ -181,7 +181,7 @@ def w11_scaling(spark: SparkSession, d: str, pct: float = 1.0) -> list[Row]:
         cuts = base.df.agg(F.percentile_approx("t", [0.25, 0.5, 0.75, 1.0], 10_000)).first()[0]
         for part, cut in zip((0.25, 0.5, 0.75, 1.0), cuts):
             one = base.where(F.col("t") <= cut)
-            rows.append(("W11", net.name, pct, f"part={part}", "seconds", measures.timed(lambda one=one: vhll.reach_registers(one, w, 9))))
+            rows.append(("W11", net.name, pct, f"part={part}", "seconds", measures.timed(lambda one=one: sketches.reach_registers(one, w, 9))))
     return rows
 
 

@@ -29,30 +29,33 @@ def registers_of(cell: pd.Series, rank: pd.Series, cells: pd.Series) -> bytes:
 
 @udtf(returnType="src: bigint, hop: int, node: bigint, at_t: bigint")
 class ChannelsOf:
-    """channels_of(contacts, node, omega): all nodes that contacts given as an array of structs lead to, hop by hop."""
+    """channels_of(contacts, node, omega): all nodes that contacts given as an array of structs lead to, hop by hop. Contacts of
+    equal time chain in the order of their iid if a fourth argument says 'rank'."""
 
-    def eval(self, contacts: list, node: int, omega: int) -> Iterator[tuple]:
-        rows = sorted((c["t"], c["src"], c["dst"]) for c in contacts or [])
+    def eval(self, contacts: list, node: int, omega: int, tie: str = "strict") -> Iterator[tuple]:
+        rank = tie == "rank"
+        rows = sorted((c["t"], c["iid"] if rank else 0, c["src"], c["dst"]) for c in contacts or [])
         level = {(node, None, None)}
         hop = 0
         while level:
             hop += 1
             nxt = set()
             for at, start, end in level:
-                for t, u, v in rows:
-                    if u == at and (end is None or t > end) and (start is None or t - start < omega):
-                        nxt.add((v, t if start is None else start, t))
-            for v, t in sorted({(v, t) for v, _, t in nxt}):
+                for t, i, u, v in rows:
+                    if u == at and (end is None or (t, i) > end and (rank or t > end[0])) and (start is None or t - start < omega):
+                        nxt.add((v, t if start is None else start, (t, i)))
+            for v, t in sorted({(v, e[0]) for v, _, e in nxt}):
                 yield node, hop, v, t
             level = nxt
 
 
 class ReachScan:
     """reach_scan(table(contacts) partition by part order by t desc, omega): the backward scan of each part. Parts must hold
-    whole slabs with their halo, as the time grid makes them; with one part, the whole log."""
+    whole slabs with their halo, as the time grid makes them; with one part, the whole log. With 'rank' as a further argument
+    and an order by t desc, iid desc, contacts of equal time chain in the order of their iid."""
 
     @staticmethod
-    def analyze(contacts: AnalyzeArgument, omega: AnalyzeArgument) -> AnalyzeResult:
+    def analyze(contacts: AnalyzeArgument, omega: AnalyzeArgument, tie: AnalyzeArgument | None = None) -> AnalyzeResult:
         schema = StructType([StructField(c, LongType()) for c in ("src", "dst", "end_t")])
         return AnalyzeResult(schema=schema)
 
@@ -61,10 +64,10 @@ class ReachScan:
         self.best: dict[tuple[int, int], int] = {}
         self.now, self.pending = None, []
 
-    def eval(self, row, omega: int) -> None:
+    def eval(self, row, omega: int, tie: str = "strict") -> None:
         if self.scan is None:
-            self.scan = BackwardScan(omega, True)
-        if row["t"] != self.now:
+            self.scan = BackwardScan(omega, tie == "strict")
+        if row["t"] != self.now or tie == "rank":
             self._flush()
             self.now = row["t"]
         self.pending.append((row["src"], row["dst"], True))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -9,7 +10,7 @@ from chanreach.operators import maximize
 from chanreach.operators.cascade import closure, coin, runs_of
 from chanreach.operators.exact import MAX_ROUNDS
 from chanreach.operators.network import InteractionNetwork, flatten, nodes
-from chanreach.plans.storage import stored
+from chanreach.plans.storage import discard, stored
 
 
 def high_degree(net: InteractionNetwork, k: int, distinct: bool = True) -> DataFrame:
@@ -37,16 +38,17 @@ def pagerank(
     n = names.count()
     if not n:
         return names.select("node", F.lit(0.0).alias("rank"))
-    ranks = names.select("node", "sends", F.lit(1.0 / n).alias("rank"))
+    ranks, new_before = names.select("node", "sends", F.lit(1.0 / n).alias("rank")), None
     for i in range(1, max_iter + 1):
         lost = ranks.where("sends is null").agg(F.coalesce(F.sum("rank"), F.lit(0.0))).first()[0] if dangling == "uniform" else 0.0
         flow = e.join(ranks, e["from_node"] == ranks["node"]).groupBy(F.col("to_node").alias("to")).agg(F.sum(F.col("share") * F.col("rank")).alias("flow"))
         new = ranks.join(flow, ranks["node"] == flow["to"], "left").select(
             "node", "sends", F.col("rank").alias("old"), (F.lit(reset / n) + F.lit(1 - reset) * (F.coalesce("flow", F.lit(0.0)) + F.lit(lost / n))).alias("rank")
         )
-        new = stored(new, "pagerank")
+        new, before = stored(new, "pagerank"), new_before
         change = new.agg(F.sum(F.abs(F.col("rank") - F.col("old")))).first()[0] if tol is not None else None
-        ranks = new.select("node", "sends", "rank")
+        discard(before)
+        new_before, ranks = new, new.select("node", "sends", "rank")
         if change is not None and change < tol:
             break
     return ranks.select("node", "rank")
@@ -62,8 +64,9 @@ def static_reach(edges: DataFrame) -> DataFrame:
     return closure(edges, base, ["origin"]).select(F.col("origin").alias("src"), F.col("node").alias("dst"))
 
 
-def bottom_k(edges: DataFrame, k: int, *, instances: int = 1, p: float = 1.0, seed: int = 42) -> DataFrame:
-    """node, ranks: the k smallest ranks in [0, 1) among (node, instance) pairs reachable in live-edge instances.
+def bottom_k(edges: DataFrame, k: int, *, instances: int = 1, p: float = 1.0, seed: int = 42, covered: DataFrame | None = None) -> DataFrame:
+    """node, ranks: the k smallest ranks in [0, 1) among (node, instance) pairs reachable in live-edge instances (B5), or among
+    those that are not ``covered`` (run, node).
 
     Ranks flow against the edges; a round keeps k per node and instance, and only nodes that changed send again. A node
     reaches itself. The k smallest over instances are the sketch."""
@@ -71,20 +74,27 @@ def bottom_k(edges: DataFrame, k: int, *, instances: int = 1, p: float = 1.0, se
     live = stored(live if p >= 1 else live.where(coin(seed, "src", "dst", "run") < p), "sketch-edges")
     every = edges.select(F.explode(F.array("src", "dst")).alias("node")).distinct()
     own = runs_of(every, instances).withColumn("rank", coin(seed + 1, "node", "run"))
+    none = F.array().cast("array<double>")
+    ranks = F.array("rank")
+    if covered is not None:
+        own = own.join(covered.select("run", "node", F.lit(True).alias("gone")), ["run", "node"], "left")
+        ranks = F.when(F.col("gone"), none).otherwise(ranks)
     smallest = F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list("ranks")))), 1, k)
-    state = stored(own.select("run", "node", F.array("rank").alias("ranks")), "sketch")
+    state = stored(own.select("run", "node", ranks.alias("ranks")), "sketch")
     changed = state
     for _ in range(MAX_ROUNDS):
-        # a hub's out-neighbours are merged pairwise by the aggregate, each at most k ranks
+        # the smallest ranks that a hub's out-neighbours send it, one row a rank, cut to k by a window
         sent = live.join(changed.withColumnRenamed("node", "dst"), ["run", "dst"]).select("run", F.col("src").alias("node"), F.explode("ranks").alias("rank")).distinct()
         top = sent.withColumn("i", F.row_number().over(Window.partitionBy("run", "node").orderBy("rank"))).where(F.col("i") <= k)
         sent = top.groupBy("run", "node").agg(F.array_sort(F.collect_list("rank")).alias("ranks"))
         both = state.join(sent.withColumnRenamed("ranks", "more"), ["run", "node"], "left")
-        merged = F.slice(F.array_sort(F.array_distinct(F.concat("ranks", F.coalesce("more", F.array().cast("array<double>"))))), 1, k)
+        merged = F.slice(F.array_sort(F.array_distinct(F.concat("ranks", F.coalesce("more", none)))), 1, k)
         new = stored(both.select("run", "node", merged.alias("ranks"), (merged != F.col("ranks")).alias("changed")), "sketch")
         state, changed = new.select("run", "node", "ranks"), new.where("changed").select("run", "node", "ranks")
         if changed.isEmpty():
             break
+    else:
+        raise RuntimeError("the sketches did not settle")
     return state.groupBy("node").agg(smallest.alias("ranks"))
 
 
@@ -95,43 +105,111 @@ def bottom_k_estimate(sketches: DataFrame, k: int, instances: int) -> DataFrame:
     return sketches.select("node", (est / instances).alias("est"))
 
 
-def static_sketch(net: InteractionNetwork, seeds: int, *, sketch: int = 64, instances: int = 16, p: float = 0.5, seed: int = 42) -> DataFrame:
-    """Seeds by sketches of the static graph and greedy with residual coverage (B5): after a pick, what it reaches in each
-    instance is taken out of everyone's sketch and counted exactly for the pick."""
-    edges = flatten(net)
-    ranks = stored(bottom_k(edges, sketch, instances=instances, p=p, seed=seed), "sketches")
+def static_sketch(net: InteractionNetwork, seeds: int, *, sketch: int = 64, instances: int = 16, p: float = 0.5, seed: int = 42, held: int = 12_000_000) -> DataFrame:
+    """Seeds by residual sketches of the static graph (B5). The node whose sketch promises most is picked; all that it reaches in
+    each instance is covered and counted exactly for it; and the sketches go on over what is not covered: covered ranks make
+    room for higher ones, so a set that overlaps an earlier pick keeps its worth.
+
+    Up to ``held`` live edges the ranks are searched on the driver in rising order, each backwards through its instance, until
+    one node has a full sketch - it is the one that promises most. Beyond, sketches are built by joins after each pick."""
+    edges = stored(flatten(net), "sketch-flat")
     live = runs_of(edges, instances)
     live = stored(live if p >= 1 else live.where(coin(seed, "src", "dst", "run") < p), "sketch-live")
-    long = stored(ranks.select("node", F.explode("ranks").alias("rank"), F.size("ranks").alias("size"), F.array_max("ranks").alias("top")), "sketch-long")
-    spark = edges.sparkSession
-    rows, covered, total, chosen = [], None, 0.0, []
+    every = edges.select(F.explode(F.array("src", "dst")).alias("node")).distinct()
+    pick = _residual_here if live.count() <= held else _residual_there
+    rows = pick(edges, live, every, seeds, sketch, instances, p, seed)
+    discard(edges, live)
+    return net.df.sparkSession.createDataFrame(rows, maximize.SEEDS)
+
+
+def _residual_there(edges, live, every, seeds, sketch, instances, p, seed) -> list[tuple]:
+    spark, rows, covered, total = edges.sparkSession, [], None, 0.0
     for pos in range(1, seeds + 1):
-        open_ = long if covered is None else long.join(covered, "rank", "left_anti")
-        open_ = open_.where(~F.col("node").isin(chosen)) if chosen else open_
-        # the uncovered share of the sketch scales the sketch's own estimate
-        full = F.when(F.col("size") < sketch, F.col("size").cast("double")).otherwise((sketch - 1) / F.col("top"))
-        best = (
-            open_.groupBy("node", "size", "top").agg(F.count(F.lit(1)).alias("left"))
-            .select("node", F.round(F.col("left") / F.col("size") * full / instances, 9).alias("gain")).orderBy(F.col("gain").desc(), "node").limit(1).collect()
-        )
+        ranks = bottom_k(edges, sketch, instances=instances, p=p, seed=seed, covered=covered)
+        gains = bottom_k_estimate(ranks, sketch, instances).where("est > 0")
+        best = gains.select("node", F.round("est", 9).alias("est")).orderBy(F.col("est").desc(), "node").limit(1).collect()
         if not best:
             break
-        node = best[0]["node"]
-        chosen.append(node)
-        start = runs_of(spark.createDataFrame([(int(node),)], "node long"), instances)
-        reached = closure(live, start, ["run"])
-        new = stored(reached.select(coin(seed + 1, "node", "run").alias("rank")), "sketch-covered")
-        gain = new.count() if covered is None else new.join(covered, "rank", "left_anti").count()
-        covered = new if covered is None else stored(covered.unionByName(new).distinct(), "sketch-covered")
+        node = int(best[0]["node"])
+        reached = closure(live, runs_of(spark.createDataFrame([(node,)], "node long"), instances), ["run"]).select("run", "node")
+        new = reached if covered is None else reached.join(covered, ["run", "node"], "left_anti")
+        gain = new.count() / instances
+        covered = stored(reached if covered is None else covered.unionByName(new), "sketch-covered")
+        total += gain
+        rows.append((pos, node, gain, total))
+    return rows
+
+
+class _Instance:
+    """A live-edge graph as arrays, searched level by level."""
+
+    def __init__(self, n: int, src: np.ndarray, dst: np.ndarray):
+        self.out, self.into = self._lists(n, src, dst), self._lists(n, dst, src)
+        self.seen = np.zeros(n, dtype=bool)
+
+    @staticmethod
+    def _lists(n: int, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return np.concatenate([[0], np.cumsum(np.bincount(a, minlength=n))]), b[np.argsort(a, kind="stable")].astype(np.int32)
+
+    def search(self, start: int, lists: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+        first, to = lists
+        front, found = np.array([start]), [np.array([start])]
+        self.seen[start] = True
+        while len(front):
+            lo, n = first[front], first[front + 1] - first[front]
+            total = int(n.sum())
+            if not total:
+                break
+            at = np.repeat(lo - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(total)
+            front = np.unique(to[at[~self.seen[to[at]]]])
+            self.seen[front] = True
+            found.append(front)
+        out = np.concatenate(found)
+        self.seen[out] = False
+        return out
+
+
+def _residual_here(edges, live, every, seeds, sketch, instances, p, seed) -> list[tuple]:
+    ranked = runs_of(every, instances).select("node", "run", coin(seed + 1, "node", "run").alias("rank")).toPandas().sort_values(["rank", "node", "run"])
+    names = np.unique(ranked["node"].to_numpy())
+    table = live.select("run", "src", "dst").toPandas()
+    run, src, dst = table["run"].to_numpy(), np.searchsorted(names, table["src"].to_numpy()), np.searchsorted(names, table["dst"].to_numpy())
+    graphs = [_Instance(len(names), src[run == r], dst[run == r]) for r in range(1, instances + 1)]
+    node_of, run_of = np.searchsorted(names, ranked["node"].to_numpy()).tolist(), (ranked["run"].to_numpy() - 1).tolist()
+    covered = np.zeros((instances, len(names)), dtype=bool)
+    count = np.zeros(len(names), dtype=np.int64)  # uncovered ranks up to the present one that each node reaches
+    holders: dict[tuple[int, int], np.ndarray] = {}
+    rows, total, at = [], 0.0, 0
+    while len(rows) < seeds:
+        while at < len(node_of) and count.max(initial=0) < sketch:
+            x, r = node_of[at], run_of[at]
+            at += 1
+            if not covered[r, x]:
+                holders[x, r] = above = graphs[r].search(x, graphs[r].into)
+                count[above] += 1
+        best = int(count.argmax()) if len(count) else 0
+        if not len(count) or count[best] <= 0:
+            break
+        gain = 0
+        for r, graph in enumerate(graphs):
+            reached = graph.search(best, graph.out)
+            new = reached[~covered[r, reached]]
+            covered[r, new] = True
+            gain += len(new)
+            for x in new.tolist():
+                above = holders.pop((x, r), None)
+                if above is not None:
+                    count[above] -= 1
         total += gain / instances
-        rows.append((pos, int(node), gain / instances, total))
-    return spark.createDataFrame(rows, maximize.SEEDS)
+        rows.append((len(rows) + 1, int(names[best]), gain / instances, total))
+    return rows
 
 
 def delay_graph(net: InteractionNetwork, reduce: str = "min") -> DataFrame:
-    """src, dst, w: time since the source first sent (B6); repeated edges reduced, or all kept."""
-    first = F.min("t").over(Window.partitionBy("src"))
-    w = net.df.select("src", "dst", (F.col("t") - first).alias("w"))
+    """src, dst, w: time since the source first sent (B6); repeated edges reduced, or all kept. First times come from an
+    aggregate and a join, so a busy sender's contacts are not gathered."""
+    first = net.df.groupBy("src").agg(F.min("t").alias("first"))
+    w = net.df.join(first, "src").select("src", "dst", (F.col("t") - F.col("first")).alias("w"))
     if reduce == "all":
         return w
     return w.groupBy("src", "dst").agg((F.min("w") if reduce == "min" else F.avg("w")).alias("w"))
@@ -145,6 +223,7 @@ def delay_reach(graph: DataFrame, horizon: float, sources: DataFrame | None = No
     first = e if sources is None else e.join(sources.select(F.col("node").alias("src")).distinct(), "src", "left_semi")
     known = stored(first.groupBy(*keys, "src", "dst").agg(F.min("w").alias("delay")).withColumn("gen", F.lit(0)), "delay")
     full = [*keys, "src", "dst"]
+    older = None
     for gen in range(1, MAX_ROUNDS):
         delta = known.where(F.col("gen") == gen - 1)
         if delta.isEmpty():
@@ -152,27 +231,91 @@ def delay_reach(graph: DataFrame, horizon: float, sources: DataFrame | None = No
         hop = delta.withColumnRenamed("dst", "mid").join(e.select(*keys, F.col("src").alias("mid"), F.col("dst").alias("to"), "w"), [*keys, "mid"])
         new = hop.where(F.col("delay") + F.col("w") <= horizon).select(*keys, "src", F.col("to").alias("dst"), (F.col("delay") + F.col("w")).alias("delay"), F.lit(gen).alias("gen"))
         best = known.unionByName(new).groupBy(*full).agg(F.min(F.struct("delay", "gen")).alias("m"))
-        known = stored(best.select(*full, F.col("m.delay").alias("delay"), F.col("m.gen").alias("gen")), "delay")
+        new = stored(best.select(*full, F.col("m.delay").alias("delay"), F.col("m.gen").alias("gen")), "delay")
+        discard(older)
+        older, known = known, new
+    else:
+        raise RuntimeError("the delays did not settle")
+    discard(older, e)
     return known.drop("gen")
 
 
-def continuous_time(net: InteractionNetwork, horizon: float, seeds: int, *, samples: int = 8, labels: int = 16, delay: str = "exponential", seed: int = 42) -> DataFrame:
+def least_labels(graph: DataFrame, horizon: float, all_nodes: DataFrame, samples: int, labels: int, seed: int) -> DataFrame:
+    """node, run, label, x: the least exponential label among the nodes within the horizon of each node, itself included.
+
+    Labels flow against the edges. A node keeps of (label, distance) pairs those that no smaller label at no larger distance
+    beats - about the logarithm of the nodes within reach - and only new ones flow on, so no list of reachable pairs is made."""
+    e = stored(graph.select("run", F.col("src").alias("node"), F.col("dst").alias("via"), "w").where(F.col("w") <= horizon), "ct-edges")
+    keys = ["run", "label", "node"]
+    own = runs_of(all_nodes.select("node"), samples).withColumn("label", F.explode(F.sequence(F.lit(1), F.lit(labels))))
+    own = own.select(*keys, (-F.log(F.greatest(F.lit(1.0) - coin(seed + 1, "node", "label"), F.lit(1e-18)))).alias("x"), F.lit(0.0).alias("d"), F.lit(0).alias("gen"))
+    order = Window.partitionBy(*keys).orderBy("x", "d", "gen")
+    before = F.min("d").over(order.rowsBetween(Window.unboundedPreceding, -1))
+
+    def pruned(f: DataFrame) -> DataFrame:
+        return f.withColumn("best", before).where(F.col("best").isNull() | (F.col("d") < F.col("best"))).drop("best")
+
+    known, older = stored(own, "ct-round"), None
+    for gen in range(1, MAX_ROUNDS):
+        delta = known.where(F.col("gen") == gen - 1)
+        if delta.isEmpty():
+            break
+        hop = e.join(delta.withColumnRenamed("node", "via"), ["run", "via"]).where(F.col("d") + F.col("w") <= horizon)
+        new = hop.select(*keys, "x", (F.col("d") + F.col("w")).alias("d"), F.lit(gen).alias("gen"))
+        new = stored(pruned(known.unionByName(new)), "ct-round")
+        discard(older)
+        older, known = known, new
+    else:
+        raise RuntimeError("the labels did not settle")
+    least = stored(known.groupBy("node", "run", "label").agg(F.min("x").alias("x")), "ct-labels")
+    discard(older, known, e)
+    return least
+
+
+def continuous_time(
+    net: InteractionNetwork, horizon: float, seeds: int, *, samples: int = 8, labels: int = 16, delay: str = "exponential", seed: int = 42, pad: bool = False, held: int = 8_000_000
+) -> DataFrame:
     """Seeds by expected spread within a horizon (B6b): per sample delays are drawn (exponential with the edge's delay as mean,
     or fixed), exponential labels flow to everyone they are reached from, and (labels - 1) / sum of smallest labels estimates
-    the size of a union; the union of seeds is the smaller label of each."""
+    the size of a union; the union of seeds is the smaller label of each. Up to ``held`` labels picks are made on the driver;
+    ``pad`` goes on with the largest of the rest where estimates promise nothing more."""
     graph = delay_graph(net)
     if delay == "fixed":
         samples = 1
     drawn = runs_of(graph, samples)
     if delay == "exponential":
         drawn = drawn.withColumn("w", -F.log(F.greatest(F.lit(1.0) - coin(seed, "src", "dst", "run"), F.lit(1e-18))) * F.col("w"))
-    reach = stored(delay_reach(drawn, horizon, keys=["run"]), "ct-reach")
-    every = nodes(net)
-    own = runs_of(every, samples).select("run", F.col("node").alias("src"), F.col("node").alias("dst"))
-    pairs = reach.select("run", "src", "dst").unionByName(own).distinct()
-    spread = pairs.withColumn("label", F.explode(F.sequence(F.lit(1), F.lit(labels)))).withColumn("x", -F.log(F.greatest(F.lit(1.0) - coin(seed + 1, "dst", "label"), F.lit(1e-18))))
-    least = stored(spread.groupBy(F.col("src").alias("node"), "run", "label").agg(F.min("x").alias("x")), "ct-labels")
-    spark = net.df.sparkSession
+    least = least_labels(drawn, horizon, nodes(net), samples, labels, seed)
+    pick = _labelled_here if least.count() <= held else _labelled_there
+    rows = pick(least, seeds, samples, labels)
+    if pad and len(rows) < seeds:
+        sizes = least.groupBy("node", "run").agg(((labels - 1) / F.sum("x")).alias("size")).groupBy("node").agg(F.avg("size").alias("size"))
+        rest = sizes.where(~F.col("node").isin([r[1] for r in rows])) if rows else sizes
+        more = rest.orderBy(F.round("size", 6).desc(), "node").limit(seeds - len(rows)).collect()
+        total = rows[-1][3] if rows else 0.0
+        rows += [(len(rows) + i + 1, int(r["node"]), 0.0, total) for i, r in enumerate(more)]
+    discard(least)
+    return net.df.sparkSession.createDataFrame(rows, maximize.SEEDS)
+
+
+def _labelled_here(least: DataFrame, seeds: int, samples: int, labels: int) -> list[tuple]:
+    table = least.toPandas()
+    names, at = np.unique(table["node"].to_numpy(), return_inverse=True)
+    x = np.full((len(names), samples, labels), np.inf)
+    x[at, table["run"].to_numpy() - 1, table["label"].to_numpy() - 1] = table["x"].to_numpy()
+    have, before, rows, free = np.full((samples, labels), np.inf), 0.0, [], np.ones(len(names), dtype=bool)
+    while len(rows) < seeds and free.any():
+        size = np.round(((labels - 1) / np.minimum(x, have).sum(2)).mean(1), 6)
+        best = int(np.lexsort((names, -np.where(free, size, -1.0)))[0])
+        if size[best] - before <= 0:
+            break
+        free[best], have = False, np.minimum(have, x[best])
+        rows.append((len(rows) + 1, int(names[best]), float(size[best] - before), float(size[best])))
+        before = size[best]
+    return rows
+
+
+def _labelled_there(least: DataFrame, seeds: int, samples: int, labels: int) -> list[tuple]:
     covered, rows, chosen, before = None, [], [], 0.0
     for pos in range(1, seeds + 1):
         own = least.where(~F.col("node").isin(chosen)) if chosen else least
@@ -186,11 +329,12 @@ def continuous_time(net: InteractionNetwork, horizon: float, seeds: int, *, samp
         node, size = best[0]["node"], best[0]["size"]
         chosen.append(node)
         mine = least.where(F.col("node") == node).select("run", "label", F.col("x").alias("had"))
-        covered = mine if covered is None else covered.join(mine.withColumnRenamed("had", "new"), ["run", "label"]).select("run", "label", F.least("had", "new").alias("had"))
+        covered, old = mine if covered is None else covered.join(mine.withColumnRenamed("had", "new"), ["run", "label"]).select("run", "label", F.least("had", "new").alias("had")), covered
         covered = stored(covered, "ct-covered")
+        discard(old)
         rows.append((pos, int(node), float(size - before), float(size)))
         before = size
-    return spark.createDataFrame(rows, maximize.SEEDS)
+    return rows
 
 
 def random_seeds(all_nodes: DataFrame, k: int, seed: int = 42) -> DataFrame:

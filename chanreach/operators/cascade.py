@@ -7,12 +7,14 @@ are hashes of (contact, run, seed), so a run is the same on any cluster and in a
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from chanreach.operators.exact import MAX_ROUNDS, spread_forward
-from chanreach.operators.network import InteractionNetwork
-from chanreach.plans.storage import stored
+from chanreach.operators.network import InteractionNetwork, nodes
+from chanreach.plans.storage import discard, stored
 
 
 def coin(seed: int, *parts: str) -> Column:
@@ -32,27 +34,86 @@ def live_contacts(net: InteractionNetwork, p: float | Column, runs: int, seed: i
     return rows if sure else rows.where(coin(seed, "iid", "run") < p)
 
 
-def spread_sets(net: InteractionNetwork, seed_sets: DataFrame, omega: int, p: float | Column, *, runs: int = 1, seed: int = 42, activation: str = "every") -> DataFrame:
-    """run, set_id, node, origin_t: active nodes with their latest clock (M15, M15g). ``seed_sets``: set_id, node."""
+#: Live contacts of one run, and clocks, that one task may scan.
+SCAN_CONTACTS, SCAN_CLOCKS = 4_000_000, 1 << 25
+
+
+def spread_sets(
+    net: InteractionNetwork, seed_sets: DataFrame, omega: int, p: float | Column, *, runs: int = 1, seed: int = 42, activation: str = "every", engine: str = "auto"
+) -> DataFrame:
+    """run, set_id, node, origin_t: active nodes with their latest clock (M15, M15g). ``seed_sets``: set_id, node.
+
+    ``join`` lets clocks spread by rounds of joins, whatever the size of the log. ``scan`` walks once through a run's live
+    contacts in time order with the clocks of all sets at hand, one task a run. ``auto`` scans where both are small enough."""
+    if activation not in ("every", "first"):
+        raise ValueError(f"no activation {activation}")
     live = live_contacts(net, p, runs, seed)
-    sends = net.df.join(seed_sets.select("set_id", F.col("node").alias("src")).distinct(), "src")
+    mine = seed_sets.select("set_id", F.col("node").alias("src")).distinct()
+    sends = net.df.join(mine, "src").groupBy("set_id", F.col("src").alias("node"))
     # sending activates a seed whatever the coin says
+    active = sends.agg((F.max if activation == "every" else F.min)("t").alias("origin_t"))
+    if engine == "auto":
+        m = net.df.count()
+        clocks = nodes(net).count() * seed_sets.select("set_id").distinct().count() if m <= SCAN_CONTACTS else 0
+        engine = "scan" if m <= SCAN_CONTACTS and clocks <= SCAN_CLOCKS else "join"
+    if engine == "scan":
+        return _scanned(net, live, active, omega, activation, runs)
     if activation == "every":
-        active = sends.groupBy("set_id", F.col("src").alias("node")).agg(F.max("t").alias("origin_t"))
-        mine = seed_sets.select("set_id", F.col("node").alias("src")).distinct()
-        base = live.join(mine, "src").select("run", "set_id", F.col("dst").alias("node"), F.col("t").alias("origin_t"), F.col("t").alias("at_t"))
-    elif activation == "first":
-        active = sends.groupBy("set_id", F.col("src").alias("node")).agg(F.min("t").alias("origin_t"))
-        # just before its first contact, which thus can pass on
-        base = runs_of(active, runs).select("run", "set_id", "node", "origin_t", (F.col("origin_t") - 1).alias("at_t"))
+        base = live.join(mine, "src").select("run", "set_id", F.col("dst").alias("node"), F.col("t").alias("origin_t"), F.col("t").alias("at_t"), F.col("iid").alias("at_i"))
     else:
-        raise ValueError(f"no activation {activation}")
+        # just before its first contact, which thus can pass on
+        base = runs_of(active, runs).select("run", "set_id", "node", "origin_t", (F.col("origin_t") - 1).alias("at_t"), F.lit(0).cast("long").alias("at_i"))
     # elapsed time up to and including omega
-    grown = spread_forward(live.select("run", "src", "dst", "t"), base, omega + 1, ["run", "set_id"])
+    grown = spread_forward(live.select("run", "iid", "src", "dst", "t"), base, omega + 1, ["run", "set_id"], net.tie == "strict")
     both = grown.select("run", "set_id", "node", "origin_t").unionByName(runs_of(active, runs).select("run", "set_id", "node", "origin_t"))
     return both.groupBy("run", "set_id", "node").agg(F.max("origin_t").alias("origin_t"))
 
 
+def _scanned(net: InteractionNetwork, live: DataFrame, active: DataFrame, omega: int, activation: str, runs: int) -> DataFrame:
+    spark, strict, every = net.df.sparkSession, net.tie == "strict", activation == "every"
+    kind = dict(active.dtypes)["set_id"]
+    seeds = active.toPandas()  # fewer rows than clocks, which are bounded
+    sets = sorted(seeds["set_id"].unique().tolist())
+    place = {s: i for i, s in enumerate(sets)}
+    own = [(place[s], int(x), int(o)) for s, x, o in zip(seeds["set_id"], seeds["node"], seeds["origin_t"])]
+    never = -(1 << 62)
+
+    def walk(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["t", "iid"])
+        names = np.unique(np.concatenate([pdf["src"].to_numpy(), pdf["dst"].to_numpy(), np.array([x for _, x, _ in own], dtype=np.int64)]))
+        u, v, t = np.searchsorted(names, pdf["src"].to_numpy()), np.searchsorted(names, pdf["dst"].to_numpy()), pdf["t"].to_numpy()
+        clock, sends = np.full((len(names), len(sets)), never), np.zeros((len(names), len(sets)), dtype=bool)
+        at = np.searchsorted(names, np.array([x for _, x, _ in own], dtype=np.int64))
+        which = np.array([s for s, _, _ in own], dtype=np.int64)
+        if every:
+            sends[at, which] = True
+        else:
+            clock[at, which] = [o for _, _, o in own]
+        # contacts of one time read all clocks before any is set
+        edges = np.flatnonzero(np.diff(t, prepend=t[:1] - 1)) if strict else np.arange(len(t))
+        for lo, hi in zip(edges.tolist(), [*edges[1:].tolist(), len(t)]):
+            now = t[lo]
+            if hi - lo == 1:
+                origin = np.where(sends[u[lo]], now, clock[u[lo]])
+                origin[origin < now - omega] = never
+                np.maximum(clock[v[lo]], origin, out=clock[v[lo]])
+            else:
+                origin = np.where(sends[u[lo:hi]], now, clock[u[lo:hi]])
+                origin[origin < now - omega] = never
+                np.maximum.at(clock, v[lo:hi], origin)
+        if every:
+            np.maximum.at(clock, (at, which), [o for _, _, o in own])
+        i, j = np.nonzero(clock > never)
+        return pd.DataFrame({"run": int(pdf["run"].iloc[0]) if len(pdf) else 1, "place": j.astype(np.int32), "node": names[i], "origin_t": clock[i, j]})
+
+    rows = live.select("run", "iid", "src", "dst", "t").groupBy("run").applyInPandas(walk, "run int, place int, node long, origin_t long")
+    named = F.broadcast(spark.createDataFrame([(i, s) for i, s in enumerate(sets)], f"place int, set_id {kind}"))
+    # a run without live contacts has its seeds only
+    alone = runs_of(active, runs).select("run", "set_id", "node", "origin_t")
+    both = rows.join(named, "place").select("run", "set_id", "node", "origin_t").unionByName(alone)
+    return both.groupBy("run", "set_id", "node").agg(F.max("origin_t").alias("origin_t"))
+
+
 def run(net: InteractionNetwork, seeds: list[int], omega: int, p: float | Column, **options) -> DataFrame:
     """run, node, origin_t for one set of seeds."""
     sets = net.df.sparkSession.createDataFrame([("set", int(s)) for s in seeds], "set_id string, node long")
@@ -95,7 +156,12 @@ def closure(edges: DataFrame, base: DataFrame, keys: list[str]) -> DataFrame:
         new = stored(new.join(known, [*keys, "node"], "left_anti"), "closure-delta")
         if new.isEmpty():
             break
-        known, delta = stored(known.unionByName(new), "closure"), new
+        larger = stored(known.unionByName(new), "closure")
+        discard(known, delta)
+        known, delta = larger, new
+    else:
+        raise RuntimeError("the closure did not settle")
+    discard(edges)
     return known
 
 
@@ -118,4 +184,4 @@ def run_threshold(edges: DataFrame, seed_sets: DataFrame, *, runs: int = 1, seed
         if new.isEmpty():
             return known
         known = stored(known.unionByName(new), "threshold")
-    return known
+    raise RuntimeError("the cascade did not settle")

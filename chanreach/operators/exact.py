@@ -5,7 +5,10 @@ for every node some channel of at most ``omega`` leads to, the earliest arrival.
 
 ``slab``      one backward scan per slab of time and shard of targets, in Arrow batches (default);
 ``fixpoint``  semi-naive joins in Catalyst only, every round stored;
-``sweep``     the fixpoint in batches of time from last to first, its live state a table: for windows too full for one task.
+``sweep``     the fixpoint in batches of time from last to first, its live state a table: for windows too full for one task,
+              where ``slab`` turns to it by itself.
+
+Both tie rules hold everywhere: ``strict`` contacts of equal time never chain, ``rank`` ones do in the order of their iid.
 """
 
 from __future__ import annotations
@@ -19,7 +22,7 @@ from pyspark.sql import functions as F
 
 from chanreach.operators.network import InteractionNetwork, nodes
 from chanreach.plans import timegrid
-from chanreach.plans.storage import stored
+from chanreach.plans.storage import discard, stored
 
 SUMMARY = "src long, dst long, end_t long"
 FRONTIER = "src long, dst long, start_t long, end_t long"
@@ -110,6 +113,8 @@ def _scan_batches(omega: int, strict: bool, shards: int, want_start: bool, sweep
             for tk, sh, a, b, u, v, t, mine in zip(*(pdf[c].tolist() for c in ("task", "shard", "slab_lo", "slab_hi", "src", "dst", "t")), own.tolist()):
                 if tk != task:
                     flush()
+                    if task is not None:
+                        yield out()  # another slab may arrive later
                     scan, task, lo, hi, shard, now = BackwardScan(omega, strict), tk, a, b, sh, None
                 if t != now or not strict:
                     flush()
@@ -171,12 +176,17 @@ def _fix(contacts: DataFrame, omega: int, strict: bool, state: DataFrame | None,
         return f.withColumn("best", before).where(F.col("best").isNull() | (F.col("end_t") < F.col("best"))).drop("best")
 
     first = direct if state is None else direct.unionByName(extended(state, 0))
-    known = stored(pruned(first), "fix-round")
+    known, older = stored(pruned(first), "fix-round"), None
     for gen in range(1, MAX_ROUNDS):
         delta = known.where(F.col("gen") == gen - 1)
         if delta.isEmpty():
             break
-        known = stored(pruned(known.unionByName(extended(delta, gen))), "fix-round")
+        new = stored(pruned(known.unionByName(extended(delta, gen))), "fix-round")
+        discard(older)
+        older, known = known, new
+    else:
+        raise RuntimeError("the fixpoint did not settle")
+    discard(older, c)
     return known.drop("gen")
 
 
@@ -184,9 +194,14 @@ def frontier(net: InteractionNetwork, omega: int | None, *, engine: str = "slab"
     """(src, dst, start_t, end_t): per pair the channels that start latest and end earliest."""
     w = net.omega(omega)
     if engine == "slab":
-        return non_dominated(_slab_scan(net, w, True, grid).distinct(), ["src", "dst"])
+        grid = grid or timegrid.plan(net.df, w)
+        if grid is None or not grid.dense:
+            return non_dominated(_slab_scan(net, w, True, grid).distinct(), ["src", "dst"])
+        engine, batches = "sweep", _batches(net)
     if engine == "fixpoint":
-        return _fix(net.df, w, net.tie == "strict", None).select("src", "dst", "start_t", "end_t")
+        return non_dominated(_fix(net.df, w, net.tie == "strict", None).select("src", "dst", "start_t", "end_t").distinct(), ["src", "dst"])
+    if engine == "sweep":
+        return non_dominated(_sweep(net, w, batches).distinct(), ["src", "dst"])
     raise ValueError(engine)
 
 
@@ -194,6 +209,10 @@ def reach_summary(net: InteractionNetwork, omega: int | None, *, engine: str = "
     """src, dst, end_t: earliest arrival over channels of at most ``omega`` (M5); None: any duration (M5d). ``include_self``
     keeps nodes that reach themselves through a cycle (M5e). ``max_pairs`` refuses results that no exact run should make."""
     w = net.omega(omega)
+    if engine == "slab":
+        grid = grid or timegrid.plan(net.df, w)
+        if grid is not None and grid.dense:
+            engine, batches = "sweep", _batches(net)
     if engine == "slab":
         out = combine(_slab_scan(net, w, False, grid))
     elif engine == "fixpoint":
@@ -220,20 +239,27 @@ def extend_backward(summary: DataFrame, contacts: DataFrame, omega: int) -> Data
     return contacts.join(s, "dst").where(F.col("end_t") - F.col("t") < omega).select("src", F.col("z").alias("dst"), "end_t")
 
 
+def _batches(net: InteractionNetwork, contacts: int = 20_000_000) -> int:
+    return min(1000, max(4, -(-net.df.count() // contacts)))
+
+
 def _sweep(net: InteractionNetwork, omega: int, batches: int) -> DataFrame:
+    """(src, dst, start_t, end_t) of every batch, last first."""
     row = net.df.agg(F.min("t"), F.max("t"), F.percentile_approx("t", [i / batches for i in range(1, batches)] or [0.5], 10_000)).first()
     spark = net.df.sparkSession
     if row[0] is None:
-        return spark.createDataFrame([], SUMMARY)
+        return spark.createDataFrame([], FRONTIER)
     cuts = sorted({row[0], *[x for x in (row[2] if batches > 1 else []) if x > row[0]], row[1] + 1})
     state, found = None, None
     for lo, hi in reversed(list(zip(cuts[:-1], cuts[1:]))):
         part = _fix(net.df.where(f"t >= {lo} and t < {hi}"), omega, net.tie == "strict", state)
-        piece = part.select("src", "dst", "end_t")
+        piece = part.select("src", "dst", "start_t", "end_t")
         found = piece if found is None else found.unionByName(piece)
-        # what an earlier contact can still use; a pair of older state may be dominated by a newer one
+        # what an earlier contact can still use: all of it starts later than that contact, so one arrival a pair is enough
         alive = part if state is None else part.unionByName(state)
-        state = stored(alive.where(F.col("end_t") < lo + omega - 1 + 1), "sweep-state")
+        least = alive.where(F.col("end_t") < lo - 1 + omega).groupBy("src", "dst").agg(F.min(F.struct("end_t", "start_t", "start_i")).alias("m"))
+        state, before = stored(least.select("src", "dst", "m.start_t", "m.end_t", "m.start_i"), "sweep-state"), state
+        discard(before)
     return found
 
 
@@ -252,39 +278,50 @@ def reach_to(net: InteractionNetwork, targets: DataFrame, omega: int | None) ->
 
 
 def spread_forward(contacts: DataFrame, base: DataFrame, limit: int, keys: list[str], strict: bool = True) -> DataFrame:
-    """Rows (keys..., node, origin_t, at_t) that ``base`` grows to over contacts (keys' contacts..., src, dst, t): a contact
-    after ``at_t`` and less than ``limit`` after ``origin_t`` passes the origin on. Per key and node the rows that start latest
-    and arrive earliest are kept. ``contacts`` may carry some of ``keys``."""
+    """Rows (keys..., node, origin_t, at_t) that ``base`` (keys..., node, origin_t, at_t, at_i) grows to over contacts (keys'
+    contacts..., iid, src, dst, t): a contact after ``at_t`` - or, by rank, of equal time and an iid after ``at_i`` - and less than
+    ``limit`` after ``origin_t`` passes the origin on. Per key and node the rows that start latest and arrive earliest are
+    kept. ``contacts`` may carry some of ``keys``."""
     shared = [k for k in keys if k in contacts.columns]
     rest = [k for k in keys if k not in shared]
-    c = contacts.select(*shared, "src", "dst", "t")
+    c = contacts.select(*shared, "iid", "src", "dst", "t")
     # origins share a bucket of ``limit`` units with the contact, or are in the one before
     c = stored(c.withColumn("bucket", F.explode(F.array(F.floor(F.col("t") / limit), F.floor(F.col("t") / limit) - 1))), "spread-contacts")
     full = [*keys, "node"]
-    order = Window.partitionBy(*full).orderBy(F.col("origin_t").desc(), "at_t", "gen")
-    before = F.min("at_t").over(order.rowsBetween(Window.unboundedPreceding, -1))
+    arrival = F.struct("at_t", "at_i")
+    order = Window.partitionBy(*full).orderBy(F.col("origin_t").desc(), "at_t", "at_i", "gen")
+    before = F.min(arrival).over(order.rowsBetween(Window.unboundedPreceding, -1))
+    after = "t > at_t" if strict else "(t > at_t or (t = at_t and iid > at_i))"
 
     def pruned(f: DataFrame) -> DataFrame:
-        return f.withColumn("best", before).where(F.col("best").isNull() | (F.col("at_t") < F.col("best"))).drop("best")
+        return f.withColumn("best", before).where(F.col("best").isNull() | (arrival < F.col("best"))).drop("best")
 
-    known = stored(pruned(base.select(*full, "origin_t", "at_t", F.lit(0).alias("gen"))), "spread-round")
+    # of equal times the iid counts by rank only
+    end = F.lit(0).cast("long") if strict else F.col("iid")
+    start = F.lit(0).cast("long").alias("at_i") if strict else F.col("at_i")
+    known, older = stored(pruned(base.select(*full, "origin_t", "at_t", start, F.lit(0).alias("gen"))), "spread-round"), None
     for gen in range(1, MAX_ROUNDS):
         delta = known.where(F.col("gen") == gen - 1)
         if delta.isEmpty():
             break
-        d = delta.select(*keys, F.col("node").alias("src"), "origin_t", "at_t", F.floor(F.col("origin_t") / limit).alias("bucket"))
-        hop = c.join(d, [*shared, "src", "bucket"]).where(f"t > at_t and t - origin_t < {limit}")
-        new = hop.select(*shared, *rest, F.col("dst").alias("node"), "origin_t", F.col("t").alias("at_t"), F.lit(gen).alias("gen"))
-        known = stored(pruned(known.unionByName(new)), "spread-round")
-    return known.drop("gen")
+        d = delta.select(*keys, F.col("node").alias("src"), "origin_t", "at_t", "at_i", F.floor(F.col("origin_t") / limit).alias("bucket"))
+        hop = c.join(d, [*shared, "src", "bucket"]).where(f"{after} and t - origin_t < {limit}")
+        new = hop.select(*shared, *rest, F.col("dst").alias("node"), "origin_t", F.col("t").alias("at_t"), end.alias("at_i"), F.lit(gen).alias("gen"))
+        new = stored(pruned(known.unionByName(new)), "spread-round")
+        discard(older)
+        older, known = known, new
+    else:
+        raise RuntimeError("the spread did not settle")
+    discard(older, c)
+    return known.drop("gen", "at_i")
 
 
 def reach_from(net: InteractionNetwork, sources: DataFrame, omega: int | None) -> DataFrame:
     """Summary rows of given sources (node) only (M5f): a forward frontier from their contacts."""
     w = net.omega(omega)
     own = net.df.join(sources.select(F.col("node").alias("src")).distinct(), "src", "left_semi")
-    base = own.select("src", F.col("dst").alias("node"), F.col("t").alias("origin_t"), F.col("t").alias("at_t")).withColumnRenamed("src", "source")
-    f = spread_forward(net.df, base, w, ["source"])
+    base = own.select(F.col("src").alias("source"), F.col("dst").alias("node"), F.col("t").alias("origin_t"), F.col("t").alias("at_t"), F.col("iid").alias("at_i"))
+    f = spread_forward(net.df, base, w, ["source"], net.tie == "strict")
     return f.groupBy(F.col("source").alias("src"), F.col("node").alias("dst")).agg(F.min("at_t").alias("end_t"))
 
 
@@ -316,23 +353,25 @@ def as_maps(summary: DataFrame) -> DataFrame:
 
 
 def channels(net: InteractionNetwork, omega: int | None, max_hops: int | None = None, sources: list[int] | None = None, limit: int | None = None) -> DataFrame:
-    """Every channel of at most ``omega`` (M4): src, dst, start_t, end_t, duration, hops, path. Output-sensitive."""
+    """Every channel of at most ``omega`` (M4): src, dst, start_t, end_t, duration, hops, path. Output-sensitive. A channel meets
+    the contacts that may follow by node and by the bucket of its start."""
     w = net.omega(omega)
-    c = net.df.select("src", "dst", "t")
+    c = net.df.select("iid", "src", "dst", "t")
     step = F.struct("src", "dst", "t")
     first = c.where(F.col("src").isin(sources)) if sources else c
-    level = first.select("src", "dst", F.col("t").alias("start_t"), F.col("t").alias("end_t"), F.lit(1).alias("hops"), F.array(step).alias("path"))
+    level = first.select("src", "dst", F.col("t").alias("start_t"), F.col("t").alias("end_t"), F.col("iid").alias("end_i"), F.lit(1).alias("hops"), F.array(step).alias("path"))
+    nxt = c.select(F.col("src").alias("dst"), F.col("dst").alias("to"), "t", "iid", F.explode(F.array(F.floor(F.col("t") / w), F.floor(F.col("t") / w) - 1)).alias("bucket"))
+    after = "t > end_t" if net.tie == "strict" else "(t > end_t or (t = end_t and iid > end_i))"
     out, hops = None, 1
     while True:
         level = stored(level, "channels")
         out = level if out is None else out.unionByName(level)
         if level.isEmpty() or hops == max_hops:
             break
-        nxt = c.select(F.col("src").alias("dst"), F.col("dst").alias("to"), "t")
-        hop = level.join(nxt, "dst").where(f"t > end_t and t - start_t < {w}")
+        hop = level.withColumn("bucket", F.floor(F.col("start_t") / w)).join(nxt, ["dst", "bucket"]).where(f"{after} and t - start_t < {w}")
         more = F.concat("path", F.array(F.struct(F.col("dst").alias("src"), F.col("to").alias("dst"), "t")))
         hops += 1
-        level = hop.select("src", F.col("to").alias("dst"), "start_t", F.col("t").alias("end_t"), F.lit(hops).alias("hops"), more.alias("path"))
+        level = hop.select("src", F.col("to").alias("dst"), "start_t", F.col("t").alias("end_t"), F.col("iid").alias("end_i"), F.lit(hops).alias("hops"), more.alias("path"))
     out = out.select("src", "dst", "start_t", "end_t", (F.col("end_t") - F.col("start_t") + 1).alias("duration"), "hops", "path")
     return out.limit(limit) if limit else out
 
@@ -360,8 +399,8 @@ def trace(net: InteractionNetwork, omega: int, most: int = 1000) -> DataFrame:
 
 def prepend(summary: DataFrame, contacts: DataFrame, omega: int, tie: str = "strict") -> DataFrame:
     """Summary after contacts earlier than all before were added (M8): only their sources change."""
-    state = summary.select("src", "dst", F.col("end_t").alias("start_t"), "end_t", F.lit(0).cast("long").alias("start_i"))
-    # an old pair's first contact is later than every new one, so its place among starts is its arrival
+    # an old pair's first contact is later than every new one, so its place among starts is its arrival, after all of that time
+    state = summary.select("src", "dst", F.col("end_t").alias("start_t"), "end_t", F.lit(1 << 62).alias("start_i"))
     new = _fix_over_state(contacts, omega, tie == "strict", state)
     return combine(summary.select("src", "dst", "end_t").unionByName(new))
 
@@ -370,10 +409,11 @@ def _fix_over_state(contacts: DataFrame, omega: int, strict: bool, state: DataFr
     return _fix(contacts, omega, strict, state).select("src", "dst", "end_t")
 
 
-def append_forward(known: DataFrame, contacts: DataFrame, omega: int) -> DataFrame:
-    """Frontier after later contacts were added (M8a): everyone whose channel ends at a sender may change, so the cost of one
-    contact has no bound; kept to show why the scan runs backwards (B11)."""
-    base = known.select("src", F.col("dst").alias("node"), F.col("start_t").alias("origin_t"), F.col("end_t").alias("at_t"))
-    own = contacts.select("src", F.col("dst").alias("node"), F.col("t").alias("origin_t"), F.col("t").alias("at_t"))
-    grown = spread_forward(contacts, base.unionByName(own).withColumnRenamed("src", "source"), omega, ["source"])
+def append_forward(known: DataFrame, contacts: DataFrame, omega: int, tie: str = "strict") -> DataFrame:
+    """Frontier after contacts later than all before were added (M8a): everyone whose channel ends at a sender may change, so the
+    cost of one contact has no bound; kept to show why the scan runs backwards (B11)."""
+    # what is known ended before every new contact, also before those of the same time
+    base = known.select(F.col("src").alias("source"), F.col("dst").alias("node"), F.col("start_t").alias("origin_t"), F.col("end_t").alias("at_t"), F.lit(-(1 << 62)).alias("at_i"))
+    own = contacts.select(F.col("src").alias("source"), F.col("dst").alias("node"), F.col("t").alias("origin_t"), F.col("t").alias("at_t"), F.col("iid").alias("at_i"))
+    grown = spread_forward(contacts, base.unionByName(own), omega, ["source"], tie == "strict")
     return grown.select(F.col("source").alias("src"), F.col("node").alias("dst"), F.col("origin_t").alias("start_t"), F.col("at_t").alias("end_t"))

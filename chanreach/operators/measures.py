@@ -63,6 +63,17 @@ def run_profile(df: DataFrame, name: str = "profile") -> tuple[DataFrame, Observ
     return df.observe(seen, F.count(F.lit(1)).alias("rows")), seen
 
 
+def scan_costs(account: DataFrame, m: int, n: int, k: int, shards: int = 1) -> DataFrame:
+    """One row from the tasks' accounts of a sketch scan (C10): contacts of the log, contacts read, copies of a contact, pairs
+    added, merges, candidate pairs a merge, and what a merge's candidates are bounded by: the cells of a sketch times the
+    expected length of a staircase over n items."""
+    total = account.agg(*[F.sum(c).alias(c) for c in ("contacts", "adds", "merges", "candidates")], F.max("longest").alias("longest"), F.count(F.lit(1)).alias("tasks"))
+    return total.select(
+        F.lit(m).cast("long").alias("m"), F.col("contacts").alias("contacts_read"), (F.col("contacts") / m).alias("copies"), "adds", "merges",
+        (F.col("candidates") / F.col("merges")).alias("candidates_a_merge"), F.lit((1 << k) * harmonic(n) + 1).alias("candidates_bound"), "longest", "tasks",
+    )
+
+
 def harmonic(n: int) -> float:
     """The bound on a staircase's expected length for n items."""
     return sum(1.0 / i for i in range(1, n + 1))

@@ -7,6 +7,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from chanreach.plans.storage import stored
 from chanreach.session import ship
 
 #: Tie rules: contacts of equal time never chain, or chain in the order of their iid.
@@ -56,8 +57,8 @@ def build(df: DataFrame, src: Column, dst: Column, t: Column, iid: Column | None
 def numbered(df: DataFrame, order: list[str], out: str = "iid") -> DataFrame:
     """Numbers rows from 1 in ``order`` without one task seeing them all: ranges, a count per range, numbers inside."""
     spark = df.sparkSession
-    # cached, so both passes see the same ranges
-    ranged = df.repartitionByRange(int(spark.conf.get("spark.sql.shuffle.partitions")), *order).withColumn("part", F.spark_partition_id()).persist()
+    # stored, so both passes see the same ranges, also after an executor was lost
+    ranged = stored(df.repartitionByRange(int(spark.conf.get("spark.sql.shuffle.partitions")), *order).withColumn("part", F.spark_partition_id()), "numbered")
     counts = sorted((r["part"], r["count"]) for r in ranged.groupBy("part").count().collect())
     before, total = [], 0
     for part, n in counts:

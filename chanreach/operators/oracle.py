@@ -60,10 +60,10 @@ class LocalOracle:
         nodes = registers.select("node").distinct().count()
         if nodes << k > max_bytes:
             raise ValueError(f"{nodes} nodes of {1 << k} cells are more than {max_bytes} bytes: use SketchOracle")
-        rows = registers.select("node", "cell", "rank").toPandas()
-        ids = np.sort(rows["node"].unique())
-        self.ids, self.ranks = ids, np.zeros((len(ids), 1 << k), dtype=np.int8)
-        self.ranks[np.searchsorted(ids, rows["node"]), rows["cell"]] = rows["rank"]
+        # packed before it travels: a byte a cell, as was checked
+        rows = hll.pack(registers, ["node"], k).select("node", "regs").orderBy("node").toPandas()
+        self.ids = rows["node"].to_numpy(dtype=np.int64)
+        self.ranks = np.frombuffer(b"".join(map(bytes, rows["regs"])), dtype=np.int8).reshape(len(rows), 1 << k)
 
     def spread(self, seeds: list[int]) -> float:
         known = np.asarray(seeds, dtype=np.int64)

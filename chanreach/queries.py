@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from chanreach import oracle_sql as Q
 from chanreach.functions import hll
 from chanreach.functions.hashing import cell_rank, hash60
-from chanreach.operators import baselines, cascade, exact, maximize, measures, network, oracle, vhll
+from chanreach.operators import baselines, cascade, exact, maximize, measures, network, oracle, sketches
 from chanreach.plans.storage import stored
 from chanreach.sources import networks as nets
 
@@ -292,18 +292,18 @@ def _stair_rows(spark, d):
 
 @query(f"with x as (select distinct * from ({_STAIR})) {Q.staircase('x')}")
 def staircase_build(spark, d):
-    return vhll.staircase(_stair_rows(spark, d).distinct())
+    return sketches.staircase(_stair_rows(spark, d).distinct())
 
 
 @query(f"with x as (select distinct * from ({_STAIR})) {Q.staircase('x')}")
 def staircase_merge(spark, d):
     rows = _stair_rows(spark, d)
-    return vhll.merge(vhll.staircase(rows.where("rank <= 2").distinct()), vhll.staircase(rows.where("rank > 2").distinct()))
+    return sketches.merge(sketches.staircase(rows.where("rank <= 2").distinct()), sketches.staircase(rows.where("rank > 2").distinct()))
 
 
 @query(f"with x as (select distinct * from ({_STAIR})), s as ({Q.staircase('x')}), regs as (select node, cell, max(rank) as rank from s where end_t between 9400 and 9699 group by all) select node, round({Q.estimate(4)}, 6) as est from regs group by node")
 def staircase_window_estimate(spark, d):
-    return vhll.estimate_at(vhll.staircase(_stair_rows(spark, d).distinct()), 9400, 300, 4).withColumn("est", F.round("est", 6))
+    return sketches.estimate_at(sketches.staircase(_stair_rows(spark, d).distinct()), 9400, 300, 4).withColumn("est", F.round("est", 6))
 
 
 def _regs(k: int, base: str = THREAD) -> str:
@@ -314,7 +314,7 @@ for _k in range(4, 10):
 
     def _sketch(spark, d, k=_k):
         net, w = _thread(spark, d)
-        return vhll.reach_registers(net, w, k, algo=MD5)
+        return sketches.reach_registers(net, w, k, algo=MD5)
 
     query(_regs(_k) + " select node, cell, rank from regs", f"reach_sketch_registers_k{_k}")(_sketch)
 
@@ -322,25 +322,25 @@ for _k in range(4, 10):
 @query(THREAD + f", x as (select src as node, {Q.cell('dst', 6)} as cell, {Q.rank('dst', 6)} as rank, end_t from pairs) {Q.staircase('x')}")
 def reach_sketch_staircase(spark, d):
     net, w = _thread(spark, d)
-    return vhll.reach_staircase(net, w, 6, algo=MD5)
+    return sketches.reach_staircase(net, w, 6, algo=MD5)
 
 
 @query(_regs(9) + f" select node, round({Q.estimate(9)}, 6) as est from regs group by node")
 def reach_sketch_estimate(spark, d):
     net, w = _thread(spark, d)
-    return vhll.reach_estimate(vhll.reach_registers(net, w, 9, algo=MD5), 9).withColumn("est", F.round("est", 6))
+    return sketches.reach_estimate(sketches.reach_registers(net, w, 9, algo=MD5), 9).withColumn("est", F.round("est", 6))
 
 
 @query(_regs(5, DIRECT) + " select node, cell, rank from regs")
 def reach_sketch_relational(spark, d):
     net, w = _direct(spark, d)
-    return vhll.reach_registers_relational(net, w, 5, algo=MD5)
+    return sketches.reach_registers_relational(net, w, 5, algo=MD5)
 
 
 @query(f"with x as (select user_id, epoch_us(ts) as moment, cast(json_extract_string(props, '$.k') as bigint) as item from events), near as (select a.user_id, a.moment, {Q.cell('b.item', 5)} as cell, max({Q.rank('b.item', 5)}) as rank from x a join x b on a.user_id = b.user_id and b.moment between a.moment - 86400000000 + 1 and a.moment group by all) select user_id, moment as \"at\", round({Q.estimate(5)}, 6) as est from near group by all")
 def sliding_distinct(spark, d):
     e = nets.table(spark, d, "events").select("user_id", nets.micros("ts").alias("at"), nets.topic().alias("item"))
-    return vhll.sliding_distinct(e, ["user_id"], "at", "item", nets.MICROS_PER_DAY, 5, MD5).withColumn("est", F.round("est", 6))
+    return sketches.sliding_distinct(e, ["user_id"], "at", "item", nets.MICROS_PER_DAY, 5, MD5).withColumn("est", F.round("est", 6))
 
 
 # --- oracle and seeds ---
@@ -374,7 +374,7 @@ def oracle_members(spark, d):
 @query(_regs(9) + f", s as ({_SET_SQL}), u as (select s.set_id, r.cell, max(r.rank) as rank from s join regs r on r.node = s.node group by all) select s.set_id, coalesce(x.spread, 0.0) as spread from (select distinct set_id from s) s left join (select set_id, round({Q.estimate(9)}, 6) as spread from u group by set_id) x using (set_id)")
 def oracle_sketch(spark, d):
     net, w = _thread(spark, d)
-    found = oracle.SketchOracle(vhll.reach_registers(net, w, 9, algo=MD5), 9).spread_many(_sets(spark))
+    found = oracle.SketchOracle(sketches.reach_registers(net, w, 9, algo=MD5), 9).spread_many(_sets(spark))
     return found.withColumn("spread", F.round("spread", 6))
 
 
@@ -393,7 +393,7 @@ def greedy_lazy(spark, d):
 @query(_regs(9) + ", " + Q.greedy_sketch(9, 3) + " select pos, node, gain from picks")
 def greedy_sketch(spark, d):
     net, w = _thread(spark, d)
-    return maximize.greedy_sketch(vhll.reach_registers(net, w, 9, algo=MD5), 9, 3).select("pos", "node", "gain")
+    return maximize.greedy_sketch(sketches.reach_registers(net, w, 9, algo=MD5), 9, 3).select("pos", "node", "gain")
 
 
 @query(THREAD + ", " + Q.greedy("pairs", 2) + ", z2 as (select src, count(*) as n from pairs group by src), c as (select a.src as a, b.src as b, count(*) as both from pairs a join pairs b using (dst) where a.src < b.src group by all), opt as (select max(x.n + y.n - coalesce(c.both, 0)) as optimum from z2 x join z2 y on x.src < y.src left join c on c.a = x.src and c.b = y.src) select (select max(covered) from seeds) as greedy, optimum::double as optimum, (select max(covered) from seeds) / optimum >= 0.632 as holds from opt")
@@ -569,7 +569,7 @@ def rel_error_grid(spark, d):
         net, w = _thread(spark, d, pct)
         sizes = exact.reach_size(exact.reach_summary(net, w), network.nodes(net))
         for k in (4, 6, 9):
-            e = measures.relative_error(sizes, vhll.reach_estimate(vhll.reach_registers(net, w, k, algo=MD5), k))
+            e = measures.relative_error(sizes, sketches.reach_estimate(sketches.reach_registers(net, w, k, algo=MD5), k))
             part = e.select(F.lit(pct).alias("pct"), F.lit(1 << k).alias("beta"), F.round("mean", 6).alias("mean_error"))
             out = part if out is None else out.unionByName(part)
     return out
@@ -579,7 +579,7 @@ def rel_error_grid(spark, d):
 def spread_error(spark, d):
     net, w = _thread(spark, d)
     a = oracle.ExactOracle(exact.reach_summary(net, w)).spread_many(_sets(spark))
-    b = oracle.SketchOracle(vhll.reach_registers(net, w, 9, algo=MD5), 9).spread_many(_sets(spark))
+    b = oracle.SketchOracle(sketches.reach_registers(net, w, 9, algo=MD5), 9).spread_many(_sets(spark))
     return measures.spread_error(a, b).withColumns({"est": F.round("est", 6), "error": F.round("error", 6)})
 
 
@@ -589,13 +589,13 @@ _STAIRS6 = THREAD + f", x as (select src as node, {Q.cell('dst', 6)} as cell, {Q
 @query(_STAIRS6 + " select count(distinct node) as nodes, count(*) as pairs, count(*) * 9 as pair_bytes, count(distinct node) * 64 as register_bytes from st")
 def state_size(spark, d):
     net, w = _thread(spark, d)
-    return measures.state_size(vhll.reach_staircase(net, w, 6, algo=MD5), 6)
+    return measures.state_size(sketches.reach_staircase(net, w, 6, algo=MD5), 6)
 
 
 @query(_STAIRS6 + " select count(*) as cells, round(avg(n), 6) as mean, max(n) as longest from (select count(*) as n from st group by node, cell)")
 def staircase_length(spark, d):
     net, w = _thread(spark, d)
-    return measures.staircase_length(vhll.reach_staircase(net, w, 6, algo=MD5)).withColumn("mean", F.round("mean", 6))
+    return measures.staircase_length(sketches.reach_staircase(net, w, 6, algo=MD5)).withColumn("mean", F.round("mean", 6))
 
 
 def _greedy_part(pct: float, k: int) -> str:

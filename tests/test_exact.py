@@ -1,8 +1,9 @@
+import numpy as np
 import pytest
 from netgen import channels, contacts, network, summary
 from pyspark.sql import functions as F
 
-from chanreach.operators import exact
+from chanreach.operators import cascade, exact
 from chanreach.operators import network as nw
 from chanreach.plans import timegrid
 from chanreach.queries import GOLD_ONE, GOLD_TWO
@@ -41,14 +42,77 @@ def test_slabs_and_shards_change_nothing(spark, slabs, shards):
 
 
 def test_planner_is_pure_and_covers_the_span():
-    q = list(range(10, 640, 10))
-    g = timegrid.choose(10_000_000, 0, 640, 5, 8, q)
+    g = timegrid.choose(0, 640, 5, 8, 5, np.full(129, 80_000))
     assert g.bounds[0] == 0 and g.bounds[-1] == 641 and list(g.bounds) == sorted(set(g.bounds))
-    assert g.halo == 4 and g.tasks >= 8
-    wide = timegrid.choose(1000, 0, 640, 640, 8, q)
+    assert g.halo == 4 and g.tasks >= 8 and not g.dense
+    wide = timegrid.choose(0, 640, 641, 8, 641, np.array([1000]))
     assert wide.slabs == 1 and wide.shards == 8
 
 
+def test_planner_at_a_trillion_contacts():
+    """10^12 contacts, evenly and unevenly over time: rows a task and copies stay bounded, or another engine takes over."""
+    n, limit = timegrid.BUCKETS, timegrid.CONTACTS_PER_TASK
+    rng = np.random.default_rng(0)
+    for counts in (np.full(n, 10**12 // n), rng.multinomial(10**12, rng.dirichlet(np.full(n, 20.0)))):
+        width = 10_000
+        span = n * width
+        g = timegrid.choose(0, span - 1, width // 2, 8000, width, counts)
+        starts = timegrid.cut(counts, limit)
+        read = timegrid.scanned(counts, starts)
+        assert g.shards == 1 and not g.dense and g.slabs == len(starts)
+        assert read.max() <= 4 * limit and read.sum() <= 2 * counts.sum()
+    # one window in 10,000 holds 10^8 contacts: no task should scan that
+    assert timegrid.choose(0, 10**10 - 1, 10**6, 8000, 10**6, np.full(10_000, 10**8)).dense
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_joined_bounds_equal_bounds_in_the_plan(spark, monkeypatch, seed):
+    rows = contacts(seed, m=30, times=60, distinct=False)
+    net = network(spark, rows)
+    grid = timegrid.plan(net.df, 4, cores=10)
+    assert grid.slabs > 3 and grid.width >= 4
+    copies = lambda: sorted(map(tuple, timegrid.distribute(net.df, grid, ["src", "dst", "t", "iid"]).collect()))
+    plain = copies()
+    monkeypatch.setattr(timegrid, "IN_PLAN", 0)
+    monkeypatch.setattr(timegrid, "PARTITIONS", 3)
+    assert copies() == plain and got(exact.reach_summary(net, 4)) == summary(rows, 4)
+
+
+@pytest.mark.parametrize("tie", ["strict", "rank"])
+def test_a_dense_window_is_swept(spark, monkeypatch, tie):
+    rows = contacts(5, m=24, times=30, distinct=False)
+    net = network(spark, rows, tie)
+    monkeypatch.setattr(timegrid, "CONTACTS_PER_TASK", 2)
+    monkeypatch.setattr(timegrid.plan, "__kwdefaults__", {"contacts_per_task": 2})
+    monkeypatch.setattr(timegrid.choose, "__kwdefaults__", {"contacts_per_task": 2})
+    assert timegrid.plan(net.df, 12).dense
+    assert got(exact.reach_summary(net, 12)) == summary(rows, 12, tie)
+    assert got(exact.combine(exact.frontier(net, 12).select("src", "dst", "end_t"))) == summary(rows, 12, tie)
+
+
+@pytest.mark.parametrize("seed", [3, 7])
+def test_rank_ties_hold_everywhere(spark, seed):
+    rows = contacts(seed, m=18, times=12, distinct=False)
+    net = network(spark, rows, "rank")
+    want = summary(rows, 6, "rank")
+    assert want != summary(rows, 6)
+    some = spark.createDataFrame([(0,), (3,)], "node long")
+    assert got(exact.reach_from(net, some, 6)) == {k: t for k, t in want.items() if k[0] in (0, 3)}
+    assert got(exact.reach_to(net, some, 6)) == {k: t for k, t in want.items() if k[1] in (0, 3)}
+    assert sorted((r["src"], r["dst"], r["start_t"], r["end_t"]) for r in exact.channels(net, 6).collect()) == sorted(channels(rows, 6, "rank"))
+    early, late = rows[:9], rows[9:]  # numbered in time order, so a time may be on both sides
+    later = exact.reach_summary(network(spark, late, "rank"), 6)
+    assert got(exact.prepend(later, network(spark, early).df, 6, "rank")) == want
+    known = exact.frontier(network(spark, early, "rank"), 6)
+    assert got(exact.combine(exact.append_forward(known, network(spark, late).df, 6, "rank").select("src", "dst", "end_t"))) == want
+    for seeds in ([0], [2, 5]):
+        active = {r["node"] for r in cascade.run(net, seeds, 5, 1.0).collect()}
+        assert active == {v for (u, v) in want if u in seeds} | {s for s in seeds if any(r[1] == s for r in rows)}
+    toy = nets.toy(spark, nets.TOY_TIES, "rank")
+    assert {r["node"] for r in cascade.run(toy, [0], 3, 1.0).collect()} == {0, 1, 2, 3}
+    assert {k[1] for k in got(exact.reach_from(toy, spark.createDataFrame([(0,)], "node long"), 3))} == {1, 2, 3}
+
+
 def test_windows(spark):
     rows = contacts(21, m=20)
     net = network(spark, rows)

@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from chanreach.functions import hll
 from chanreach.functions.hashing import split_bits
-from chanreach.operators import exact, measures, oracle, vhll
+from chanreach.operators import exact, measures, oracle, sketches
 from chanreach.plans import timegrid
 
 
@@ -24,14 +24,14 @@ def test_staircase_example(spark):
     # inserted from last to first: cells and ranks of five items
     cells, ranks = {"a": 1, "b": 3, "c": 3, "d": 2, "e": 2}, {"a": 3, "b": 1, "c": 2, "d": 2, "e": 1}
     seq = [("a", 6), ("b", 5), ("a", 4), ("c", 3), ("d", 2), ("e", 1)]
-    df = spark.createDataFrame([(0, cells[x], ranks[x], t) for x, t in seq], vhll.STAIRCASE)
-    assert rows_of(vhll.staircase(df)) == [(0, 1, 3, 4), (0, 2, 1, 1), (0, 2, 2, 2), (0, 3, 2, 3)]
-    other = spark.createDataFrame([(0, 0, 5, 1), (0, 1, 3, 2), (0, 2, 4, 3), (0, 3, 1, 4)], vhll.STAIRCASE)
-    assert rows_of(vhll.merge(vhll.staircase(df), other)) == [(0, 0, 5, 1), (0, 1, 3, 2), (0, 2, 1, 1), (0, 2, 2, 2), (0, 2, 4, 3), (0, 3, 2, 3)]
-    grown = spark.createDataFrame([], vhll.STAIRCASE)
+    df = spark.createDataFrame([(0, cells[x], ranks[x], t) for x, t in seq], sketches.STAIRCASE)
+    assert rows_of(sketches.staircase(df)) == [(0, 1, 3, 4), (0, 2, 1, 1), (0, 2, 2, 2), (0, 3, 2, 3)]
+    other = spark.createDataFrame([(0, 0, 5, 1), (0, 1, 3, 2), (0, 2, 4, 3), (0, 3, 1, 4)], sketches.STAIRCASE)
+    assert rows_of(sketches.merge(sketches.staircase(df), other)) == [(0, 0, 5, 1), (0, 1, 3, 2), (0, 2, 1, 1), (0, 2, 2, 2), (0, 2, 4, 3), (0, 3, 2, 3)]
+    grown = spark.createDataFrame([], sketches.STAIRCASE)
     for x, t in seq:
-        grown = vhll.add(grown, 0, cells[x], ranks[x], t)
-    assert rows_of(grown) == rows_of(vhll.staircase(df))
+        grown = sketches.add(grown, 0, cells[x], ranks[x], t)
+    assert rows_of(grown) == rows_of(sketches.staircase(df))
 
 
 @pytest.mark.parametrize("seed", [1, 2])
@@ -41,9 +41,9 @@ def test_scan_loses_nothing_against_hashing_exact_sets(spark, seed, tie):
     for slabs, shards in ((1, 1), (3, 4)):
         grid = timegrid.plan(net.df, 11, slabs=slabs, shards=shards)
         pairs = exact.reach_summary(net, 11)
-        assert rows_of(vhll.reach_staircase(net, 11, 4, grid=grid)) == rows_of(vhll.from_summary(pairs, 4))
+        assert rows_of(sketches.reach_staircase(net, 11, 4, grid=grid)) == rows_of(sketches.from_summary(pairs, 4))
         want = hll.build(pairs.select(F.col("src").alias("node"), "dst"), ["node"], "dst", 4)
-        assert rows_of(vhll.reach_registers(net, 11, 4, grid=grid)) == rows_of(want)
+        assert rows_of(sketches.reach_registers(net, 11, 4, grid=grid)) == rows_of(want)
 
 
 def test_estimator(spark):
@@ -64,7 +64,7 @@ def test_estimator(spark):
 def test_staircases_are_short(spark, sf):
     from chanreach.sources import networks as nets
 
-    st = vhll.reach_staircase(nets.events_direct(spark, sf), None, 4)
+    st = sketches.reach_staircase(nets.events_direct(spark, sf), None, 4)
     r = measures.staircase_length(st).first()
     assert r["mean"] <= measures.harmonic(100) and r["longest"] <= 62
 
@@ -74,7 +74,7 @@ def test_oracles(spark, tmp_path):
     pairs = exact.reach_summary(net, 20)
     want = {r["dst"] for r in pairs.where("src in (1, 2)").collect()}
     assert oracle.ExactOracle(pairs).spread([1, 2]) == len(want) and oracle.ExactOracle(pairs).spread([]) == 0
-    regs = vhll.reach_registers(net, 20, 9)
+    regs = sketches.reach_registers(net, 20, 9)
     assert abs(oracle.SketchOracle(regs, 9).spread([1, 2]) - len(want)) <= 0.2 * len(want) + 1
     near = oracle.LocalOracle(regs, 9)
     for seeds in ([1, 2], [5], [3, 999], [999], []):
