@@ -3,8 +3,6 @@
 from __future__ import annotations
 
 import gc
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -14,6 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
+from chanreach.plans.storage import scratch, scratch_root, stored  # noqa: F401  the operators take them from here
 from chanreach.session import ship
 
 #: Words are runs of anything but blank and the control characters 9 to 13.
@@ -24,31 +23,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The cluster's shared folder. Only where none is set (tests), one of our own."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        current = spark.sparkContext.getCheckpointDir()
-        if current is None:
-            root = "file://" + tempfile.mkdtemp(prefix="chanreach-")
-            spark.sparkContext.setCheckpointDir(root)
-        else:
-            root = current
-    return root.rstrip("/")
-
-
-def scratch(spark: SparkSession, name: str) -> str:
-    return f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
-
-
-def stored(df: DataFrame, name: str = "table") -> DataFrame:
-    """``df`` as a table in the shared folder: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = scratch(spark, name)
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def id_crc(col: str = "doc_id") -> Column:
     """crc32 of the id written as text; a null id counts as the empty text."""
     return F.crc32(F.coalesce(F.col(col).cast("string"), F.lit("")).cast("binary"))
@@ -70,29 +44,40 @@ def lower_words(text: str) -> list[bytes]:
 
 
 class Remembered(dict):
-    """A dictionary that makes what it lacks: ``map(remembered.__getitem__, keys)`` looks keys up in one pass."""
+    """A dictionary that makes what it lacks: ``map(remembered.__getitem__, keys)`` looks keys up in one pass. Its bytes are
+    bounded: keys longer than ``longest`` are made anew each time, and at ``most`` keys it starts over."""
 
-    def __init__(self, make):
+    def __init__(self, make, most: int = 300_000, longest: int = 256):
         super().__init__()
-        self.make = make
+        self.make, self.most, self.longest = make, most, longest
 
     def __missing__(self, key):
-        value = self[key] = self.make(key)
+        value = self.make(key)
+        if len(key) <= self.longest:
+            if len(self) >= self.most:
+                self.clear()
+            self[key] = value
         return value
 
 
 class Places(dict):
-    """Numbers keys in the order they come; ``new`` has those since it was last taken."""
+    """Numbers keys in the order they come; ``new`` has those since it was last taken, ``held`` counts the keys' bytes."""
 
     def __init__(self):
         super().__init__()
         self.new: list = []
+        self.held = 0
 
     def __missing__(self, key):
         n = self[key] = len(self)
         self.new.append(key)
+        self.held += len(key) + 64
         return n
 
+    def clear(self) -> None:
+        super().clear()
+        self.held = 0
+
     def taken(self) -> list:
         new, self.new = self.new, []
         return new
@@ -111,9 +96,29 @@ def memo(name: str, make):
     return _MEMOS[name]
 
 
+def fresh(name: str, taken: list[str]) -> str:
+    """A column name that none of ``taken`` clashes with, whatever their case."""
+    low = {c.lower() for c in taken}
+    while name.lower() in low:
+        name += "_"
+    return name
+
+
+def dealt(rows: DataFrame, keys: list[str], member: list[str], most: int, salts: int = 128) -> DataFrame:
+    """``rows`` with ``parts`` and ``slot``: a group of more than ``most`` rows is cut into parts by a hash of ``member``, so
+    that no task ever holds a hot group. Counts combine before they travel, and only those of hot groups travel back, to keys
+    that carry a salt: the rows of a hot key meet them in many tasks."""
+    hot = rows.groupBy(*keys).agg(F.ceil(F.count(F.lit(1)) / most).cast("int").alias("hot_parts")).where("hot_parts > 1")
+    hot = hot.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    salted = rows.withColumn("salt", F.pmod(F.xxhash64(F.lit("salt"), *member), F.lit(salts)).cast("int"))
+    both = salted.join(hot, [*keys, "salt"], "left").withColumn("parts", F.coalesce("hot_parts", F.lit(1))).drop("salt", "hot_parts")
+    return both.withColumn("slot", F.pmod(F.xxhash64(F.lit("slot"), *member), F.col("parts")).cast("int"))
+
+
 def map_frames(df: DataFrame, run, schema: str, rows: int = 1024) -> DataFrame:
     """``mapInPandas`` in small frames: only ``rows`` texts at a time are Python objects, whatever the session's batch size,
     and whole numbers stay whole where there are nulls."""
+    ship(df.sparkSession)
     arrow = to_arrow_schema(StructType.fromDDL(schema))
 
     def go(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
