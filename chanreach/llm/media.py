@@ -23,7 +23,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_frames, stored
+from chanreach.session import ship
+
+from .common import dealt, map_frames, stored
 
 ROW = 64
 SEGMENT = "array<struct<position:int,kind:string,text:string,digest:string,caption:string>>"
@@ -96,6 +98,7 @@ def interleave(html: str | None) -> list[dict]:
 
 def sequences(pages: DataFrame, key: str, html: str = "html") -> DataFrame:
     """key, segments: the ordered text and media references of each page."""
+    ship(pages.sparkSession)
     kind = dict(pages.dtypes)[key]
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -177,11 +180,19 @@ def media_features(media: DataFrame) -> DataFrame:
     return map_frames(media, run, FEATURES).dropDuplicates(["digest"])
 
 
-def resolve(segments: DataFrame, features: DataFrame) -> DataFrame:
-    """Every media reference of the sequences, in place, with what its digest resolves to."""
+def resolve(segments: DataFrame, features: DataFrame, most: int = 512) -> DataFrame:
+    """Every media reference of the sequences, in place, with what its digest resolves to. References to a hot digest are dealt
+    into parts of about ``most`` rows, and its features are sent once to each part."""
     rest = [c for c in segments.columns if c != "segments"]
-    refs = segments.select(*rest, F.explode("segments").alias("s")).where("s.kind = 'media'").select(*rest, "s.position", "s.digest", "s.caption")
-    return refs.join(features, "digest", "left")
+    refs = segments.select(F.struct(*[F.col(f"`{c}`") for c in rest]).alias("held"), F.explode("segments").alias("s")).where("s.kind = 'media'")
+    refs = stored(refs.select("held", "s.position", "s.digest", "s.caption", F.monotonically_increasing_id().alias("reference")), "media-references")
+    refs = dealt(refs, ["digest"], ["reference"], most)
+    # references without a digest find nothing, wherever they are
+    slot = F.when(F.col("digest").isNull(), F.pmod("reference", F.lit(128)).cast("int")).otherwise(F.col("slot"))
+    parts = refs.where("parts > 1").groupBy("digest").agg(F.max("parts").alias("parts"))
+    spread = features.join(parts, "digest", "left").withColumn("slot", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1))).drop("parts")
+    out = refs.drop("parts").withColumn("slot", slot).join(stored(spread, "media-features"), ["digest", "slot"], "left")
+    return out.select(*[F.col("held").getField(c).alias(c) for c in rest], "digest", "position", "caption", *[c for c in features.columns if c != "digest"])
 
 
 def text_media(docs: DataFrame) -> DataFrame:
