@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from chanreach.session import ship
+
 from .common import Places, id_crc, lower_words, map_frames, memo
 
 PIECE = 24
@@ -176,26 +178,28 @@ def train(texts: list[tuple[str, str]], *, width: int = 16, words_per_language:
     return m
 
 
-def train_texts(docs: DataFrame, learn: Column, *, per_language: int = 300, max_languages: int = 200, chars: int = 1500) -> list[tuple[str, str]]:
+def train_texts(docs: DataFrame, learn: Column, *, per_language: int = 300, windows: int = 60_000, chars: int = 1500) -> list[tuple[str, str]]:
     """A window of at most ``chars`` characters from at most ``per_language`` documents of each language: all that
-    reaches the driver."""
+    reaches the driver. Many languages share ``windows``, each has one at least; none is left out."""
     rows = docs.where(F.col("text").isNotNull() & F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & learn)
+    languages = rows.select("lang").distinct().count()
+    each = min(per_language, max(1, windows // max(1, languages)))
     order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    pick = rows.select("doc_id", "lang").withColumn("k", F.row_number().over(order)).where(F.col("k") <= per_language)
-    pick = pick.select("doc_id", F.col("lang").alias("own")).limit(per_language * max_languages)
+    pick = rows.select("doc_id", "lang").withColumn("k", F.dense_rank().over(order)).where(F.col("k") <= each)
+    pick = pick.select("doc_id", F.col("lang").alias("own")).distinct()
     at = F.pmod(F.xxhash64("doc_id"), F.greatest(F.length("text") - chars, F.lit(1))).cast("int") + 1
-    got = rows.join(F.broadcast(pick), "doc_id").where("lang = own").select("doc_id", "lang", F.substring("text", at, F.lit(chars)).alias("t"))
-    return [(r["t"], r["lang"]) for r in got.limit(2 * per_language * max_languages).orderBy("doc_id", "t").collect()]
+    got = rows.join(F.broadcast(pick), "doc_id").where("lang = own").groupBy("doc_id", "lang").agg(F.min(F.substring("text", at, F.lit(chars))).alias("t"))
+    return [(r["t"], r["lang"]) for r in got.orderBy("doc_id", "lang").collect()]
 
 
-_MEMO_WORDS = 300_000
+_MEMO_BYTES = 24 << 20
 
 
 def pool(texts: list[str | None], model: Model, name: str) -> tuple[list[str], np.ndarray]:
     """(language, score) of whole texts. ``name`` tells models apart in the worker's memory."""
     index, held = memo(f"langid-{name}", lambda: (Places(), [np.zeros((0, len(model.languages) + 1), np.float32)]))
     split = [lower_words(t) if t else [] for t in texts]
-    if len(index) > _MEMO_WORDS:
+    if index.held > _MEMO_BYTES:
         index.clear()
         held[0] = held[0][:0]
     n = np.array([len(s) for s in split])
@@ -217,6 +221,7 @@ PREDICTED = "doc_id long, held_out boolean, lang_pred string, score double"
 
 
 def _trained(docs: DataFrame, learn: Column):
+    ship(docs.sparkSession)
     model = train(train_texts(docs, learn))
     return docs.sparkSession.sparkContext.broadcast((model, f"{id(model)}-{docs.sparkSession.sparkContext.applicationId}-{np.random.default_rng().integers(1 << 60)}"))
 
