@@ -22,11 +22,12 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from chanreach.session import ship
+
 from .common import Remembered, id_crc, map_frames, memo, words
 
 BITS = 18
 _SHAPE = ((re.compile(r"[0-9]+"), "9"), (re.compile(r"[^\W\d_A-Z]+"), "a"), (re.compile(r"[A-Z]+"), "A"))
-_MEMO_WORDS = 300_000
 
 
 def _word_code(word: bytes) -> int:
@@ -41,8 +42,6 @@ def features(text: str) -> np.ndarray:
     """Sorted distinct indicator ids of a text."""
     ws = words(text)
     known = memo("quality", lambda: Remembered(_word_code))
-    if len(known) > _MEMO_WORDS:
-        known.clear()
     c = np.fromiter(map(known.__getitem__, ws), np.uint64, len(ws))
     word, shape = c & np.uint64(0xFFFFFFFF), c >> np.uint64(32)
     parts = [_fold(word, 1), _fold(shape, 2)]
@@ -146,7 +145,9 @@ def _platt(margin: np.ndarray, positive: np.ndarray, rounds: int = 60) -> tuple[
 
 
 def train_rows(docs: DataFrame, labels: DataFrame, learn: Column, sample: int) -> tuple[list[np.ndarray], np.ndarray]:
-    """Indicators and labels of at most ``sample`` labelled documents; only these come to the driver."""
+    """Indicators and labels of at most ``sample`` labelled documents; only these come to the driver. Of rows that repeat an id
+    the smallest text counts."""
+    ship(docs.sparkSession)
     pick = (
         labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull() & learn)
         .groupBy("doc_id").agg(F.max("quality").alias("y"))
@@ -157,11 +158,9 @@ def train_rows(docs: DataFrame, labels: DataFrame, learn: Column, sample: int) -
         for pdf in batches:
             yield pd.DataFrame({"y": pdf["y"], "doc_id": pdf["doc_id"], "ids": [features(x or "").tobytes() for x in pdf["text"]]})
 
-    got = (
-        docs.select("doc_id", "text").join(F.broadcast(pick), "doc_id").select("doc_id", "y", "text")
-        .mapInPandas(extract, "y int, doc_id long, ids binary").limit(4 * sample).toPandas()
-    )
-    got = got.sort_values(["doc_id", "ids"], kind="stable").drop_duplicates("doc_id")
+    # at most ``sample`` rows are broadcast
+    one = docs.select("doc_id", "text").join(F.broadcast(pick), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text"))
+    got = one.mapInPandas(extract, "y int, doc_id long, ids binary").toPandas().sort_values("doc_id", kind="stable")
     return [np.frombuffer(x, dtype=np.int32) for x in got["ids"]], got["y"].to_numpy(dtype=np.int64)
 
 
