@@ -24,12 +24,13 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from chanreach.session import ship
+
 from .common import memo as remembered
 from .common import Remembered, map_frames, stored
 
 CAPACITY = 2048
 END = b"\0\0\0\0"
-_MEMO_WORDS = 400_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -75,16 +76,14 @@ def _word_ids(path: str) -> Remembered:
             return piece_ids(low)
         return b"".join(map(pieces_.__getitem__, _SPLIT.findall(low)))
 
-    pieces_ = Remembered(piece_ids)
-    return Remembered(make)
+    pieces_ = Remembered(piece_ids, 200_000)
+    return Remembered(make, 400_000)
 
 
 def encode(texts: list[str], path: str) -> list[bytes]:
     """Little-endian 32-bit ids of each text. This vocabulary never joins tokens across blanks, so words are
     encoded once and remembered; a text with separators that Python alone takes for blanks is encoded whole."""
     memo = remembered(f"tokens-{path}", lambda: _word_ids(path))
-    if len(memo) > _MEMO_WORDS:
-        memo.clear()
     find, t = memo.__getitem__, _tokenizer(path)
     return [
         array("I", t.encode(x, add_special_tokens=False).ids).tobytes() if _SEPARATORS.search(x) else b"".join(map(find, x.split()))
@@ -112,10 +111,12 @@ def pieces(docs: DataFrame, *, capacity: int = CAPACITY, path: str | None = None
 
 
 def lower_bound(lengths: np.ndarray, capacity: int) -> int:
-    """The most that dual-feasible functions prove: threshold functions for every small limit, and rounded ones."""
-    if not len(lengths):
-        return 0
-    h = np.bincount(lengths, minlength=capacity + 1).astype(np.int64)
+    return bound_of(np.bincount(lengths, minlength=capacity + 1).astype(np.int64), capacity)
+
+
+def bound_of(h: np.ndarray, capacity: int) -> int:
+    """The most that dual-feasible functions prove for ``h[x]`` pieces of length x: threshold functions for every small limit,
+    and rounded ones."""
     size = np.arange(capacity + 1)
     total, up = np.cumsum(h * size), np.cumsum(h)
     best = -(-int(total[-1]) // capacity)
@@ -166,18 +167,20 @@ def _pack_pool(capacity: int, round_: int):
         before = pdf["bin"].nunique() if round_ else None
         if before is not None and used >= before:
             # no better than what the pieces came with: the old places stand
-            tight = before <= lower_bound(x, capacity)
-            return pdf.assign(done=tight)
+            return pdf.assign(done=before <= lower_bound(x, capacity))
         load = np.bincount(bins, weights=x, minlength=used)
-        done = np.full(len(x), used <= lower_bound(x, capacity)) | (load[bins] == capacity)
+        # a certified pool gives its emptiest bin to the exchange, others all bins that are not full
+        certified = used <= lower_bound(x, capacity)
+        done = (load[bins] == capacity) | (certified & (bins != int(load.argmin())))
         seq = (np.int64(round_) << 58) | (np.int64(pool) << 30) | bins
         return pdf.assign(bin=seq, offset=offsets, sequence_id=seq, done=done)
 
     return pack
 
 
-def pack(found: DataFrame, *, capacity: int = CAPACITY, pool_pieces: int = 100_000, exchanges: int = 2, merge: int = 8) -> DataFrame:
-    """Places for ``pieces``; sequence ids are any distinct numbers. A pool holds about ``pool_pieces`` pieces."""
+def pack(found: DataFrame, *, capacity: int = CAPACITY, pool_pieces: int = 100_000) -> DataFrame:
+    """Places for ``pieces``; sequence ids are any distinct numbers. A pool holds about ``pool_pieces`` pieces. What is open after
+    a round is dealt to fewer pools, whole bins together, until one pool holds it all or a round saves no bin."""
     found = stored(found, "pack-pieces")
     pools = max(1, -(-found.count() // pool_pieces))
     pool = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32", F.monotonically_increasing_id()), F.lit(pools))
@@ -188,13 +191,31 @@ def pack(found: DataFrame, *, capacity: int = CAPACITY, pool_pieces: int = 100_0
     )
     cur = stored(cur.groupBy("pool").applyInPandas(_pack_pool(capacity, 0), _STATE), "pack-round")
     out = cur.where("done")
-    for k in range(1, exchanges + 1):
-        rest = cur.where("not done").withColumn("pool", F.floor(F.col("pool") / merge).cast("long"))
-        if pools == 1 or rest.isEmpty():
+    k = 0
+    while pools > 1:
+        k += 1
+        rest = cur.where("not done")
+        n, bins = rest.agg(F.count(F.lit(1)), F.count_distinct("bin")).first()
+        if not n:
             break
-        pools = -(-pools // merge)
+        pools = max(1, min(pools - 1, -(-n // pool_pieces)))
+        rest = rest.withColumn("pool", F.pmod(F.xxhash64(F.lit(k), "bin"), F.lit(pools)))
         cur = stored(rest.select(*names).groupBy("pool").applyInPandas(_pack_pool(capacity, k), _STATE), "pack-round")
         out = out.unionByName(cur.where("done"))
+        if cur.agg(F.count_distinct("bin")).first()[0] >= bins:
+            break
     out = out.unionByName(cur.where("not done"))
     return out.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
+
+def certificate(placed: DataFrame, capacity: int = CAPACITY) -> DataFrame:
+    """sequences, bound: the sequences of a packing and the fewest that the dual-feasible functions allow for all its pieces."""
+    ship(placed.sparkSession)
+    # at most ``capacity`` rows
+    sizes = placed.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()
+    counts = np.zeros(capacity + 1, dtype=np.int64)
+    for r in sizes:
+        counts[r["length"]] = r["n"]
+    used = placed.agg(F.count_distinct("sequence_id")).first()[0]
+    return placed.sparkSession.createDataFrame([(used, bound_of(counts, capacity))], "sequences long, bound long")
+
