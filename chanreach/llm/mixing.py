@@ -59,14 +59,18 @@ def split_tree(quota: list[int], shards: int, seed: int) -> np.ndarray:
 
 
 def _wide(rng: np.random.Generator, have: np.ndarray, n_left: int) -> np.ndarray:
-    """Beyond the generator's range: proportional shares, the rounding dealt by random order."""
-    exact = have * (n_left / have.sum())
-    left = np.floor(exact).astype(np.int64)
-    for i in sorted(range(len(have)), key=lambda i: (left[i] - exact[i], rng.random())):
-        if left.sum() >= n_left:
-            break
-        left[i] += left[i] < have[i]
-    return left
+    """The same distribution beyond the generator's range: every unit goes left by a coin of its own, then units chosen evenly
+    without replacement change sides until the number is right. Given their number, both steps leave an even draw."""
+    left = rng.binomial(have, n_left / int(have.sum()))
+    off = n_left - int(left.sum())
+    pool = have - left if off > 0 else left
+    edges = np.cumsum(pool)
+    picked = np.zeros(0, dtype=np.int64)
+    while len(picked) < abs(off):
+        # about the root of the number of units, so repeats are rare; they are drawn again
+        picked = np.unique(np.concatenate([picked, rng.integers(0, int(edges[-1]), abs(off) - len(picked))]))
+    moved = np.bincount(np.searchsorted(edges, picked, side="right"), minlength=len(have)).astype(np.int64)
+    return left + np.sign(off) * moved
 
 
 def _decide(
@@ -75,6 +79,7 @@ def _decide(
     share: float = 1.5,
     most: float = 2.0,
     blocks_per_source: int = 1024,
+    docs_per_block: int = 20_000,
     shard_words: int = 50_000_000,
     seed: int = 17,
     max_sources: int = 1_000_000,
@@ -85,15 +90,18 @@ def _decide(
     Only one row per source comes to the driver; more than ``max_sources`` is refused.
     """
     slim = stored(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "mix-sizes")
+    key = F.coalesce(F.col("source").cast("string"), F.lit(_NULL))
+    found = slim.groupBy(key.alias("mix_key")).agg(F.sum("size").alias("n"), F.count(F.lit(1)).alias("rows")).limit(max_sources + 1).collect()
+    if len(found) > max_sources:
+        raise ValueError(f"more than {max_sources} sources")
+    # a block stays about as small however large a source is
+    blocks = max([blocks_per_source, *[-(-r["rows"] // docs_per_block) for r in found]])
 
     def keyed(rows: DataFrame) -> DataFrame:
-        block = F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id")), F.lit(blocks_per_source)).cast("int")
-        return rows.withColumn("mix_key", F.coalesce(F.col("source").cast("string"), F.lit(_NULL))).withColumn("mix_block", block)
+        block = F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id")), F.lit(blocks)).cast("int")
+        return rows.withColumn("mix_key", key).withColumn("mix_block", block)
 
     base = keyed(slim)
-    found = base.groupBy("mix_key").agg(F.sum("size").alias("n")).limit(max_sources + 1).collect()
-    if len(found) > max_sources:
-        raise ValueError(f"more than {max_sources} sources")
     # null last whatever the other names are; Python orders by code point
     found = sorted(((r["mix_key"], int(r["n"])) for r in found), key=lambda x: (x[0] == _NULL, x[0]))
     names, sizes = [k for k, _ in found], [n for _, n in found]
