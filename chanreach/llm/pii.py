@@ -1,12 +1,14 @@
 """Personal data by a semi-Markov conditional random field over whole candidate spans.
 
-Base kinds (email, ip, card, phone) follow fixed patterns and always stay. The field reads windows around digits and
-at-signs, scores every candidate segment of bounded length by features of the whole span (its shape, digits, checks,
-cue words before it), and a dynamic programme chooses boundaries and kinds together. Kinds that no pattern knows come from
-it alone: local phone numbers without a country code, social security numbers, bank account numbers and secret tokens.
-The weights are learned here, by maximum likelihood on sentences made from templates.
+Base kinds (email, ip, card, phone) follow fixed patterns and always stay. The field scores every candidate segment by
+features of the whole span (its shape, digits, checks, cue words before it), and a dynamic programme chooses boundaries and
+kinds together. Kinds that no pattern knows come from it alone: local phone numbers without a country code, social security
+numbers, bank account numbers and secret tokens. The weights are learned here, by maximum likelihood on sentences made from
+templates.
 
-Text without a digit or at-sign cannot hold a candidate segment, so reading windows only equals reading everything.
+A candidate segment holds a digit, only letters, digits, blanks and the signs @.()+_%-, at most MAX_TOKENS tokens, and begins
+and ends in a stretch without blanks that has a digit or at-sign; groups of letters may stand inside. Windows are the
+stretches of text that can hold such segments, so reading windows equals reading everything.
 
 Defined cases: null and empty texts have no spans; texts of any length are read whole, in time linear in their length;
 repeated rows are read each; an empty table gives no rows; further columns are ignored or carried along.
@@ -22,19 +24,22 @@ import re
 from collections import defaultdict
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import accumulate
 
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from chanreach.session import ship
+
 from .common import map_frames
 
 #: Kinds in order (fixed values): the base kinds first, then the learned ones.
 BASE = ("email", "ip", "card", "phone")
 LEARNED = ("local_phone", "ssn", "iban", "secret")
 KINDS = BASE + LEARNED
-MAX_TOKENS = 13
+MAX_TOKENS = 17
 
 _ANCHOR = re.compile(r"[0-9@]")
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -96,30 +101,23 @@ def base_spans(text: str) -> list[Span]:
 # --- windows, tokens and candidate segments ---
 
 _TOKEN = re.compile(r"[0-9]+|[A-Za-z]+|[^0-9A-Za-z]")
-#: Stretches without blanks that hold a digit or at-sign, with what stands close on the left and right.
-_CHUNK = re.compile(r"[^\s]*[0-9@][^\s]*")
+#: What a segment may be made of, without blanks, around a digit or at-sign.
+_CHUNK = re.compile(r"[A-Za-z0-9@.()+_%-]*[0-9@][A-Za-z0-9@.()+_%-]*")
+_APART = re.compile(r"[^A-Za-z0-9@.()+ _%-]")
 _CUES = {"token": "secret", "key": "secret", "secret": "secret", "password": "secret", "apikey": "secret", "ssn": "ssn", "social": "ssn", "security": "ssn",
          "iban": "iban", "account": "iban", "tel": "tel", "phone": "tel", "call": "tel", "mobile": "tel", "fax": "tel", "mail": "mail", "card": "card", "visa": "card"}
-_LONGEST_CHUNK = 512
-
-
 def windows(text: str) -> Iterator[tuple[int, int]]:
-    """Maximal runs of chunks with a digit or at-sign, at most two characters apart."""
+    """Maximal runs of chunks with a digit or at-sign that one segment could join: nothing between them but what segments are
+    made of, in fewer tokens than a segment has."""
     lo = hi = None
     for m in _CHUNK.finditer(text):
-        s, e = m.start(), m.end()
-        if e - s > _LONGEST_CHUNK:
-            # an endless chunk: only stretches around its digits
-            pieces = [(s + d.start(), s + d.end()) for d in re.finditer(r"[A-Za-z0-9@.()+ _-]*[0-9@][A-Za-z0-9@.()+ _-]*", text[s:e])]
+        a, b = m.span()
+        if lo is not None and not _APART.search(text, hi, a) and (a - hi <= 2 or len(_TOKEN.findall(text, hi, a)) <= MAX_TOKENS - 2):
+            hi = b
         else:
-            pieces = [(s, e)]
-        for a, b in pieces:
-            if lo is not None and a - hi <= 2:
-                hi = b
-            else:
-                if lo is not None:
-                    yield lo, hi
-                lo, hi = a, b
+            if lo is not None:
+                yield lo, hi
+            lo, hi = a, b
     if lo is not None:
         yield lo, hi
 
@@ -129,8 +127,12 @@ def _shape(span: str) -> str:
     return re.sub(r"[A-Za-z]+", lambda m: "a" if len(m.group()) > 2 else "a" + str(len(m.group())), out)[:40]
 
 
-@lru_cache(maxsize=100_000)
 def _span_features(span: str, cue: str) -> tuple[str, ...]:
+    """Features of a span; those of endless ones are not remembered."""
+    return (_known_features if len(span) <= 128 else _features)(span, cue)
+
+
+def _features(span: str, cue: str) -> tuple[str, ...]:
     digits = "".join(c for c in span if c.isdigit())
     letters = sum(c.isalpha() for c in span)
     out = [f"shape={_shape(span)}", f"digits={min(len(digits), 20)}", f"cue={cue}", f"letters={letters > 0}"]
@@ -155,6 +157,9 @@ def _span_features(span: str, cue: str) -> tuple[str, ...]:
     return tuple(out)
 
 
+_known_features = lru_cache(maxsize=100_000)(_features)
+
+
 def _tokens(text: str, lo: int, hi: int) -> list[tuple[int, int]]:
     return [(m.start(), m.end()) for m in _TOKEN.finditer(text, lo, hi)]
 
@@ -170,8 +175,9 @@ def _cue(text: str, at: int) -> str:
 def candidates(text: str, lo: int, hi: int) -> tuple[list[tuple[int, int]], dict[int, list[tuple[int, int]]]]:
     """(tokens, for each end token the (first token, last token) pairs a segment may take).
 
-    A segment starts at a word, number, plus or opening bracket, ends at a word or number, is bounded on both sides by
-    something else, holds a digit or at-sign, and runs over MAX_TOKENS tokens at most (an alphanumeric run counts as one).
+    A segment starts at a word, number, plus or opening bracket and ends at a word or number, both in a chunk with a digit or
+    at-sign, is bounded on both sides by something else, and runs over MAX_TOKENS tokens at most (an alphanumeric run counts
+    as one).
     """
     raw = _tokens(text, lo, hi)
     toks: list[tuple[int, int]] = []
@@ -182,14 +188,20 @@ def candidates(text: str, lo: int, hi: int) -> tuple[list[tuple[int, int]], dict
         else:
             toks.append((s, e))
     ends: dict[int, list[tuple[int, int]]] = defaultdict(list)
+    inside, chunks = [], [m.span() for m in _CHUNK.finditer(text, lo, hi)]
+    k = 0
+    for s, e in toks:
+        while k < len(chunks) and chunks[k][1] <= s:
+            k += 1
+        inside.append(k < len(chunks) and chunks[k][0] <= s and e <= chunks[k][1])
     for j, (_, e) in enumerate(toks):
-        if not (text[e - 1].isascii() and text[e - 1].isalnum()):
+        if not (inside[j] and text[e - 1].isascii() and text[e - 1].isalnum()):
             continue
         for i in range(j, max(-1, j - MAX_TOKENS), -1):
             c = text[toks[i][0]]
-            if text[toks[i][0] : toks[i][1]] in ("\n", "\t"):
+            if _APART.match(c):
                 break
-            if (c.isascii() and c.isalnum() or c in "+(") and _ANCHOR.search(text, toks[i][0], e):
+            if inside[i] and (c.isalnum() or c in "+(") and _ANCHOR.search(text, toks[i][0], e):
                 ends[j].append((i, j))
     return toks, ends
 
@@ -241,7 +253,14 @@ def _examples(n: int, seed: int) -> list[tuple[str, list[Span]]]:
     def iban() -> str:
         body, country = num(18), rng.choice(["DE", "FR", "ES", "GB"])
         check = 98 - int(body + "".join(str(int(c, 36)) for c in country) + "00") % 97
-        return f"{country}{check:02d}{body}"
+        flat = f"{country}{check:02d}{body}"
+        return rng.choice([flat, " ".join(flat[k : k + 4] for k in range(0, len(flat), 4))])
+
+    def british() -> str:
+        body, bank = num(14), "".join(rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ") for _ in range(4))
+        check = 98 - int("".join(str(int(c, 36)) for c in bank + body + "GB") + "00") % 97
+        flat = f"GB{check:02d}{bank}{body}"
+        return rng.choice([flat, " ".join(flat[k : k + 4] for k in range(0, len(flat), 4))])
 
     def not_luhn() -> str:
         return next(x for x in iter(lambda: num(16), None) if not luhn(x))
@@ -254,7 +273,7 @@ def _examples(n: int, seed: int) -> list[tuple[str, list[Span]]]:
         "phone": lambda: f"+{rng.randint(1, 9)} ({area()}) {num(3)}-{num(4)}",
         "local_phone": lambda: rng.choice([f"({area()}) {num(3)}-{num(4)}", f"{area()}-{num(3)}-{num(4)}"]),
         "ssn": lambda: f"{rng.randint(100, 665)}-{rng.randint(10, 99)}-{rng.randint(1000, 9999)}",
-        "iban": iban,
+        "iban": lambda: rng.choice([iban, british])(),
         "secret": lambda: "".join(rng.choice("0123456789abcdef") for _ in range(40)),
     }
     cue = {"secret": ['token = "', "key: ", 'secret = "'], "ssn": ["SSN ", ""], "iban": ["IBAN ", ""], "local_phone": ["call ", "tel ", ""], "email": ["mail ", ""]}
@@ -338,25 +357,25 @@ def all_spans(text: str | None, weights: dict) -> tuple[list[Span], list[Span]]:
     order = {k: i for i, k in enumerate(KINDS)}
     base = sorted(base_spans(text), key=lambda x: (order[x[0]], x[1]))
     taken = sorted((s, e) for _, s, e in base)
+    reach = list(accumulate((e for _, e in taken), max))
     extra = []
     for lo, hi in windows(text):
         # the window reaches left over a bracket or plus and what a cue needs is read from the text itself
         lo = lo - 1 if lo and text[lo - 1] in "(+" else lo
         found = [x for x in best_segments(text, lo, hi, weights) if x[0] in LEARNED]
-        extra += [x for x in found if not any(s < x[2] and x[1] < e for s, e in _near(taken, x))]
+        for x in found:
+            # of the base spans that begin before this one's end, does any end after its start
+            at = bisect.bisect_left(taken, (x[2],))
+            if not at or reach[at - 1] <= x[1]:
+                extra.append(x)
     return base, sorted(base + extra, key=lambda x: (order[x[0]], x[1]))
 
 
-def _near(taken: list[tuple[int, int]], x: Span) -> list[tuple[int, int]]:
-    at = bisect.bisect_left(taken, (x[2],))
-    return taken[max(0, at - 4) : at]
-
-
 def listed(spans: list[Span]) -> str:
     return ",".join(f"{k}:{s}:{e}" for k, s, e in spans)
 
 
-FOUND = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
+FOUND = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_spans long"
 
 
 def find(docs: DataFrame) -> DataFrame:
@@ -374,7 +393,7 @@ def find(docs: DataFrame) -> DataFrame:
                 for k, _, _ in base:
                     n[BASE.index(k)] += 1
                 sha = hashlib.sha256(listed(base).encode()).hexdigest() if base else none
-                rows.append((doc, *n, sha, listed(spans)))
+                rows.append((doc, *n, sha, listed(spans), len(spans)))
             yield pd.DataFrame(rows, columns=[c.split()[0] for c in FOUND.split(", ")]).astype({"doc_id": "Int64"})
 
     return map_frames(docs.select("doc_id", "text"), run, FOUND)
@@ -394,6 +413,7 @@ def redact_text(text: str, spans: list[Span]) -> str:
 
 def redact(docs: DataFrame) -> DataFrame:
     """``docs`` with personal data replaced in ``text``; n_chars follows where there is one."""
+    ship(docs.sparkSession)
     weights = docs.sparkSession.sparkContext.broadcast(learned())
 
     names = docs.columns
