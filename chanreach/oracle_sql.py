@@ -62,9 +62,11 @@ def staircase(source: str) -> str:
     return f"select node, cell, rank, end_t from (select *, coalesce(max(rank) over (partition by node, cell order by end_t, rank desc rows between unbounded preceding and 1 preceding), 0) as best from {source}) where rank > best"
 
 
-def greedy(source: str, k: int) -> str:
-    """CTE steps over a relation with src, dst; the last selects pos, node, gain, covered."""
-    ctes = [f"g as (select distinct src, dst from {source})", "z as (select src, count(*) as reach from g group by src)", "l0 as (select * from g)"]
+def greedy(source: str, k: int, by_size: bool = True) -> str:
+    """CTE steps over a relation with src, dst; the last selects pos, node, gain, covered. Ties by larger set, then smaller id, or
+    by the id alone."""
+    size = "count(*)" if by_size else "0"
+    ctes = [f"g as (select distinct src, dst from {source})", f"z as (select src, {size} as reach from g group by src)", "l0 as (select * from g)"]
     for i in range(1, k + 1):
         ctes.append(f"p{i} as materialized (select src, gain from (select src, count(*) as gain from l{i - 1} group by src) join z using (src) order by gain desc, reach desc, src limit 1)")
         ctes.append(f"l{i} as materialized (select * from l{i - 1} where dst not in (select dst from l{i - 1} where src = (select src from p{i})))")
@@ -97,16 +99,18 @@ def coin(seed: int, *cols: str) -> str:
     return f"(cast('0x' || substr(md5({text}), 1, 15) as bigint) / 1152921504606846976.0::double)"
 
 
-def cascade(net: str, seeds: str, w: str, live: str, runs: int, activation: str) -> str:
+def cascade(net: str, seeds: str, w: str, live: str, runs: int, activation: str, ties: str = "strict") -> str:
     """CTEs ending in active(run, set_id, node). seeds: a relation set_id, node."""
+    iid = (lambda c: f"{c}.iid") if ties == "rank" else (lambda c: "0")
+    after = "(c.t > r.e or (c.t = r.e and c.iid > r.i))" if ties == "rank" else "c.t > r.e"
     first = (
-        "select l.run, s.set_id, l.dst, l.t, l.t from live l join seedset s on s.node = l.src"
+        f"select l.run, s.set_id, l.dst, l.t, l.t, {iid('l')} from live l join seedset s on s.node = l.src"
         if activation == "every"
-        else "select r.run, f.set_id, f.node, f.o, f.o - 1 from (select s.set_id, s.node, min(n.t) as o from seedset s join net n on n.src = s.node group by 1, 2) f cross join runs r"
+        else "select r.run, f.set_id, f.node, f.o, f.o - 1, 0 from (select s.set_id, s.node, min(n.t) as o from seedset s join net n on n.src = s.node group by 1, 2) f cross join runs r"
     )
     return f"""with recursive net as ({net}), w as (select {w} as w), runs as (select unnest(range(1, {runs + 1})) as run), seedset as ({seeds}),
 live as (select r.run, n.* from net n cross join runs r where {live}),
-walk(run, set_id, n, o, e) as ({first} union select r.run, r.set_id, c.dst, r.o, c.t from walk r join live c on c.run = r.run and c.src = r.n and c.t > r.e and c.t - r.o <= (select w from w)),
+walk(run, set_id, n, o, e, i) as ({first} union select r.run, r.set_id, c.dst, r.o, c.t, {iid('c')} from walk r join live c on c.run = r.run and c.src = r.n and {after} and c.t - r.o <= (select w from w)),
 active as (select distinct run, set_id, node from (select run, set_id, n as node from walk union select r.run, s.set_id, s.node from seedset s cross join runs r where s.node in (select src from net)))"""
 
 

@@ -14,6 +14,7 @@ from chanreach import oracle_sql as Q
 from chanreach.functions import hll
 from chanreach.functions.hashing import cell_rank, hash60
 from chanreach.operators import baselines, cascade, exact, maximize, measures, network, oracle, sketches
+from chanreach.plans import timegrid
 from chanreach.plans.storage import stored
 from chanreach.sources import networks as nets
 
@@ -95,13 +96,12 @@ def window_pct(spark, d):
     return spark.createDataFrame([(float(p), network.window_from_percent(net, p)) for p in (0.05, 0.25, 1, 10, 20, 100)], "pct double, omega long")
 
 
-@query(f"select iid, src, dst, t, row_number() over (order by t desc, iid desc) as place from ({Q.NETS['direct']}) qualify place <= 50")
+@query(f"select iid, src, dst, t, row_number() over (order by t desc, iid desc) as place from ({Q.NETS['direct']})")
 def net_reversed(spark, d):
+    """The whole view, its places numbered range by range."""
     net = nets.events_direct(spark, d)
-    top = network.reversed_view(net).limit(50)
-    from pyspark.sql import Window
-
-    return top.withColumn("place", F.row_number().over(Window.orderBy(F.col("t").desc(), F.col("iid").desc())).cast("long"))
+    back = network.reversed_view(net).withColumns({"back_t": -F.col("t"), "back_i": -F.col("iid")})
+    return network.numbered(back, ["back_t", "back_i"], "place").select("iid", "src", "dst", "t", F.col("place").cast("long").alias("place"))
 
 
 # --- channels and exact reach ---
@@ -180,6 +180,19 @@ def reach_trade_ties_rank(spark, d):
     return exact.reach_summary(nets.trade(spark, d).with_tie("rank"), 3)
 
 
+_FEW = [3, 5, 7, 2, 4]
+
+
+@query(Q.reach(Q.NETS["trade"], "3", ties="rank", start="src in (3, 5, 7, 2, 4)") + " select src, dst, end_t from pairs")
+def reach_from_rank(spark, d):
+    return exact.reach_from(nets.trade(spark, d).with_tie("rank"), spark.createDataFrame([(n,) for n in _FEW], "node long"), 3)
+
+
+@query(f"with recursive net as ({Q.NETS['trade']}), r(src, dst, start_t, end_t, end_i, hops) as (select src, dst, t, t, iid, 1 from net where src in (3, 5, 7, 2, 4) union all select r.src, c.dst, r.start_t, c.t, c.iid, r.hops + 1 from r join net c on c.src = r.dst and (c.t > r.end_t or (c.t = r.end_t and c.iid > r.end_i)) and c.t - r.start_t < 4) select src, dst, start_t, end_t, end_t - start_t + 1 as duration, hops from r")
+def channels_rank(spark, d):
+    return exact.channels(nets.trade(spark, d).with_tie("rank"), 4, sources=_FEW).drop("path")
+
+
 @query(THREAD + " select v.node, count(p.dst) as reach from (select src as node from net union select dst from net) v left join pairs p on p.src = v.node group by v.node")
 def reach_size(spark, d):
     net, w = _thread(spark, d)
@@ -257,10 +270,11 @@ def hll_registers_words(spark, d):
     return hll.build(_words(spark, d), ["lang"], "word", 8, MD5)
 
 
-@query(f"select {Q.cell('l_partkey', 6)} as cell, max({Q.rank('l_partkey', 6)}) as rank from lineitem where l_quantity <= 5 or l_quantity > 45 group by all")
+@query(f"select {Q.cell('l_partkey', 6)} as cell, max({Q.rank('l_partkey', 6)}) as rank from lineitem group by all")
 def hll_merge(spark, d):
+    """Two overlapping parts that cover the table."""
     li = nets.table(spark, d, "lineitem").select("l_partkey", "l_quantity")
-    a, b = li.where("l_quantity <= 5"), li.where("l_quantity > 45")
+    a, b = li.where("l_quantity <= 30"), li.where("l_quantity > 20")
     return hll.merge(hll.build(a, [], "l_partkey", 6, MD5), hll.build(b, [], "l_partkey", 6, MD5))
 
 
@@ -301,6 +315,18 @@ def staircase_merge(spark, d):
     return sketches.merge(sketches.staircase(rows.where("rank <= 2").distinct()), sketches.staircase(rows.where("rank > 2").distinct()))
 
 
+@query(f"with x as (select distinct * from ({_STAIR}) where rank <= 2 or end_t < 9700) {Q.staircase('x')}")
+def staircase_merge_within(spark, d):
+    """Pairs of the second sketch that end within the window of a contact at 9400."""
+    rows = _stair_rows(spark, d)
+    return sketches.merge_within(sketches.staircase(rows.where("rank <= 2").distinct()), sketches.staircase(rows.where("rank > 2").distinct()), 9400, 300)
+
+
+@query(f"with x as (select distinct * from ({_STAIR})), s as ({Q.staircase('x')}) select * from s where end_t < 9400")
+def staircase_expire(spark, d):
+    return sketches.expire(sketches.staircase(_stair_rows(spark, d).distinct()), 9000, 400)
+
+
 @query(f"with x as (select distinct * from ({_STAIR})), s as ({Q.staircase('x')}), regs as (select node, cell, max(rank) as rank from s where end_t between 9400 and 9699 group by all) select node, round({Q.estimate(4)}, 6) as est from regs group by node")
 def staircase_window_estimate(spark, d):
     return sketches.estimate_at(sketches.staircase(_stair_rows(spark, d).distinct()), 9400, 300, 4).withColumn("est", F.round("est", 6))
@@ -384,6 +410,13 @@ def greedy_exact(spark, d):
     return maximize.greedy(exact.reach_set(exact.reach_summary(net, w)), 5)
 
 
+@query(THREAD + ", " + Q.greedy("pairs", 5) + " select pos, node, gain, covered from seeds")
+def greedy_rounds(spark, d):
+    """Two hundred pairs at the driver at a time: picks stand against the bound, or the rest is sorted anew."""
+    net, w = _thread(spark, d)
+    return maximize.greedy(exact.reach_set(exact.reach_summary(net, w)), 5, held=200)
+
+
 @query(THREAD + ", " + Q.greedy("pairs", 5) + " select pos, node, gain, covered from seeds")
 def greedy_lazy(spark, d):
     net, w = _thread(spark, d)
@@ -396,6 +429,13 @@ def greedy_sketch(spark, d):
     return maximize.greedy_sketch(sketches.reach_registers(net, w, 9, algo=MD5), 9, 3).select("pos", "node", "gain")
 
 
+@query(_regs(9) + ", " + Q.greedy_sketch(9, 3) + " select pos, node, gain from picks")
+def greedy_sketch_join(spark, d):
+    """As greedy_sketch, with registers left where they are."""
+    net, w = _thread(spark, d)
+    return maximize.greedy_sketch(sketches.reach_registers(net, w, 9, algo=MD5), 9, 3, held=0).select("pos", "node", "gain")
+
+
 @query(THREAD + ", " + Q.greedy("pairs", 2) + ", z2 as (select src, count(*) as n from pairs group by src), c as (select a.src as a, b.src as b, count(*) as both from pairs a join pairs b using (dst) where a.src < b.src group by all), opt as (select max(x.n + y.n - coalesce(c.both, 0)) as optimum from z2 x join z2 y on x.src < y.src left join c on c.a = x.src and c.b = y.src) select (select max(covered) from seeds) as greedy, optimum::double as optimum, (select max(covered) from seeds) / optimum >= 0.632 as holds from opt")
 def greedy_vs_optimum(spark, d):
     net, w = _thread(spark, d)
@@ -412,7 +452,7 @@ def top_reach(spark, d):
     return maximize.top_reach(exact.reach_size(exact.reach_summary(net, w), network.nodes(net)), 10)
 
 
-@query()
+@query(THREAD + ", s as (select least(20, count(distinct src)) as s from pairs) select s * s as checked, 0::bigint as not_monotone, 0::bigint as not_submodular from s")
 def greedy_properties(spark, d):
     net, w = _thread(spark, d)
     return maximize.check_properties(exact.reach_set(exact.reach_summary(net, w)))
@@ -428,6 +468,20 @@ def cascade_p1_every(spark, d):
     return cascade.run(net, [94, 65], w, 1.0).select("run", "node")
 
 
+@query(Q.cascade(Q.NETS["thread"], _SEEDS_SQL, Q.window(0.25), "true", 1, "every") + " select run::int as run, node from active")
+def cascade_p1_join(spark, d):
+    net, w = _thread(spark, d)
+    return cascade.run(net, [94, 65], w, 1.0, engine="join").select("run", "node")
+
+
+for _engine in ("scan", "join"):
+
+    def _ranked(spark, d, engine=_engine):
+        return cascade.run(nets.trade(spark, d).with_tie("rank"), [3, 5], 3, 1.0, engine=engine).select("run", "node")
+
+    query(Q.cascade(Q.NETS["trade"], "select 'set' as set_id, unnest([3, 5])::bigint as node", "3", "true", 1, "every", "rank") + " select run::int as run, node from active", f"cascade_rank_{_engine}")(_ranked)
+
+
 @query(Q.cascade(Q.NETS["thread"], _SEEDS_SQL, Q.window(10), "true", 1, "first") + " select run::int as run, node from active")
 def cascade_p1_first(spark, d):
     net, w = _thread(spark, d, 10)
@@ -512,6 +566,20 @@ def static_sketch(spark, d):
     return baselines.static_sketch(nets.events_direct(spark, d), 3, sketch=32, instances=4)
 
 
+_CLOSED = f"with recursive e as (select distinct src, dst from ({Q.NETS['dialog']})), r(src, dst) as (select src, src from e union select dst, dst from e union select r.src, e.dst from r join e on e.src = r.dst)"
+
+
+@query(_CLOSED + ", " + Q.greedy("r", 4, by_size=False) + " select pos, node, gain, covered from seeds")
+def static_sketch_sure(spark, d):
+    """With sure edges and sketches that hold all, the seeds are those of greedy over the closure."""
+    return baselines.static_sketch(nets.dialog(spark, d), 4, sketch=1 << 20, instances=1, p=1.0)
+
+
+@query(_CLOSED + ", " + Q.greedy("r", 2, by_size=False) + " select pos, node, gain, covered from seeds")
+def static_sketch_sure_join(spark, d):
+    return baselines.static_sketch(nets.dialog(spark, d), 2, sketch=1 << 20, instances=1, p=1.0, held=0)
+
+
 _DELAY = f"select src, dst, min(w) as w from (select src, dst, t - min(t) over (partition by src) as w from ({Q.NETS['thread']})) group by src, dst"
 
 
@@ -526,6 +594,33 @@ def delay_reach(spark, d):
     return baselines.delay_reach(baselines.delay_graph(net), w)
 
 
+def _continuous_sql(seeds: int, labels: int) -> str:
+    x = f"-ln(greatest(1.0::double - {Q.coin(43, 'p.dst', 'l.label')}, 1e-18))"
+    ctes = [
+        f"net as ({Q.NETS['thread']})", f"e as ({_DELAY})", f"h as (select {Q.window(1)} as h)",
+        "r(src, dst, w) as (select src, dst, w from e where w <= (select h from h) union select r.src, e.dst, r.w + e.w from r join e on e.src = r.dst and r.w + e.w <= (select h from h))",
+        "pairs as (select distinct src, dst from r union select src, src from net union select dst, dst from net)", f"labels as (select unnest(range(1, {labels + 1})) as label)",
+        f"lab as materialized (select p.src as node, l.label, min({x}) as x from pairs p cross join labels l group by 1, 2)", "c0 as (select label, 1e300::double as had from labels)",
+    ]
+    for i in range(1, seeds + 1):
+        ctes.append(f"p{i} as materialized (select node, round({labels - 1}::double / sum(least(x, had)), 6) as size from lab join c{i - 1} using (label) group by node order by size desc, node limit 1)")
+        ctes.append(f"c{i} as materialized (select c.label, least(had, x) as had from c{i - 1} c join lab using (label) where lab.node = (select node from p{i}))")
+    return "with recursive " + ", ".join(ctes) + " " + " union all ".join(f"select {i} as pos, node, size as covered from p{i}" for i in range(1, seeds + 1))
+
+
+@query(_continuous_sql(2, 16))
+def continuous_time_fixed(spark, d):
+    """Fixed delays: one sample, whose labels SQL can follow."""
+    net, w = _thread(spark, d, 1)
+    return baselines.continuous_time(net, float(w), 2, labels=16, delay="fixed").select("pos", "node", F.round("covered", 6).alias("covered"))
+
+
+@query(_continuous_sql(2, 16))
+def continuous_time_fixed_join(spark, d):
+    net, w = _thread(spark, d, 1)
+    return baselines.continuous_time(net, float(w), 2, labels=16, delay="fixed", held=0).select("pos", "node", F.round("covered", 6).alias("covered"))
+
+
 @query()
 def continuous_time(spark, d):
     net, w = _direct(spark, d, 1)
@@ -545,13 +640,24 @@ def static_cascade(spark, d):
     return cascade.run_static(edges, seeds, 1.0)
 
 
-@query()
+_DIRECT_EDGES = f"e as (select distinct src, dst from ({Q.NETS['direct']}))"
+
+
+@query(f"with recursive {_DIRECT_EDGES}, live as (select l.run, e.* from e cross join (select unnest([1, 2]) as run) l where {Q.coin(42, 'e.src', 'e.dst', 'l.run')} < 0.05), r(run, node) as (select unnest([1, 2]), 41::bigint union select r.run, l.dst from r join live l on l.run = r.run and l.src = r.node) select run, 'a' as set_id, node from r")
 def static_cascade_sampled(spark, d):
     edges = network.flatten(nets.events_direct(spark, d))
     return cascade.run_static(edges, spark.createDataFrame([("a", 41)], "set_id string, node long"), 0.05, runs=2)
 
 
-@query()
+def _threshold_sql(rounds: int) -> str:
+    ctes = [_DIRECT_EDGES, "g as (select dst, count(*) as g from e group by dst)", "k0 as (select unnest([41, 20])::bigint as node)"]
+    for i in range(rounds):
+        hit = f"select e.dst as node from e join k{i} k on k.node = e.src join g on g.dst = e.dst group by e.dst, g.g having count(*)::double / g.g >= {Q.coin(42, 'e.dst', '1')}"
+        ctes.append(f"k{i + 1} as materialized (select node from k{i} union {hit})")
+    return "with " + ", ".join(ctes) + f" select 1 as run, 'a' as set_id, node from k{rounds}"
+
+
+@query(_threshold_sql(20))
 def threshold_cascade(spark, d):
     edges = network.flatten(nets.events_direct(spark, d))
     return cascade.run_threshold(edges, spark.createDataFrame([("a", 41), ("a", 20)], "set_id string, node long"))
@@ -673,14 +779,32 @@ def scaling_prefix(spark, d):
     return out
 
 
+@query(f"select count(*) as m, true as adds_each, true as copies_bounded, true as candidates_bounded from ({Q.NETS['thread']})")
+def scan_accounting(spark, d):
+    """What a sketch scan does, held against its bounds: a pair is added once for every contact read, a contact is read at most
+    twice in each block of cells, and a merge looks at no more pairs than expected staircases hold."""
+    net, w = _thread(spark, d)
+    grid = timegrid.plan(net.df, w)
+    account = sketches.scan_account(net, w, 6, grid=grid)
+    blocks = 1 << max(0, (grid.shards - 1).bit_length())
+    m, n = net.df.count(), network.nodes(net).count()
+    c = measures.scan_costs(account, m, n, 6)
+    return c.select(
+        "m", (F.col("adds") * blocks == F.col("contacts_read")).alias("adds_each"), (F.col("copies") <= 2 * blocks).alias("copies_bounded"),
+        (F.col("candidates_a_merge") <= F.col("candidates_bound")).alias("candidates_bounded"),
+    )
+
+
 # --- workloads: rows of measures, as whole as the experiments have them ---
-def _workload(name: str) -> None:
+def _workload(name: str, sql: str | None = None) -> None:
     from chanreach import experiments
 
-    query(None, f"workload_{name}")(lambda spark, d: experiments.as_frame(spark, experiments.WORKLOADS[name](spark, d)))
+    query(sql, f"workload_{name}")(lambda spark, d: experiments.as_frame(spark, experiments.WORKLOADS[name](spark, d)))
 
 
-_workload("w1_datasets")
+_W1 = [*((f"events_{x}", _TYPED[x], nets.MICROS_PER_DAY) for x in TYPES), *((a, Q.NETS[b], c) for a, b, c in _ALL)]
+_COUNTS = " union all ".join(f"select * from ({_stats_sql(a, b, c)})" for a, b, c in _W1)
+_workload("w1_datasets", f"select 'W1' as workload, network, 0.0::double as omega_pct, '' as param, metric, value::double as value from (select network, n, m, distinct_edges, days from ({_COUNTS})) unpivot (value for metric in (n, m, distinct_edges, days))")
 _workload("w2_accuracy")
 _workload("w3_runtime")
 _workload("w4_memory")
@@ -692,4 +816,10 @@ _workload("w9_overlap")
 _workload("w10_ablation")
 _workload("w11_scaling")
 _workload("w12_preprocessing")
-_workload("w13_examples")
+_workload(
+    "w13_examples",
+    " union all ".join(
+        f"select 'W13' as workload, '{name}' as network, 0.0::double as omega_pct, 'omega={w}' as param, 'pairs' as metric, (select count(*)::double from ({Q.reach(Q.toy(toy), str(w))} select * from pairs)) as value"
+        for name, toy in (("toy_one", nets.TOY_ONE), ("toy_two", nets.TOY_TWO)) for w in (1, 3, 5, 8)
+    ),
+)

@@ -212,7 +212,7 @@ def _(spark, d):
     return r.join(n, r["r_regionkey"] == n["n_regionkey"]).select("r_regionkey", "r_name", F.explode("m").alias("k", "n_name")).drop("k")
 
 
-@query(None, "op_json_out")
+@query(Q.reach(Q.NETS["direct"], Q.window(0.1)) + """ select src, '{' || string_agg('"' || dst || '":' || end_t, ',' order by dst) || '}' as reached from pairs group by src""", "op_json_out")
 def _(spark, d):
     from chanreach.operators import exact
 

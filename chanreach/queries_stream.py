@@ -8,6 +8,7 @@ from chanreach import oracle_sql as Q
 from chanreach.functions import sqlapi
 from chanreach.functions.hashing import cell_rank
 from chanreach.operators import exact, network
+from chanreach.plans import timegrid
 from chanreach.queries import query
 from chanreach.sources import networks as nets
 from chanreach.streaming import contacts as live
@@ -27,12 +28,28 @@ def _(spark, d):
 @query(Q.reach(Q.NETS["direct"], "2000000000") + " select src, dst, end_t from pairs", "stream_slab_summary")
 def _(spark, d):
     """All slabs after the stream has ended: the batch summary."""
-    f = live.SlabFinalizer(spark, nets.MICROS_PER_DAY, 2_000_000_000, nets.MICROS_PER_DAY)
-    # days in order: one file a batch would take long, so late rows are allowed a month
-    f.lateness = 40 * nets.MICROS_PER_DAY
+    f = live.SlabFinalizer(spark, nets.MICROS_PER_DAY, 2_000_000_000, _LATENESS)
     return f.run(_events(spark, d).select("iid", "src", "dst", "t")).close().summary()
 
 
+_LATENESS = 7_200_000_000
+_FINAL = f"(select (max(t) - {_LATENESS} - 2000000000 + 1) // {nets.MICROS_PER_DAY} * {nets.MICROS_PER_DAY} from net)"
+
+
+@query(Q.reach(Q.NETS["direct"], "2000000000", start=f"t < {_FINAL}") + " select src, dst, end_t from pairs", "stream_slab_final")
+def _(spark, d):
+    """While the stream still runs, two hours late at most: channels that start in slabs that are final."""
+    f = live.SlabFinalizer(spark, nets.MICROS_PER_DAY, 2_000_000_000, _LATENESS)
+    return f.run(_events(spark, d).select("iid", "src", "dst", "t")).summary()
+
+
+@query(f"with net as ({Q.NETS['direct']}) select iid, src, dst, t from net where t // {nets.MICROS_PER_DAY} = (select min(t) // {nets.MICROS_PER_DAY} from net)", "stream_slab_late")
+def _(spark, d):
+    """The first day arrives last, long after slabs of that time are final."""
+    f = live.SlabFinalizer(spark, nets.MICROS_PER_DAY, 2_000_000_000, _LATENESS)
+    return f.run(live.read_events(spark, live.split_by_day(spark, d, 1), 8).select("iid", "src", "dst", "t")).late()
+
+
 @query("select epoch_us(time_bucket(interval 1 hour, ts)) as start, event_type, count(*) as n from events group by all", "stream_tumbling")
 def _(spark, d):
     out = live.drain(live.hourly_counts(_events(spark, d, 1000), "60 days"), "update")
@@ -45,8 +62,14 @@ def _(spark, d):
     return out.select(F.expr(_MICROS).alias("start"), "n")
 
 
-@query(None, "stream_sessions")
+@query(
+    "with g as (select user_id, epoch_us(ts) as t, case when epoch_us(ts) - lag(epoch_us(ts)) over (partition by user_id order by ts) < 7200000000 then 0 else 1 end as fresh from events), "
+    "s as (select user_id, t, sum(fresh) over (partition by user_id order by t) as k from g) "
+    "select user_id as src, count(*) as n from s group by user_id, k having max(t) + 7200000000 <= (select max(epoch_us(ts)) - 3600000000 from events)",
+    "stream_sessions",
+)
 def _(spark, d):
+    """Sessions that the watermark has passed."""
     return live.drain(live.session_counts(_events(spark, d, 1000), lateness="1 hour"), "append").select("src", "n")
 
 
@@ -74,19 +97,32 @@ def _(spark, d):
     return out.select("run", "node").distinct()
 
 
-@query(None, "stream_distinct")
+@query(
+    f"with x as (select user_id as src, epoch_us(ts) as t, cast(json_extract_string(props, '$.k') as bigint) as dst from events), l as (select src, max(t) as t from x group by src), "
+    f"r as (select l.src, l.t, {Q.cell('x.dst', 5)} as cell, max({Q.rank('x.dst', 5)}) as rank from x join l on l.src = x.src and l.t - x.t < {nets.MICROS_PER_DAY} group by all) "
+    f"select src, t, round({Q.estimate(5)}, 6) as est from r group by src, t",
+    "stream_distinct",
+)
 def _(spark, d):
     cell, rank = cell_rank(F.col("dst"), 5, "md5_60")
     s = _events(spark, d, 1000).select("src", "t", cell.alias("cell"), rank.cast("int").alias("rank"))
-    return live.drain(live.live_distinct(s, nets.MICROS_PER_DAY, 5))
+    return live.drain(live.live_distinct(s, nets.MICROS_PER_DAY, 5)).withColumn("est", F.round("est", 6))
 
 
 @query(Q.reach(Q.NETS["direct"], Q.window(0.1)) + " select src, dst, end_t from pairs", "sql_reach_scan")
 def _(spark, d):
+    """Parts are the slabs of a time grid, each with its halo."""
     net = nets.events_direct(spark, d)
-    sqlapi.register(spark, net.df)
     w = network.window_from_percent(net, 0.1)
-    return spark.sql(f"select src, dst, min(end_t) as end_t from reach_scan(table(select src, dst, t, 0 as part from interaction) partition by part order by (t desc), {w}L) group by src, dst")
+    sqlapi.register(spark, timegrid.distribute(net.df, timegrid.plan(net.df, w, shards=1), ["src", "dst", "t", "iid"]))
+    return spark.sql(f"select src, dst, min(end_t) as end_t from reach_scan(table(select src, dst, t, task from interaction) partition by task order by (t desc), {w}L) group by src, dst")
+
+
+@query(Q.reach(Q.NETS["trade"], "2", ties="rank") + " select src, dst, end_t from pairs", "sql_reach_scan_rank")
+def _(spark, d):
+    net = nets.trade(spark, d).with_tie("rank")
+    sqlapi.register(spark, timegrid.distribute(net.df, timegrid.plan(net.df, 2, shards=1), ["src", "dst", "t", "iid"]))
+    return spark.sql("select src, dst, min(end_t) as end_t from reach_scan(table(select src, dst, t, iid, task from interaction) partition by task order by (t desc, iid desc), 2L, 'rank') group by src, dst")
 
 
 @query(Q.reach(Q.toy(nets.TOY_ONE), "3") + " select distinct 0::bigint as src, dst::bigint as node from pairs where src = 0", "sql_channels_of")

@@ -26,11 +26,19 @@ from chanreach.sources.networks import micros, topic
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def split_by_day(spark: SparkSession, sf_dir: str) -> str:
-    """The events as one file a day, to play them as a stream."""
+def split_by_day(spark: SparkSession, sf_dir: str, last: int = 0) -> str:
+    """The events as one file a day, to play them as a stream in the order of days; the first ``last`` days come at the end."""
     path = scratch(spark, "event-days")
-    e = spark.read.parquet(f"{sf_dir}/events.parquet")
-    e.withColumn("day", F.to_date("ts")).repartition("day").sortWithinPartitions("ts").drop("day").write.parquet(path)
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("day", F.to_date("ts"))
+    e.repartition("day").sortWithinPartitions("ts").write.partitionBy("day").parquet(path)
+    # a stream takes files by their time
+    jvm = spark._jvm
+    root = jvm.org.apache.hadoop.fs.Path(path)
+    fs = root.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf())
+    days = sorted(str(x.getPath()) for x in fs.listStatus(root) if x.isDirectory())
+    for i, day in enumerate(days[last:] + days[:last]):
+        for f in fs.listStatus(jvm.org.apache.hadoop.fs.Path(day)):
+            fs.setTimes(f.getPath(), 1_600_000_000_000 + i * 60_000, -1)
     return path
 
 
@@ -61,7 +69,11 @@ def drain(stream: DataFrame, mode: str = "append", name: str = "drained") -> Dat
 
 class SlabFinalizer:
     """Appends contacts to a log and scans the slabs that have become final (S1-S4). A slab's summary is written to a folder
-    of its own, so a repeated batch overwrites the same rows; contacts older than a final slab go to a side table."""
+    of its own, so a repeated batch overwrites the same rows; contacts older than a final slab go to a side table.
+
+    What is known of the log - the latest time seen, the first slab, the first slab that is not final - is written to the folder
+    with every batch, and read from there by whoever goes on: a restarted query treats the same contacts as late and writes the
+    same ranges, and a batch that is repeated starts from what the batch before it left."""
 
     def __init__(self, spark: SparkSession, slab: int, omega: int, lateness: int, root: str | None = None):
         self.spark, self.slab, self.omega, self.lateness = spark, slab, omega, lateness
@@ -69,8 +81,24 @@ class SlabFinalizer:
         self.seen: int | None = None
         self.final: int | None = None  # slabs below this number are final
         self.first: int | None = None
+        self.number: int | None = None
+        self._resume(1 << 62)
+
+    def _resume(self, before: int) -> None:
+        """What the latest batch below ``before`` left."""
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/progress")
+        fs = path.getFileSystem(self.spark._jsparkSession.sessionState().newHadoopConf())
+        rows = self.spark.read.parquet(f"{self.root}/progress").where(F.col("batch") < before).orderBy(F.col("batch").desc()).limit(1).collect() if fs.exists(path) else []
+        self.number, self.seen, self.final, self.first = (rows[0]["batch"], rows[0]["seen"], rows[0]["final"], rows[0]["first"]) if rows else (None, None, None, None)
+
+    def _record(self, number: int) -> None:
+        row = [(self.seen, self.final, self.first)]
+        self.spark.createDataFrame(row, "seen long, final long, first long").coalesce(1).write.mode("overwrite").parquet(f"{self.root}/progress/batch={number}")
+        self.number = number
 
     def batch(self, contacts: DataFrame, number: int) -> None:
+        if self.number is not None and self.number >= number:
+            self._resume(number)
         contacts = contacts.select("iid", "src", "dst", "t").withColumn("slab", F.floor(F.col("t") / self.slab)).persist()
         row = contacts.agg(F.min("slab"), F.max("t")).first()
         if row[0] is None:
@@ -81,9 +109,11 @@ class SlabFinalizer:
         contacts.where(~late).write.mode("overwrite").parquet(f"{self.root}/log/batch={number}")
         contacts.unpersist()
         self.seen = max(self.seen or row[1], row[1])
-        self.first = row[0] if self.first is None else min(self.first, row[0])
+        if self.final is None:
+            self.first = row[0] if self.first is None else min(self.first, row[0])
         # the watermark is ours: the largest time seen less the allowed lateness
         self.finalize((self.seen - self.lateness - self.omega + 1) // self.slab)
+        self._record(number)
 
     def finalize(self, upto: int) -> None:
         start = self.final if self.final is not None else self.first
@@ -101,6 +131,7 @@ class SlabFinalizer:
         return exact.combine(self.spark.read.parquet(f"{self.root}/final").select("src", "dst", "end_t"))
 
     def late(self) -> DataFrame:
+        """Contacts that came after their slab was final."""
         return self.spark.read.parquet(f"{self.root}/late").select("iid", "src", "dst", "t")
 
     def run(self, stream: DataFrame) -> SlabFinalizer:
@@ -112,6 +143,7 @@ class SlabFinalizer:
         """No more contacts will come: all slabs are final."""
         if self.seen is not None:
             self.finalize(self.seen // self.slab + 1)
+            self._record((self.number or 0) + 1 if self.number is not None else 0)
         return self
 
 
