@@ -179,8 +179,9 @@ def _pack_pool(capacity: int, round_: int):
 
 
 def pack(found: DataFrame, *, capacity: int = CAPACITY, pool_pieces: int = 100_000) -> DataFrame:
-    """Places for ``pieces``; sequence ids are any distinct numbers. A pool holds about ``pool_pieces`` pieces. What is open after
-    a round is dealt to fewer pools, whole bins together, until one pool holds it all or a round saves no bin."""
+    """Places for ``pieces``; sequence ids are any distinct numbers. A pool holds about ``pool_pieces`` pieces, one of an exchange
+    eight times as many. What is open after a round is dealt to fewer pools, whole bins together, until one pool holds it all
+    or two rounds save no bin."""
     found = stored(found, "pack-pieces")
     pools = max(1, -(-found.count() // pool_pieces))
     pool = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32", F.monotonically_increasing_id()), F.lit(pools))
@@ -191,19 +192,18 @@ def pack(found: DataFrame, *, capacity: int = CAPACITY, pool_pieces: int = 100_0
     )
     cur = stored(cur.groupBy("pool").applyInPandas(_pack_pool(capacity, 0), _STATE), "pack-round")
     out = cur.where("done")
-    k = 0
-    while pools > 1:
+    k, idle = 0, 0
+    while pools > 1 and idle < 2:
         k += 1
         rest = cur.where("not done")
         n, bins = rest.agg(F.count(F.lit(1)), F.count_distinct("bin")).first()
         if not n:
             break
-        pools = max(1, min(pools - 1, -(-n // pool_pieces)))
+        pools = max(1, min(pools - 1, -(-n // (8 * pool_pieces))))
         rest = rest.withColumn("pool", F.pmod(F.xxhash64(F.lit(k), "bin"), F.lit(pools)))
         cur = stored(rest.select(*names).groupBy("pool").applyInPandas(_pack_pool(capacity, k), _STATE), "pack-round")
         out = out.unionByName(cur.where("done"))
-        if cur.agg(F.count_distinct("bin")).first()[0] >= bins:
-            break
+        idle = 0 if cur.agg(F.count_distinct("bin")).first()[0] < bins else idle + 1
     out = out.unionByName(cur.where("not done"))
     return out.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 

@@ -124,7 +124,7 @@ def test_base_scores(docs_of):
 def test_model_beats_base_and_sums_to_one(spark, sf):
     docs = table(spark, "/root/testdata/sf0.01", "documents")
     base = suffixtree.blocks(docs, 256, 10, 0)
-    tree = suffixtree.grow(base, suffixtree.word_totals(base), depth=2, min_share=1e-4, min_joint=2e-6, smoothing=16.0)
+    tree = suffixtree.grow(base, suffixtree.key_totals(base), depth=2, min_share=1e-4, min_joint=2e-6, smoothing=16.0)
     assert abs(tree.root.sum() - 1) < 1e-9 and len(tree.levels) == 2 and all(level.kept.any() for level in tree.levels)
     # every state's distribution over symbols sums to one
     symbols = np.arange(1, tree.width)
@@ -141,3 +141,93 @@ def test_blocks_change_nothing(docs_of, blocks):
     docs = docs_of([f"a b c {i} d e" for i in range(30)])
     rows = sorted((r["doc_id"], round(r["score"], 9)) for r in suffixtree.score(docs, docs_per_block=blocks).collect())
     assert rows == sorted((r["doc_id"], round(r["score"], 9)) for r in suffixtree.score(docs).collect())
+
+
+def brute_scores(texts, tree, symbols, discount=0.75):
+    """Scores by dictionaries: totals, listed pairs, the collision test and the discount, over the tree's own probabilities."""
+    toks = {i: [w.lower() for w in (t or "").encode().split()] for i, t in texts.items()}
+    learn = [t for i, t in toks.items() if fold(i, 10)]
+    total = Counter(w for t in learn for w in t)
+    pair = Counter(p for t in learn for p in zip(t, [*t[1:], None]))
+    listed = {}
+    for (a, b), n in pair.items():
+        if n >= 2:
+            listed.setdefault(a, {})[b] = n
+    n_all = sum(total.values()) + len(learn)
+    chance = (sum(c * c for c in total.values()) + len(learn) ** 2) / n_all**2
+
+    def kept(a):
+        ways = total[a] * (total[a] - 1) * chance
+        return sum(n * (n - 1) for n in listed.get(a, {}).values()) > ways + 4 * (2 * ways + 1e-9) ** 0.5
+
+    def below(words, b):
+        """P(b | words) by symbols."""
+        seq, at = suffixtree.sequence([words], symbols, max(1, len(tree.levels)))
+        seq = seq.copy()
+        symbol = suffixtree.END if b is None else symbols[b]
+        seq[at[-1]] = symbol
+        p = suffixtree.probabilities(seq, at[-1:], tree)[0]
+        if 2 <= symbol < 2 + suffixtree.CLASSES:
+            p *= (total[b] + suffixtree.BASE_PSEUDO) / tree.class_mass[symbol - 2]
+        return p
+
+    def prob(words, b):
+        q, a = below(words, b), words[-1] if words else None
+        if a is None or not total[a] or not kept(a):
+            return q
+        mine = listed[a]
+        share = (total[a] - sum(mine.values()) + discount * len(mine)) / total[a]
+        return share * q + (mine[b] - discount if b in mine else 0.0) / total[a]
+
+    scores = {i: sum(np.log10(prob(t[:k], b)) for k, b in enumerate([*t, None])) for i, t in toks.items()}
+    return scores, prob, total, kept
+
+
+def test_scores_equal_brute_force(docs_of):
+    rng = np.random.default_rng(4)
+    words = [f"w{k}" for k in range(25)]
+    texts = [" ".join(rng.choice(words, int(rng.integers(0, 30)))) for _ in range(60)] + ["alpha beta gamma delta epsilon"] * 3 + [None, "", "unseen zzz alpha beta"]
+    docs = docs_of(texts)
+    base = suffixtree.blocks(docs, 7, 10, 0)
+    tree = suffixtree.grow(base, suffixtree.key_totals(base), depth=2, min_share=0.02, min_joint=0.002, smoothing=16.0)
+    symbols = suffixtree.symbols_of(tree.words)
+    want, prob, total, kept = brute_scores(dict(enumerate(texts)), tree, symbols)
+    assert any(kept(w) for w in total) and not all(kept(w) for w in total)
+    got = {r["doc_id"]: r for r in suffixtree.score(docs, docs_per_block=7, min_share=0.02, min_joint=0.002).collect()}
+    assert all(abs(got[i]["score"] - s) < 1e-6 for i, s in want.items())
+    # all words, the end, and what is left for words never seen
+    for before in ([b"alpha"], [b"w1", b"w2"], [b"gamma", b"delta"]):
+        seen = sum(prob(before, w) for w in [*total, None])
+        assert 0.9 < seen <= 1 + 1e-9
+    assert abs(got[60]["listed_share"] - 4 / 6) < 1e-9 or got[60]["listed_share"] > 4 / 6
+
+
+def test_packed_keys():
+    rng = np.random.default_rng(5)
+    for n in (1, 2, 1000):
+        keys = np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64) * np.uint64(2))
+        assert (suffixtree.unpacked(suffixtree.packed(keys)) == keys).all() and (suffixtree.unmixed(suffixtree.mixed(keys)) == keys).all()
+    for x in ([], [0], [255, 3], [70_000, 1], [1 << 40]):
+        assert suffixtree.large(suffixtree.small(np.array(x, dtype=np.int64))).tolist() == x
+
+
+def test_lists_grow_with_the_corpus(spark):
+    """Twice the documents have more contexts and more listed words, and a document that occurs twice stands out."""
+    docs = table(spark, "/root/testdata/sf0.01", "documents").where("text is not null")
+    known = {}
+    for part in (500, 1000):
+        t = suffixtree.key_totals(suffixtree.blocks(docs.where(F.col("doc_id") < part), 256, 10, 0))
+        known[part] = t.where(F.col("kind") == suffixtree.CONTEXTS).agg(F.count_distinct("word"), F.sum("listed")).first()
+    assert known[1000][0] > 1.3 * known[500][0] and known[1000][1] > 1.3 * known[500][1]
+    twice = docs.unionByName(docs.where("doc_id % 20 = 7").withColumn("doc_id", F.col("doc_id") + 100_000))
+    share = lambda df: {r["doc_id"]: r["listed_share"] for r in suffixtree.score(df).where("n_tokens > 20").collect()}
+    alone, doubled = share(docs), share(twice)
+    gain = {i: doubled[i] - alone[i] for i in alone}
+    assert np.mean([g for i, g in gain.items() if i % 20 == 7]) > 0.2 > 10 * abs(np.mean([g for i, g in gain.items() if i % 20 != 7]))
+
+
+def test_very_long_texts_and_blocks_by_bytes(docs_of):
+    docs = docs_of(["a b " * 200_000, "a b", None] * 2)
+    base = suffixtree.blocks(docs, 100, 10, 0, block_bytes=1000)
+    assert base.agg(F.sum("docs")).first()[0] == 6 and base.count() >= 3
+    assert suffixtree.score(docs).count() == 6
