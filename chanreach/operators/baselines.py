@@ -25,10 +25,11 @@ def smart_high_degree(net: InteractionNetwork, k: int, **options) -> DataFrame:
 
 
 def pagerank(
-    edges: DataFrame, *, reset: float = 0.15, tol: float | None = 1e-4, max_iter: int = 100, weighted: bool = False, dangling: str = "uniform", reverse: bool = True
+    edges: DataFrame, *, reset: float = 0.15, tol: float | None = 1e-4, max_iter: int = 100, weighted: bool = False, dangling: str = "uniform", reverse: bool = True, held: int = 4_000_000
 ) -> DataFrame:
     """node, rank on reversed static edges (B4): influence flows to those who are listened to. Stops at an L1 change below
-    ``tol``, or after ``max_iter`` rounds with ``tol`` None. Edges keep their partitioning by source over all rounds."""
+    ``tol``, or after ``max_iter`` rounds with ``tol`` None. Up to ``held`` edges rounds are array operations on the driver,
+    beyond they are joins, each round stored."""
     a, b = ("dst", "src") if reverse else ("src", "dst")
     w = F.col("w") if weighted else F.lit(1.0)
     e = edges.select(F.col(a).alias("from_node"), F.col(b).alias("to_node"), w.cast("double").alias("w"))
@@ -38,6 +39,8 @@ def pagerank(
     n = names.count()
     if not n:
         return names.select("node", F.lit(0.0).alias("rank"))
+    if e.count() <= held:
+        return _ranked_here(e, names, n, reset, tol, max_iter, dangling)
     ranks, new_before = names.select("node", "sends", F.lit(1.0 / n).alias("rank")), None
     for i in range(1, max_iter + 1):
         lost = ranks.where("sends is null").agg(F.coalesce(F.sum("rank"), F.lit(0.0))).first()[0] if dangling == "uniform" else 0.0
@@ -54,6 +57,21 @@ def pagerank(
     return ranks.select("node", "rank")
 
 
+def _ranked_here(e: DataFrame, names: DataFrame, n: int, reset: float, tol: float | None, max_iter: int, dangling: str) -> DataFrame:
+    table, who = e.toPandas(), names.toPandas().sort_values("node")
+    node = who["node"].to_numpy()
+    src, dst, share = np.searchsorted(node, table["from_node"].to_numpy()), np.searchsorted(node, table["to_node"].to_numpy()), table["share"].to_numpy()
+    silent = who["sends"].isna().to_numpy()
+    rank = np.full(n, 1.0 / n)
+    for _ in range(max_iter):
+        lost = rank[silent].sum() if dangling == "uniform" else 0.0
+        new = reset / n + (1 - reset) * (np.bincount(dst, weights=share * rank[src], minlength=n) + lost / n)
+        change, rank = np.abs(new - rank).sum(), new
+        if tol is not None and change < tol:
+            break
+    return names.sparkSession.createDataFrame(list(zip(node.tolist(), rank.tolist())), "node long, rank double")
+
+
 def top_ranked(ranks: DataFrame, k: int, digits: int = 9) -> DataFrame:
     return ranks.orderBy(F.round("rank", digits).desc(), "node").limit(k)
 
@@ -272,22 +290,64 @@ def least_labels(graph: DataFrame, horizon: float, all_nodes: DataFrame, samples
     return least
 
 
+def _least_here(drawn: DataFrame, horizon: float, all_nodes: DataFrame, samples: int, labels: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
+    """The same as array[node, run, label], from all distances of each sample."""
+    spark = drawn.sparkSession
+    node = np.sort(all_nodes.toPandas()["node"].to_numpy())
+    numbers = spark.createDataFrame([(x,) for x in node.tolist()], "node long").withColumn("label", F.explode(F.sequence(F.lit(1), F.lit(labels))))
+    drawn_labels = numbers.select("node", "label", (-F.log(F.greatest(F.lit(1.0) - coin(seed + 1, "node", "label"), F.lit(1e-18)))).alias("x")).toPandas()
+    n = len(node)
+    x = np.zeros((labels, n))
+    x[drawn_labels["label"].to_numpy() - 1, np.searchsorted(node, drawn_labels["node"].to_numpy())] = drawn_labels["x"].to_numpy()
+    table = drawn.where(F.col("w") <= horizon).select("run", "src", "dst", "w").toPandas()
+    out = np.zeros((n, samples, labels))
+    for r in range(1, samples + 1):
+        own = table[table["run"] == r]
+        u, v, w = np.searchsorted(node, own["src"].to_numpy()), np.searchsorted(node, own["dst"].to_numpy()), own["w"].to_numpy(dtype=float)
+        order = np.argsort(u, kind="stable")
+        u, v, w = u[order], v[order], w[order]
+        heads, starts = np.unique(u, return_index=True)
+        d = np.full((n, n), np.inf)
+        np.fill_diagonal(d, 0.0)
+        while len(u):
+            # a sender's distances from those of its receivers, some senders at a time
+            before = d[heads].copy()
+            for i in range(0, len(heads), 64):
+                lo, hi = starts[i], starts[i + 64] if i + 64 < len(heads) else len(u)
+                found = np.minimum.reduceat(w[lo:hi, None] + d[v[lo:hi]], starts[i : i + 64] - lo, axis=0)
+                d[heads[i : i + 64]] = np.minimum(d[heads[i : i + 64]], found)
+            if (d[heads] >= before).all():
+                break
+        near = d <= horizon
+        for k in range(labels):
+            rank = np.argsort(x[k], kind="stable")
+            # the first column in order of labels that is near
+            out[:, r - 1, k] = x[k][rank[near[:, rank].argmax(1)]]
+    return node, out
+
+
 def continuous_time(
     net: InteractionNetwork, horizon: float, seeds: int, *, samples: int = 8, labels: int = 16, delay: str = "exponential", seed: int = 42, pad: bool = False, held: int = 8_000_000
 ) -> DataFrame:
     """Seeds by expected spread within a horizon (B6b): per sample delays are drawn (exponential with the edge's delay as mean,
     or fixed), exponential labels flow to everyone they are reached from, and (labels - 1) / sum of smallest labels estimates
-    the size of a union; the union of seeds is the smaller label of each. Up to ``held`` labels picks are made on the driver;
-    ``pad`` goes on with the largest of the rest where estimates promise nothing more."""
+    the size of a union; the union of seeds is the smaller label of each. Where all pairs of nodes and all labels are at most
+    ``held``, distances and picks are array operations on the driver; beyond, labels flow by joins. ``pad`` goes on with the
+    largest of the rest where estimates promise nothing more."""
     graph = delay_graph(net)
     if delay == "fixed":
         samples = 1
     drawn = runs_of(graph, samples)
     if delay == "exponential":
         drawn = drawn.withColumn("w", -F.log(F.greatest(F.lit(1.0) - coin(seed, "src", "dst", "run"), F.lit(1e-18))) * F.col("w"))
-    least = least_labels(drawn, horizon, nodes(net), samples, labels, seed)
-    pick = _labelled_here if least.count() <= held else _labelled_there
-    rows = pick(least, seeds, samples, labels)
+    every = stored(nodes(net), "ct-nodes")
+    n = every.count()
+    if n * samples * labels <= held and n * n <= held and n * graph.count() <= 50 * held:
+        rows = _labelled_here(*_least_here(drawn, horizon, every, samples, labels, seed), seeds, labels, pad)
+        discard(every)
+        return net.df.sparkSession.createDataFrame(rows, maximize.SEEDS)
+    least = least_labels(drawn, horizon, every, samples, labels, seed)
+    rows = _labelled_there(least, seeds, samples, labels)
     if pad and len(rows) < seeds:
         sizes = least.groupBy("node", "run").agg(((labels - 1) / F.sum("x")).alias("size")).groupBy("node").agg(F.avg("size").alias("size"))
         rest = sizes.where(~F.col("node").isin([r[1] for r in rows])) if rows else sizes
@@ -298,12 +358,9 @@ def continuous_time(
     return net.df.sparkSession.createDataFrame(rows, maximize.SEEDS)
 
 
-def _labelled_here(least: DataFrame, seeds: int, samples: int, labels: int) -> list[tuple]:
-    table = least.toPandas()
-    names, at = np.unique(table["node"].to_numpy(), return_inverse=True)
-    x = np.full((len(names), samples, labels), np.inf)
-    x[at, table["run"].to_numpy() - 1, table["label"].to_numpy() - 1] = table["x"].to_numpy()
-    have, before, rows, free = np.full((samples, labels), np.inf), 0.0, [], np.ones(len(names), dtype=bool)
+def _labelled_here(names: np.ndarray, x: np.ndarray, seeds: int, labels: int, pad: bool) -> list[tuple]:
+    alone = np.round(((labels - 1) / x.sum(2)).mean(1), 6) if len(names) else np.zeros(0)
+    have, before, rows, free = np.full(x.shape[1:], np.inf), 0.0, [], np.ones(len(names), dtype=bool)
     while len(rows) < seeds and free.any():
         size = np.round(((labels - 1) / np.minimum(x, have).sum(2)).mean(1), 6)
         best = int(np.lexsort((names, -np.where(free, size, -1.0)))[0])
@@ -312,6 +369,10 @@ def _labelled_here(least: DataFrame, seeds: int, samples: int, labels: int) -> l
         free[best], have = False, np.minimum(have, x[best])
         rows.append((len(rows) + 1, int(names[best]), float(size[best] - before), float(size[best])))
         before = size[best]
+    if pad:
+        order = np.lexsort((names, -alone))
+        for i in order[free[order]][: seeds - len(rows)].tolist():
+            rows.append((len(rows) + 1, int(names[i]), 0.0, float(before)))
     return rows
 
 

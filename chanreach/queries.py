@@ -551,6 +551,12 @@ def pagerank20(spark, d):
     return ranks.withColumn("rank", F.round("rank", 9))
 
 
+@query(Q.pagerank(_EDGES, 20) + " select node, round(rank, 9) as rank from pr20")
+def pagerank20_join(spark, d):
+    ranks = baselines.pagerank(network.flatten(nets.events_thread(spark, d)), tol=None, max_iter=20, held=0)
+    return ranks.withColumn("rank", F.round("rank", 9))
+
+
 @query()
 def pagerank_tol(spark, d):
     return baselines.pagerank(network.flatten(nets.events_direct(spark, d)))
