@@ -25,7 +25,9 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Remembered, absorbed, lower_words, map_frames, memo, roots, stored
+from chanreach.session import ship
+
+from .common import Remembered, absorbed, dealt, fresh, lower_words, map_frames, memo, roots, stored
 
 SHINGLE = 5
 BANDS, ROWS = 32, 4
@@ -33,7 +35,6 @@ POSITIONS = BANDS * ROWS
 BATCH = 32
 #: Odd multipliers that spread 64-bit hashes.
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
-_MEMO_WORDS = 300_000
 
 
 @lru_cache(maxsize=1)
@@ -48,8 +49,6 @@ def shingles(text: str | None, size: int = SHINGLE) -> np.ndarray:
     if not ws:
         return np.zeros(0, np.uint64)
     known = memo("shingles", lambda: Remembered(xxhash.xxh3_64_intdigest))
-    if len(known) > _MEMO_WORDS:
-        known.clear()
     h = np.fromiter(map(known.__getitem__, ws), np.uint64, len(ws))
     n = min(size, len(ws))
     mixed = np.full(len(h) - n + 1, n, dtype=np.uint64)
@@ -134,9 +133,8 @@ def _tested(pairs: DataFrame, sigs: DataFrame, threshold: float, miss: float) ->
 def _confirmed(pairs: DataFrame, texts: DataFrame, percent: int, members: int = 256) -> DataFrame:
     """(a, b) of the pairs whose full sets link. Pairs are grouped by b; a hot b is split, its text sent to each part."""
     pairs = pairs.select("a", "b")
+    left = dealt(pairs, ["b"], ["a"], members).select("a", "b", "slot").join(texts.select(F.col("doc_id").alias("a"), "text"), "a")
     size = pairs.groupBy("b").agg(F.ceil(F.count(F.lit(1)) / members).cast("int").alias("parts"))
-    salted = pairs.join(size, "b").withColumn("slot", F.pmod(F.xxhash64("a"), F.col("parts")).cast("int"))
-    left = salted.select("a", "b", "slot").join(texts.select(F.col("doc_id").alias("a"), "text"), "a")
     centre = size.join(texts.select(F.col("doc_id").alias("b"), "text"), "b").select(
         F.col("b").alias("centre"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.col("text").alias("centre_text")
     )
@@ -159,11 +157,9 @@ def _across(buckets: DataFrame, sigs: DataFrame, texts: DataFrame, threshold: fl
     first, a pair counts in the first band that it shares, and full sets confirm on the spot; what leaves a block is one edge a
     component at most, which connects what the block's links connect."""
     need = least_matches(threshold, miss)
-    place = F.floor((F.row_number().over(Window.partitionBy("band", "key").orderBy("component", "doc_id")) - 1) / block).cast("int")
-    rows = buckets.withColumn("own", place)
-    blocks = rows.groupBy("band", "key").agg((F.max("own") + 1).alias("blocks"))
+    rows = dealt(buckets, ["band", "key"], ["doc_id"], block).withColumnsRenamed({"parts": "blocks", "slot": "own"})
     rows = rows.join(sigs.select("doc_id", "sig"), "doc_id").join(texts.select("doc_id", "text"), "doc_id")
-    rows = rows.join(blocks, ["band", "key"]).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     rows = rows.select("band", "key", "doc_id", "component", "own", "sig", "text", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -188,7 +184,7 @@ def _across(buckets: DataFrame, sigs: DataFrame, texts: DataFrame, threshold: fl
                 new = ~(x[i, at] == x[j, at]).all(1)
                 i, j, m = i[new], j[new], m[new]
             alive.append(np.stack([m, i, j], 1))
-        pairs = np.concatenate(alive)
+        pairs = np.concatenate(alive) if alive else np.zeros((0, 3), dtype=np.int64)
         top = np.arange(len(pdf))
         # members of one component are connected already
         for c in np.unique(comp):
@@ -222,6 +218,7 @@ def _top(top: np.ndarray, k: int) -> int:
 
 def link(docs: DataFrame, *, percent: int = 75, miss: float = 1e-6) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per row of ``docs``."""
+    ship(docs.sparkSession)
     docs = docs.select("doc_id", "text")
     own = stored(prints(docs), "near-prints")
     full = own.where("n_shingles > 0 and doc_id is not null")
@@ -234,6 +231,8 @@ def link(docs: DataFrame, *, percent: int = 75, miss: float = 1e-6) -> DataFrame
     keys = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda i: F.struct(i.alias("band"), F.xxhash64(F.substring(F.col("sig"), i * wide + 1, F.lit(wide))).alias("key")))
     banded = sigs.select("doc_id", F.explode(keys).alias("k")).select("doc_id", "k.band", "k.key").distinct()
     low = banded.groupBy("band", "key").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("band", "key", "low")
+    # stored, so that the join is one of two plain exchanges and a hot bucket's rows are split there
+    low = stored(low, "near-low")
     # only buckets that hold more than one document go on
     shared = stored(banded.join(low, ["band", "key"]), "near-buckets")
     threshold = percent / 100
@@ -279,7 +278,8 @@ def _open(buckets: DataFrame, comp: DataFrame) -> DataFrame:
     """Rows (band, key, doc_id, low, component, low_component) of the buckets that hold more than one component."""
     marked = stored(_labelled(buckets.select("band", "key", "doc_id", "low"), comp), "near-marked")
     per = marked.groupBy("band", "key").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.min_by("component", "doc_id").alias("low_component"))
-    return stored(marked.join(per.where("c0 < c1").select("band", "key", "low_component"), ["band", "key"]), "near-open")
+    per = stored(per.where("c0 < c1").select("band", "key", "low_component"), "near-apart")
+    return stored(marked.join(per, ["band", "key"]), "near-open")
 
 
 def kept_rows(docs: DataFrame, **options) -> DataFrame:
@@ -287,6 +287,8 @@ def kept_rows(docs: DataFrame, **options) -> DataFrame:
     rows without an id are never dropped."""
     found = link(docs, **options)
     names = found.where("kept and doc_id is not null").select("doc_id").distinct()
-    one = Window.partitionBy("doc_id", "text").orderBy(*[F.col(c) for c in docs.columns if c not in ("doc_id", "text")] or ["doc_id"])
-    named = docs.join(names, "doc_id", "left_semi").select(*docs.columns).withColumn("near_turn", F.row_number().over(one)).where("near_turn = 1").drop("near_turn")
+    turn = fresh("turn", docs.columns)
+    # columns of any type compare by how they are written
+    one = Window.partitionBy("doc_id", "text").orderBy(F.to_json(F.struct(*[F.col(f"`{c}`") for c in docs.columns])))
+    named = docs.join(names, "doc_id", "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns]).withColumn(turn, F.row_number().over(one)).where(F.col(turn) == 1).drop(turn)
     return named.unionByName(docs.where("doc_id is null"))
