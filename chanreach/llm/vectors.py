@@ -25,9 +25,11 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from chanreach.session import ship
+
 from .common import components, stored
 
 MAX_BITS = 64
@@ -181,10 +183,11 @@ def _coded(classes: DataFrame, codes: Codes) -> DataFrame:
 
 def _met(rows: DataFrame, run, schema: str, block: int) -> DataFrame:
     """``run`` on every pair of blocks of every entry; an entry of any size is spread over as many tasks as it has pairs."""
-    place = F.floor((F.row_number().over(Window.partitionBy("tab", "entry").orderBy("node")) - 1) / block).cast("int")
-    rows = rows.withColumn("own", place)
-    count = rows.groupBy("tab", "entry").agg((F.max("own") + 1).alias("blocks"), F.count(F.lit(1)).alias("m")).where("m > 1").select("tab", "entry", "blocks")
-    rows = rows.join(count, ["tab", "entry"]).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    size = rows.groupBy("tab", "entry").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
+    # stored, so that the join is one of two plain exchanges: a hot entry's rows are split there and dealt to blocks by hash
+    size = stored(size.select("tab", "entry", F.ceil(F.col("m") / block).cast("int").alias("blocks")), "vec-entries")
+    rows = rows.join(size, ["tab", "entry"]).withColumn("own", F.pmod(F.xxhash64(F.lit("block"), "node"), F.col("blocks")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     rows = rows.withColumn("lo", F.least("own", "other")).withColumn("hi", F.greatest("own", "other")).drop("other", "blocks")
     return rows.groupBy("tab", "entry", "lo", "hi").applyInPandas(run, schema)
 
@@ -252,29 +255,56 @@ def _links(classes: DataFrame, codes: Codes, threshold: float, block: int) -> tu
             linked += np.bincount(i, weights=copies[j], minlength=len(pdf)).astype(np.int64) + np.bincount(j, weights=copies[i], minlength=len(pdf)).astype(np.int64)
             a.append(i)
             b.append(j)
-        label = _contracted(np.concatenate(a), np.concatenate(b), len(pdf))
+        label = _contracted(np.concatenate(a), np.concatenate(b), len(pdf)) if a else np.arange(len(pdf))
+        return pd.DataFrame({"node": node, "linked": linked, "to": node[label]})[linked > 0]
+
+    # whole vectors travel, in blocks of a quarter
+    found = stored(_met(members, rerank, "node long, linked long, to long", max(1, block // 4)), "vec-links")
+    return found.groupBy("node").agg(F.sum("linked").alias("linked")), found.select(F.col("node").alias("a"), F.col("to").alias("b"))
+
+
+def _compared(classes: DataFrame, threshold: float, block: int) -> tuple[DataFrame, DataFrame]:
+    """As _links, for vectors of rare lengths: all of one length meet block against block, exactly."""
+
+    def rerank(pdf: pd.DataFrame) -> pd.DataFrame:
+        unit, copies, node = _units(pdf["unit"]), pdf["copies"].to_numpy(), pdf["node"].to_numpy()
+        first, second, same = _sides(pdf)
+        linked, a, b = np.zeros(len(pdf), dtype=np.int64), [], []
+        for k in range(0, len(first), 128):
+            part = first[k : k + 128]
+            i, j = np.nonzero(unit[part] @ unit[second].T >= threshold)
+            i, j = part[i], second[j]
+            if same:
+                i, j = i[node[i] < node[j]], j[node[i] < node[j]]
+            linked += np.bincount(i, weights=copies[j], minlength=len(pdf)).astype(np.int64) + np.bincount(j, weights=copies[i], minlength=len(pdf)).astype(np.int64)
+            a.append(i)
+            b.append(j)
+        label = _contracted(np.concatenate(a), np.concatenate(b), len(pdf)) if a else np.arange(len(pdf))
         return pd.DataFrame({"node": node, "linked": linked, "to": node[label]})[linked > 0]
 
-    found = stored(_met(members, rerank, "node long, linked long, to long", block), "vec-links")
+    rows = classes.select("node", "copies", "unit", F.lit(0).alias("tab"), F.col("size").cast("long").alias("entry"))
+    found = stored(_met(rows, rerank, "node long, linked long, to long", block), "vec-links")
     return found.groupBy("node").agg(F.sum("linked").alias("linked")), found.select(F.col("node").alias("a"), F.col("to").alias("b"))
 
 
-def link(vectors: DataFrame, *, threshold: float = 0.95, recall: float = 0.995, radius: float | None = None, sample: int = 4000, block: int = 1024, max_lengths: int = 64) -> DataFrame:
-    """vec_id, n_links, component_id, kept: one row per row of ``vectors``."""
+def link(vectors: DataFrame, *, threshold: float = 0.95, recall: float = 0.995, radius: float | None = None, sample: int = 4000, block: int = 1024, planned: int = 16) -> DataFrame:
+    """vec_id, n_links, component_id, kept: one row per row of ``vectors``. The ``planned`` most frequent lengths have codes of
+    their own; vectors of all other lengths are compared exactly with those of their length."""
+    ship(vectors.sparkSession)
     own = stored(prints(vectors), "vec-prints")
     able = own.where("size > 0")
     # a class's node is its smallest vec_id; classes of nameless vectors get a number that never names a component
     nameless = F.xxhash64("set_hi", "set_lo")
     classes = able.groupBy("size", "set_hi", "set_lo").agg(F.count(F.lit(1)).alias("copies"), F.min("vec_id").alias("low"), F.min("unit").alias("unit"))
     classes = stored(classes.withColumn("node", F.coalesce("low", nameless)), "vec-classes")
-    lengths = classes.groupBy("size").agg(F.count(F.lit(1)).alias("n")).limit(max_lengths + 1).collect()
-    if len(lengths) > max_lengths:
-        raise ValueError(f"vectors of more than {max_lengths} lengths")
+    lengths = classes.groupBy("size").agg(F.count(F.lit(1)).alias("n")).where("n > 1").orderBy(F.col("n").desc(), "size").limit(planned + 1).collect()
     counts, edges = None, None
+    if len(lengths) > planned:
+        lengths = lengths[:planned]
+        rest = classes.where(~F.col("size").isin([r["size"] for r in lengths]))
+        counts, edges = _compared(rest, threshold, block)
     for size, n in sorted(map(tuple, lengths)):
         same = classes.where(F.col("size") == size)
-        if n < 2:
-            continue
         rows = same.select("node", "unit").orderBy(F.xxhash64("node"), "node").limit(sample).collect()
         units = np.frombuffer(b"".join(bytes(r["unit"]) for r in rows), np.float64).reshape(len(rows), -1)
         codes = plan(units, n, threshold, recall)
