@@ -167,7 +167,7 @@ def probabilities(seq: np.ndarray, at: np.ndarray, tree: Tree, levels: int | Non
 BLOCKS = "block long, docs long, train_docs long, bytes long, data binary"
 
 
-def blocks(docs: DataFrame, docs_per_block: int, folds: int, held: int, block_bytes: int = 10 << 20) -> DataFrame:
+def blocks(docs: DataFrame, docs_per_block: int, folds: int, held: int, block_bytes: int = 6 << 20) -> DataFrame:
     """Rows of BLOCKS: ``data`` holds doc_id, text and held_out of some documents, at most ``block_bytes`` of text unless one
     text alone is longer."""
     ship(docs.sparkSession)
