@@ -62,11 +62,15 @@ def unpack(packed: DataFrame, group: list[str]) -> DataFrame:
     return packed.select(*group, "regs", cells).select(*group, "cell", rank.alias("rank")).where("rank > 0")
 
 
+#: 2^-rank; an empty cell counts as 1.
+_INVERSE = 2.0 ** -np.arange(64.0)
+
+
 def estimate_array(ranks: np.ndarray) -> np.ndarray:
     """The estimator on ranks[..., cells], for kernels."""
     cells = ranks.shape[-1]
     empty = (ranks == 0).sum(-1)
-    raw = alpha(cells) * cells * cells / np.where(ranks > 0, 2.0 ** -ranks.astype(float), 1.0).sum(-1)
+    raw = alpha(cells) * cells * cells / _INVERSE[ranks].sum(-1)
     small = (raw <= 2.5 * cells) & (empty > 0)
     return np.where(small, cells * np.log(cells / np.maximum(empty, 1)), raw)
 

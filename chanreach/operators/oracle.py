@@ -58,12 +58,16 @@ class LocalOracle:
 
     def __init__(self, registers: DataFrame, k: int, max_bytes: int = 1 << 28):
         nodes = registers.select("node").distinct().count()
-        if nodes << k > max_bytes:
+        if 4 * (nodes << k) > max_bytes:
             raise ValueError(f"{nodes} nodes of {1 << k} cells are more than {max_bytes} bytes: use SketchOracle")
-        # packed before it travels: a byte a cell, as was checked
-        rows = hll.pack(registers, ["node"], k).select("node", "regs").orderBy("node").toPandas()
+        # packed before it travels: four bytes a filled cell, as was checked
+        codes = F.collect_list((F.col("cell") * 64 + F.col("rank")).cast("int")).alias("codes")
+        rows = registers.groupBy("node").agg(codes).toPandas().sort_values("node")
         self.ids = rows["node"].to_numpy(dtype=np.int64)
-        self.ranks = np.frombuffer(b"".join(map(bytes, rows["regs"])), dtype=np.int8).reshape(len(rows), 1 << k)
+        self.ranks = np.zeros((len(rows), 1 << k), dtype=np.int8)
+        for own, found in zip(self.ranks, rows["codes"]):
+            found = np.asarray(found, dtype=np.int64)
+            own[found >> 6] = found & 63
 
     def spread(self, seeds: list[int]) -> float:
         known = np.asarray(seeds, dtype=np.int64)
