@@ -182,11 +182,14 @@ def train_texts(docs: DataFrame, learn: Column, *, per_language: int = 300, wind
     """A window of at most ``chars`` characters from at most ``per_language`` documents of each language: all that
     reaches the driver. Many languages share ``windows``, each has one at least; none is left out."""
     rows = docs.where(F.col("text").isNotNull() & F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & learn)
-    languages = rows.select("lang").distinct().count()
-    each = min(per_language, max(1, windows // max(1, languages)))
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    pick = rows.select("doc_id", "lang").withColumn("k", F.dense_rank().over(order)).where(F.col("k") <= each)
-    pick = pick.select("doc_id", F.col("lang").alias("own")).distinct()
+    counts = rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).withColumnRenamed("lang", "own")
+    each = min(per_language, max(1, windows // max(1, counts.count())))
+    # the documents of least hash; of a large language only a share of hashes is looked at, some times what is needed
+    place = F.xxhash64("doc_id").bitwiseAND(F.lit((1 << 60) - 1))
+    few = rows.select("doc_id", F.col("lang").alias("own"), place.alias("place")).join(counts, "own")
+    few = few.where(F.col("place") <= F.lit(float(1 << 60)) * F.lit(8.0 * each) / F.col("n"))
+    order = Window.partitionBy("own").orderBy("place", "doc_id")
+    pick = few.select("doc_id", "own", "place").distinct().withColumn("k", F.row_number().over(order)).where(F.col("k") <= each).select("doc_id", "own")
     at = F.pmod(F.xxhash64("doc_id"), F.greatest(F.length("text") - chars, F.lit(1))).cast("int") + 1
     got = rows.join(F.broadcast(pick), "doc_id").where("lang = own").groupBy("doc_id", "lang").agg(F.min(F.substring("text", at, F.lit(chars))).alias("t"))
     return [(r["t"], r["lang"]) for r in got.orderBy("doc_id", "lang").collect()]

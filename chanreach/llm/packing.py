@@ -76,7 +76,7 @@ def _word_ids(path: str) -> Remembered:
             return piece_ids(low)
         return b"".join(map(pieces_.__getitem__, _SPLIT.findall(low)))
 
-    pieces_ = Remembered(piece_ids, 200_000)
+    pieces_ = Remembered(piece_ids, 400_000)
     return Remembered(make, 400_000)
 
 
