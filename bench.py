@@ -40,12 +40,9 @@ def main() -> None:
         "sketch_trade_1pct": lambda: sketches.reach_registers(trade, w[trade.name], 9),
         "sketch_thread_20pct": lambda: sketches.reach_registers(thread, network.window_from_percent(thread, 20), 9),
         "seeds50_sketch_thread": lambda: maximize.greedy_sketch(sketches.reach_registers(thread, w[thread.name], 9), 9, 50, pad=True),
-        "seeds50_sketch_trade": lambda: maximize.greedy_sketch(sketches.reach_registers(trade, w[trade.name], 9), 9, 50, pad=True),
         "seeds50_smart_degree_thread": lambda: baselines.smart_high_degree(thread, 50),
         "seeds50_degree_thread": lambda: baselines.high_degree(thread, 50),
         "seeds50_pagerank_thread": lambda: baselines.top_ranked(baselines.pagerank(network.flatten(thread)), 50),
-        "seeds50_static_sketch_thread": lambda: baselines.static_sketch(thread, 50),
-        "seeds50_continuous_thread": lambda: baselines.continuous_time(thread, float(low), 50, pad=True),
         "oracle_1000_seeds": lambda: oracle.SketchOracle(regs, 9).spread_many(seeds),
     }
     near, picked = oracle.LocalOracle(regs, 9), [r["node"] for r in seeds.collect()]
