@@ -15,7 +15,7 @@ relative, so it has at most depth / min_joint entries.
 
 Counts of words and pairs are exact (keys of 64 bits) and never gathered: texts lie in blocks of bounded bytes; a block sends
 the sorted keys of its words and pairs, cut by ranges of the hash and packed, to the tasks that own the ranges, and these send
-totals back. A key comes once from a block, however common it is, and ranges are even, so no key is hot.
+totals back. Words that share the 36 bits of a context are one context, with their common total. A key comes once from a block, however common it is, and ranges are even, so no key is hot.
 
 Defined cases: a null text is empty and has the end as its only token; without training texts every word is unknown; a very
 long text is a block; repeated rows count and are scored each; an empty table gives no rows; further columns are ignored.
@@ -337,14 +337,15 @@ def _bits(x: np.ndarray) -> bytes:
 
 TOTALS = "kind int, bucket int, block long, keys binary, found binary, totals binary, word long, cls int, listed long, mass long, hits long, square double"
 #: Kinds of rows of TOTALS beside WORDS and PAIRS.
-CONTEXTS, OFTEN, CLASS_SUMS = 2, 3, 4
+CONTEXTS, OFTEN, CLASS_SUMS, SHARED = 2, 3, 4, 5
 
 
 def key_totals(base: DataFrame, bits: int = 0, least: int = 2) -> DataFrame:
     """Rows of TOTALS. WORDS: per block and range, the words whose training total is not the block's own count, and the totals.
     PAIRS: those that occur ``least`` times in training, and the totals. CONTEXTS: per range and context the number of such pairs,
     their occurrences, and how many ordered pairs of occurrences coincide. OFTEN: words that occur at least twice (``mass``).
-    CLASS_SUMS: occurrences (``mass``) and words (``listed``) of each class, and the sum of squared totals."""
+    CLASS_SUMS: occurrences (``mass``) and words (``listed``) of each class, and the sum of squared totals. SHARED: contexts whose
+    bits several words have, and the training total of these words together (``square``)."""
     names = [c.split()[0] for c in TOTALS.split(", ")]
     blank = {"block": 0, "keys": None, "found": None, "totals": None, "word": 0, "cls": 0, "listed": 0, "mass": 0, "hits": 0, "square": 0.0}
 
@@ -367,6 +368,9 @@ def key_totals(base: DataFrame, bits: int = 0, least: int = 2) -> DataFrame:
                 classes = np.zeros(len(keys), dtype=np.int64)
                 classes[np.searchsorted(keys, np.concatenate(each))] = np.concatenate([np.frombuffer(bytes(x), np.uint8) for x in rows["classes"]])
                 often = total > 1
+                context, at, words = np.unique(keys >> _NEXT, return_inverse=True, return_counts=True)
+                whole = np.bincount(at, weights=total, minlength=len(context))[words > 1]
+                out.append(pd.DataFrame({"kind": SHARED, "word": context[words > 1].astype(np.int64), "square": whole}))
                 out.append(pd.DataFrame({"kind": OFTEN, "word": keys[often].view(np.int64), "cls": classes[often], "mass": total[often]}))
                 sums = [np.bincount(classes, weights=w, minlength=CLASSES) for w in (total, total > 0, total.astype(float) ** 2)]
                 out.append(pd.DataFrame({"kind": CLASS_SUMS, "cls": np.arange(CLASSES), "mass": sums[0].astype(np.int64), "listed": sums[1].astype(np.int64), "square": sums[2]}))
@@ -376,32 +380,34 @@ def key_totals(base: DataFrame, bits: int = 0, least: int = 2) -> DataFrame:
     return stored(asked(base, bits).groupBy("bucket").applyInPandas(run, TOTALS), "lm-totals")
 
 
-ANSWERS = "kind int, bucket int, block long, found binary, totals binary, known binary, listed binary, mass binary, hits binary"
+ANSWERS = "kind int, bucket int, block long, found binary, totals binary, known binary, listed binary, mass binary, hits binary, whole binary"
 
 
 def answered(totals: DataFrame, bits: int) -> DataFrame:
-    """Rows of ANSWERS: totals of a block's words, with what is known of them as contexts, and of its pairs."""
+    """Rows of ANSWERS: totals of a block's words, with what is known of them as contexts, and of its pairs. ``whole`` is what words
+    of the same context bits total together, empty where no word of the range shares its bits."""
     names = [c.split()[0] for c in ANSWERS.split(", ")]
 
     def run(rows: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
         known = known.sort_values("word")
         context = np.append(known["word"].to_numpy(dtype=np.int64), -1)
         stats = [known[c].to_numpy(dtype=np.int64) for c in ("listed", "mass", "hits")]
-        out = []
+        whole, out = known["whole"].to_numpy(dtype=np.int64), []
         for bucket, block, keys, found, told in zip(rows["bucket"], rows["block"], rows["keys"], rows["found"], rows["totals"]):
             mine = (unpacked(bytes(keys)) >> _NEXT).astype(np.int64)
             at = np.searchsorted(context[:-1], mine)
             hit = context[at] == mine
-            out.append((WORDS, bucket, block, found, told, _bits(hit), *(small(x[at[hit]]) for x in stats)))
+            share = whole[at[hit]]
+            out.append((WORDS, bucket, block, found, told, _bits(hit), *(small(x[at[hit]]) for x in stats), small(share) if share.any() else b""))
         return pd.DataFrame(out, columns=names)
 
-    known = totals.where(F.col("kind") == CONTEXTS).groupBy("word").agg(*[F.sum(c).alias(c) for c in ("listed", "mass", "hits")])
+    known = totals.where(F.col("kind").isin(CONTEXTS, SHARED)).groupBy("word").agg(*[F.sum(c).alias(c) for c in ("listed", "mass", "hits")], F.sum("square").alias("whole"))
     # a context's bits are the upper ones of its word's key, so both are in one range
     known = known.withColumn("bucket", F.shiftright("word", _CONTEXT_BITS - bits).cast("int"))
     words = totals.where(F.col("kind") == WORDS).select("bucket", "block", "keys", "found", "totals")
     told = words.groupBy("bucket").cogroup(known.groupBy("bucket")).applyInPandas(run, ANSWERS)
     none = F.lit(None).cast("binary")
-    return told.unionByName(totals.where(F.col("kind") == PAIRS).select("kind", "bucket", "block", "found", "totals", *(none.alias(c) for c in ("known", "listed", "mass", "hits"))))
+    return told.unionByName(totals.where(F.col("kind") == PAIRS).select("kind", "bucket", "block", "found", "totals", *(none.alias(c) for c in ("known", "listed", "mass", "hits", "whole"))))
 
 
 def grow(base: DataFrame, totals: DataFrame, *, depth: int, min_share: float, min_joint: float, smoothing: float) -> Tree:
@@ -585,7 +591,7 @@ def score(
         given = given.sort_values("bucket")
         # the block's own words: total, symbol, and what is known of them as contexts
         order = np.argsort(b.hash)
-        count, kept, below = np.zeros(len(order)), np.zeros(len(order), bool), np.ones(len(order))
+        count, kept, below, among = np.zeros(len(order)), np.zeros(len(order), bool), np.ones(len(order)), np.ones(len(order))
         if len(order):
             own = np.bincount(b.ids[learn], minlength=len(b.names))[order]
             rows = given[given["kind"] == WORDS].assign(n=lambda g: _sizes(b.hash[order], g["bucket"], bits))
@@ -594,8 +600,12 @@ def score(
             stats = [np.zeros(len(order), np.int64) for _ in range(3)]
             for s, c in zip(stats, ("listed", "mass", "hits")):
                 s[known] = np.concatenate([large(bytes(x)) for x in rows[c]])
-            keep, low = lexical(total, *stats, t.chance, discount)
-            count[order], kept[order], below[order] = total, keep & known, low
+            share = np.zeros(len(order), np.int64)
+            share[known] = np.concatenate([large(bytes(x)) if len(x) else np.zeros(int(large(bytes(m)).size), np.int64) for x, m in zip(rows["whole"], rows["mass"])])
+            # words of the same context bits are one context, whose pairs were counted together
+            share = np.where(share > 0, share, total)
+            keep, low = lexical(share, *stats, t.chance, discount)
+            count[order], kept[order], below[order], among[order] = total, keep & known & (total > 0), low, share
         symbol = np.fromiter((t.words.get(h, -1) for h in b.hash.tolist()), np.int64, len(b.hash))
         unnamed = np.flatnonzero(symbol < 0)
         symbol[unnamed] = [2 + word_class(b.names[i]) for i in unnamed.tolist()]
@@ -626,7 +636,7 @@ def score(
             for level, ctx in zip(t.levels, before):
                 length += np.append(level.kept, False)[ctx]
             listed = use & (both > 0)
-            p[use] = np.append(below, 1.0)[prev[use]] * p[use] + np.where(both[use] > 0, both[use] - discount, 0.0) / np.append(count, 1.0)[prev[use]]
+            p[use] = np.append(below, 1.0)[prev[use]] * p[use] + np.where(both[use] > 0, both[use] - discount, 0.0) / np.append(among, 1.0)[prev[use]]
             n = n + 1
             starts = np.cumsum(n) - n
             pieces.append(

@@ -1,5 +1,6 @@
 """Models trained here: language, quality, suffix tree."""
 
+import math
 import zlib
 from collections import Counter
 
@@ -231,3 +232,20 @@ def test_very_long_texts_and_blocks_by_bytes(docs_of):
     base = suffixtree.blocks(docs, 100, 10, 0, block_bytes=1000)
     assert base.agg(F.sum("docs")).first()[0] == 6 and base.count() >= 3
     assert suffixtree.score(docs).count() == 6
+
+
+def test_words_that_share_context_bits(docs_of):
+    """A rare word whose bits are those of a frequent one's context: what was counted together is divided by the common total."""
+    seen = {}
+    for i in range(4_000_000):
+        word = b"w%d" % i
+        bits = suffixtree.word_hash(word) >> 64 - suffixtree._CONTEXT_BITS
+        if bits in seen:
+            break
+        seen[bits] = word
+    often, rare = seen[bits].decode(), word.decode()
+    docs = docs_of([f"{often} a " * 40, f"{often} b " * 30, f"{rare} a c {rare} a c"] * 4 + ["d e f"] * 8 + [f"{rare} once", f"{rare} twice {rare} never"])
+    rows = suffixtree.score(docs, docs_per_block=5).collect()
+    assert all(math.isfinite(r["score"]) for r in rows)
+    # what may follow the shared context sums to one, so its texts stay below
+    assert all(r["score"] < 0 for r in rows) and any(r["listed_share"] > 0 for r in rows)
