@@ -179,3 +179,26 @@ def test_trace(spark):
     assert {r["dst"] for r in steps.where("step = 2 and src = 4").collect()} == {2}
     last = {(r["src"], r["dst"]): r["end_t"] for r in steps.where("step = 8").collect()}
     assert last == {(a, b): t for a, b, t in GOLD_ONE}
+
+
+@pytest.mark.parametrize("tie,distinct", [("strict", False), ("rank", False), ("strict", True)])
+def test_forward_scan_equals_joins(spark, tie, distinct):
+    """Sources alone: the scan over slabs with halos, and the frontier grown by joins."""
+    for seed in (21, 22):
+        rows = contacts(seed, m=24, times=60, distinct=distinct)
+        net, some = network(spark, rows, tie), spark.createDataFrame([(0,), (3,), (99,)], "node long")
+        want = {k: t for k, t in summary(rows, 9, tie).items() if k[0] in (0, 3)}
+        assert got(exact.reach_from(net, some, 9)) == want == got(exact.reach_from(net, some, 9, engine="join"))
+
+
+def test_oracle_never_broadcasts_a_summary(spark):
+    """A scan's result looks small to Spark, whatever it holds."""
+    from chanreach.operators.oracle import ExactOracle, seed_frame
+
+    few = network(spark, contacts(5))
+    found = ExactOracle(exact.reach_summary(few, 6)).members(seed_frame(spark, [0, 1]))
+    narrow = found.sparkSession.range(4).select(F.col("id").alias("src"), F.col("id").alias("dst"))
+    small = ExactOracle(narrow).members(seed_frame(spark, [0, 1]))
+    for df in (found, small):
+        plan = df._jdf.queryExecution().toString()
+        assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
