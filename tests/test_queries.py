@@ -63,3 +63,11 @@ def test_entry_and_guard(spark):
 def test_source_filters_and_plans(spark, sf):
     plan = spark._jvm.PythonSQLUtils.explainString(nets.events_direct(spark, sf, "click").df._jdf.queryExecution(), "formatted")
     assert "EqualTo(event_type,click)" in plan and "ReadSchema: struct<event_id:bigint,ts:timestamp_ntz,user_id:bigint,event_type:string,props:string>" in plan
+
+
+def test_arrivals_of_one_node_scan_forward(spark, sf, monkeypatch):
+    """No summary of all pairs is made for one node, or for a sample of nodes."""
+    from chanreach.operators import exact
+
+    monkeypatch.setattr(exact, "reach_summary", lambda *a, **b: pytest.fail("all pairs"))
+    assert queries.QUERIES["earliest_arrival"](spark, sf).count() > 0
