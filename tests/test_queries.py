@@ -71,3 +71,4 @@ def test_arrivals_of_one_node_scan_forward(spark, sf, monkeypatch):
 
     monkeypatch.setattr(exact, "reach_summary", lambda *a, **b: pytest.fail("all pairs"))
     assert queries.QUERIES["earliest_arrival"](spark, sf).count() > 0
+    assert queries.QUERIES["greedy_properties"](spark, sf).first()["checked"] > 0
