@@ -134,3 +134,20 @@ def test_threshold_and_random(spark):
 
 def rows(df):
     return list(map(tuple, df.collect()))
+
+
+def test_greedy_fetches_packed_columns_in_few_rounds(spark, monkeypatch):
+    """No rows as Python objects, and a pick with many stale bounds asks seldom."""
+    from pyspark.sql.classic.dataframe import DataFrame as Classic
+
+    rows = [(a, b) for a in range(60) for b in range(10)] + [(a, 100 + a) for a in range(60)]
+    reach = spark.createDataFrame(rows, "src long, dst long")
+    monkeypatch.setattr(Classic, "toPandas", lambda self: pytest.fail("rows as objects"))
+    asked, collect = [], Classic.collect
+    want = [(r["pos"], r["node"], r["gain"]) for r in maximize.greedy(reach, 3).collect()]
+    monkeypatch.setattr(Classic, "collect", lambda self: asked.append(1) or collect(self))
+    assert [(r["pos"], r["node"], r["gain"]) for r in maximize.greedy_lazy(reach, 3, batch=2).collect()] == want
+    assert len(asked) < 40
+    registers = spark.createDataFrame([(a, c, 1 + (a * c) % 5) for a in range(6) for c in range(0, 16, 1 + a % 3)], "node long, cell int, rank byte")
+    here, there = (sorted(maximize.greedy_sketch(registers, 4, 2, held=h).collect()) for h in (1000, 0))
+    assert here == there
