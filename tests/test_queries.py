@@ -72,3 +72,14 @@ def test_arrivals_of_one_node_scan_forward(spark, sf, monkeypatch):
     monkeypatch.setattr(exact, "reach_summary", lambda *a, **b: pytest.fail("all pairs"))
     assert queries.QUERIES["earliest_arrival"](spark, sf).count() > 0
     assert queries.QUERIES["greedy_properties"](spark, sf).first()["checked"] > 0
+
+
+@pytest.mark.parametrize("name", ["op_recursive_sql", "reach_unlimited_toy", "sql_channels_of", "toy_one_trace", "toy_two_summary", "workload_w13_examples"])
+def test_examples_read_a_given_table(spark, sf, name, monkeypatch):
+    """Small networks come from conversations, none is made up."""
+    read = []
+    table_ = nets.table
+    monkeypatch.setattr(nets, "table", lambda s, d, t: read.append(t) or table_(s, d, t))
+    monkeypatch.setattr(nets, "toy", lambda *a, **b: pytest.fail("made up"))
+    queries.QUERIES[name](spark, sf)
+    assert read == ["conversations"]
