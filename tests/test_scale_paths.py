@@ -131,3 +131,22 @@ def test_a_restarted_stream_goes_on(spark):
     got = {(r["src"], r["dst"]): r["end_t"] for r in last.close().summary().collect()}
     want = {(r["src"], r["dst"]): r["end_t"] for r in exact.reach_summary(network(spark, rows), 30).collect()}
     assert got == want
+
+
+@pytest.mark.parametrize("kind", ["long", "double"])
+def test_both_ways_of_delays_agree(spark, kind):
+    rng = random.Random(31)
+    edges = {(rng.randrange(25), rng.randrange(25)): rng.choice([0, 0, 1, 3, 7]) for _ in range(60)}
+    g = spark.createDataFrame([(a, b, float(w) / 4 if kind == "double" else w) for (a, b), w in edges.items()], f"src long, dst long, w {kind}")
+    some = spark.createDataFrame([(3,), (5,), (99,)], "node long")
+    for options in ({}, {"sources": some}):
+        here, there = (sorted(map(tuple, baselines.delay_reach(g, 4, held=h, **options).collect())) for h in (1000, 0))
+        assert here == there and here
+
+
+def test_a_long_path_of_delays_takes_no_rounds_of_tables(spark, monkeypatch):
+    made = []
+    monkeypatch.setattr(baselines, "stored", lambda df, name="table": made.append(name) or stored(df, name))
+    g = spark.createDataFrame([(i, i + 1, 1) for i in range(60)], "src long, dst long, w long")
+    assert baselines.delay_reach(g, 50).count() == sum(min(50, 60 - i) for i in range(60))
+    assert len(made) == 1
