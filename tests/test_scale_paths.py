@@ -150,3 +150,25 @@ def test_a_long_path_of_delays_takes_no_rounds_of_tables(spark, monkeypatch):
     g = spark.createDataFrame([(i, i + 1, 1) for i in range(60)], "src long, dst long, w long")
     assert baselines.delay_reach(g, 50).count() == sum(min(50, 60 - i) for i in range(60))
     assert len(made) == 1
+
+
+def test_best_pairs_are_found_by_blocks(spark, monkeypatch):
+    """Any cut into blocks gives the optimum of a join of all pairs of sets, and no such join is made."""
+    from itertools import combinations
+
+    for seed in range(3):
+        rng = random.Random(seed)
+        sets = {u: set(rng.sample(range(40), rng.choice([1, 2, 5, 9, 9, 9, 20]))) for u in range(30)}
+        want = max(len(sets[a] | sets[b]) for a, b in combinations(sets, 2))
+        reach = spark.createDataFrame([(u, v) for u, vs in sets.items() for v in vs], "src long, dst long")
+        for options in ({}, {"pairs": 15}, {"pairs": 60, "sets": 4}):
+            assert maximize.pair_optimum(reach, **options).first()[0] == want
+    # the best pair may be of sets of later blocks: the larger ones are the same
+    same = [(u, v) for u in range(6) for v in range(10)] + [(u, 100 * u + v) for u in (8, 9) for v in range(8)]
+    assert maximize.pair_optimum(spark.createDataFrame(same, "src long, dst long"), pairs=20).first()[0] == 18
+    assert maximize.pair_optimum(spark.createDataFrame([(1, 2), (1, 3)], "src long, dst long")).first()[0] is None
+    # sets with one node in common: 4000 of them would join to 8 million rows
+    hub = spark.range(4000).selectExpr("id as src", "explode(array(-1L, id)) as dst")
+    seen = []
+    monkeypatch.setattr(maximize, "_best_pair", lambda met, bound, f=maximize._best_pair: seen.append(met.count()) or f(met, bound))
+    assert maximize.pair_optimum(hub).first()[0] == 3 and max(seen) < 40_000
