@@ -151,3 +151,17 @@ def test_greedy_fetches_packed_columns_in_few_rounds(spark, monkeypatch):
     registers = spark.createDataFrame([(a, c, 1 + (a * c) % 5) for a in range(6) for c in range(0, 16, 1 + a % 3)], "node long, cell int, rank byte")
     here, there = (sorted(maximize.greedy_sketch(registers, 4, 2, held=h).collect()) for h in (1000, 0))
     assert here == there
+
+
+def test_sets_come_packed(spark, monkeypatch):
+    """A pair of near numbers takes some four bytes on its way to the driver; far ones, any."""
+    from pyspark.sql.classic.dataframe import DataFrame as Classic
+
+    taken, fetch = [], Classic.toArrow
+    monkeypatch.setattr(Classic, "toArrow", lambda self: taken.append(fetch(self)) or taken[-1])
+    rows = [(a, a * 7 + b) for a in range(40) for b in range(50)]
+    for far in (1, 1 << 25, 1 << 40):
+        reach = spark.createDataFrame([(a, b * far - 5) for a, b in rows], "src long, dst long")
+        want = plain_greedy({a: {b for x, b in rows if x == a} for a in range(40)}, 6)
+        assert [(r["node"], r["gain"]) for r in maximize.greedy(reach, 6).orderBy("pos").collect()] == want
+    assert taken[0].nbytes < 6 * len(rows) and taken[-1].nbytes < 10 * len(rows)
