@@ -172,3 +172,28 @@ def test_best_pairs_are_found_by_blocks(spark, monkeypatch):
     seen = []
     monkeypatch.setattr(maximize, "_best_pair", lambda met, bound, f=maximize._best_pair: seen.append(met.count()) or f(met, bound))
     assert maximize.pair_optimum(hub).first()[0] == 3 and max(seen) < 40_000
+
+
+def test_a_scanned_cascade_is_cut_into_slabs(spark, monkeypatch):
+    """No task walks a whole run, and every cut gives the clocks of joins."""
+    from chanreach.plans import timegrid
+
+    net = network(spark, contacts(17, nodes=12, m=120, times=200, distinct=False), "rank")
+    sets = spark.createDataFrame([(7, 1), (7, 2), (8, 5)], "set_id long, node long")
+    plan = timegrid.plan
+    for activation in ("every", "first"):
+        want = sorted(map(tuple, cascade.spread_sets(net, sets, 9, 0.7, runs=2, activation=activation, engine="join").select("run", "set_id", "node", "origin_t").collect()))
+        for slabs in (1, 5, 30):
+            monkeypatch.setattr(timegrid, "plan", lambda c, w, slabs=slabs: plan(c, w, slabs=slabs))
+            got = cascade.spread_sets(net, sets, 9, 0.7, runs=2, activation=activation, engine="scan")
+            assert "FlatMapGroupsInPandas" not in spark._jvm.PythonSQLUtils.explainString(got._jdf.queryExecution(), "simple")
+            assert sorted(map(tuple, got.select("run", "set_id", "node", "origin_t").collect())) == want and want
+
+
+def test_a_broadcast_goes_in_slices(spark):
+    from chanreach import queries_ops
+
+    small, large = spark.range(50).selectExpr("id as a", "id * 2 as x"), spark.range(300).selectExpr("cast(id % 70 as int) as b", "id as y")
+    whole = sorted(map(tuple, small.join(large, small["a"] == large["b"]).collect()))
+    for rows in (1000, 20, 3):
+        assert sorted(map(tuple, queries_ops._in_slices(small, large, "a", "b", rows).select("a", "x", "b", "y").collect())) == whole
