@@ -123,7 +123,7 @@ class SlabFinalizer:
         lo, hi = start * self.slab, upto * self.slab
         part = log.where(F.col("slab").between(start, (hi + self.omega) // self.slab) & (F.col("t") < hi + self.omega - 1)).select("iid", "src", "dst", "t")
         grid = timegrid.Grid(tuple(range(lo, hi + 1, self.slab)), 1, self.omega - 1)
-        found = exact.combine(exact._slab_scan(InteractionNetwork(part), self.omega, False, grid))
+        found = exact.slab_summary(InteractionNetwork(part), self.omega, grid)
         found.write.mode("overwrite").parquet(f"{self.root}/final/slabs={start}-{upto}")
         self.final = upto
 
