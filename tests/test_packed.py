@@ -28,13 +28,14 @@ def batches(rows, size=7):
 
 @pytest.mark.parametrize("tie", ["strict", "rank"])
 @pytest.mark.parametrize("far", [0, (1 << 40) + 5, -(1 << 35)])
-def test_any_batches_give_the_same_pairs(tie, far):
+def test_any_batches_give_the_same_pairs(tie, far, monkeypatch):
     """Nodes and times of four and of eight bytes, below 0 too."""
     for seed in range(4):
         rows = [(i, u + (far if u % 2 else 0), v + (far if v % 2 else 0), t * (1 if seed % 2 else 1 << 33)) for i, u, v, t in contacts(seed, nodes=9, m=60, times=50, distinct=False)]
         omega = 9 * (1 if seed % 2 else 1 << 33)
         want = summary(rows, omega, tie)
-        for most in (1, 20, 10_000):
+        for most, piece in ((1, 1), (20, 2), (10_000, 512)):
+            monkeypatch.setattr(packed, "PIECE", piece)
             found = list(packed.scan_batches([omega], tie == "strict", most=most)(batches(rows)))
             order = pa.Table.from_batches(found).sort_by([("w", "ascending"), ("src", "ascending")]).combine_chunks()
             out = {}
