@@ -59,7 +59,7 @@ def test_state_is_swept_by_its_size():
     assert held <= 4000 and len(scan.live) <= 4000
 
 
-@pytest.mark.parametrize("name", ["reach_exact_e2", "reach_no_self"])
+@pytest.mark.parametrize("name", ["reach_exact_e2", "reach_no_self", "reach_multi_window"])
 def test_pairs_are_shuffled_packed(spark, sf, name):
     plan = plan_of(queries.QUERIES[name](spark, sf)).split("== Physical Plan ==")[1]
     assert "hashpartitioning(w" in plan and "hashpartitioning(src" not in plan and "Aggregate" not in plan.split("MapInArrow")[0]
