@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from chanreach import queries
 from chanreach.operators import exact, packed
+from chanreach.plans import timegrid
 
 
 def got(df):
@@ -59,12 +60,31 @@ def test_state_is_swept_by_its_size():
     assert held <= 4000 and len(scan.live) <= 4000
 
 
-@pytest.mark.parametrize("name", ["reach_exact_e2", "reach_no_self", "reach_multi_window"])
+@pytest.mark.parametrize("name", ["reach_exact_e2", "reach_no_self", "reach_multi_window", "reach_prepend", "reach_append_forward"])
 def test_pairs_are_shuffled_packed(spark, sf, name):
     plan = plan_of(queries.QUERIES[name](spark, sf)).split("== Physical Plan ==")[1]
     assert "hashpartitioning(w" in plan and "hashpartitioning(src" not in plan and "Aggregate" not in plan.split("MapInArrow")[0]
 
 
+@pytest.mark.parametrize("tie", ["strict", "rank"])
+def test_growth_is_scanned(spark, monkeypatch, tie):
+    """Prepended and appended contacts take no rounds of joins, whatever the slabs."""
+    for f in ("_fix", "spread_forward"):
+        monkeypatch.setattr(exact, f, lambda *a, **b: pytest.fail("joins"))
+    plan = timegrid.plan
+    for seed in (3, 4):
+        rows = contacts(seed, nodes=9, m=50, times=60, distinct=False)
+        cut = rows[30][3]
+        early, late = [r for r in rows if r[3] < cut], [r for r in rows if r[3] >= cut]
+        want = summary(rows, 9, tie)
+        for slabs in (1, 4, 12):
+            monkeypatch.setattr(timegrid, "plan", lambda c, w, slabs=slabs: plan(c, w, slabs=slabs, shards=2))
+            later = exact.reach_summary(network(spark, late, tie), 9)
+            assert got(exact.prepend(later, network(spark, early).df, 9, tie)) == want
+            assert got(exact.append_arrivals(network(spark, early, tie), network(spark, late).df, 9)) == want
+            none = network(spark, rows, tie).where("t > 1000").df
+            assert got(exact.prepend(later, none, 9, tie)) == summary(late, 9, tie) == got(exact.append_arrivals(network(spark, late, tie), none, 9))
+
 
 def test_counts_make_no_rows_of_pairs(spark, monkeypatch):
     rows = contacts(8, nodes=12, m=60, times=90)
