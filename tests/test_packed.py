@@ -1,5 +1,7 @@
 """Scans over packed sets: any cut into batches gives the same pairs, and neither state nor shuffle holds a row a pair."""
 
+import random
+
 import numpy as np
 import pyarrow as pa
 import pytest
@@ -7,7 +9,7 @@ from netgen import contacts, network, summary
 from pyspark.sql import functions as F
 
 from chanreach import queries
-from chanreach.operators import exact, packed
+from chanreach.operators import exact, maximize, packed
 from chanreach.plans import timegrid
 
 
@@ -98,3 +100,29 @@ def test_counts_make_no_rows_of_pairs(spark, monkeypatch):
         assert got(many.where(F.col("omega") == w)) == summary(rows, w)
     monkeypatch.setattr(exact, "reach_summary", lambda *a, **b: pytest.fail("rows of pairs"))
     exact.reach_counts(net, 12).collect()
+
+
+@pytest.mark.parametrize("held", [1, 12, 4_000_000])
+def test_greedy_over_packed_sets(spark, held, monkeypatch):
+    """The same picks as over rows, and sets are written once, not once a round."""
+    from chanreach.plans.storage import stored
+
+    rows = contacts(5, nodes=40, m=200, times=4000)
+    net, made = network(spark, rows), []
+    monkeypatch.setattr(maximize, "stored", lambda df, name="table": made.append(name) or stored(df, name))
+    picks = lambda df: [(r["node"], r["gain"]) for r in df.orderBy("pos").collect()]
+    over_sets = picks(maximize.greedy(exact.reach_sets(net, 300), 6, held=held))
+    assert len(over_sets) == 6 and made == ["greedy"]
+    sets, covered = {}, set()
+    for u, v in summary(rows, 300):
+        sets.setdefault(u, set()).add(v)
+    for node, gain in over_sets:
+        best = max(sets, key=lambda u: (len(sets[u] - covered), len(sets[u]), -u))
+        assert (node, gain) == (best, len(sets[best] - covered))
+        covered |= sets[best]
+    rng = random.Random(1)
+    wide = spark.createDataFrame([(u, rng.randrange(1 << 60)) for u in range(9) for _ in range(u + 1)], "src long, dst long")
+    assert picks(maximize.greedy(wide, 3, held=held)) == [(8, 9), (7, 8), (6, 7)]
+    # a set of several pieces
+    large = wide.unionByName(spark.range(1300).selectExpr("99L as src", "id * 3 as dst"))
+    assert picks(maximize.greedy(large, 2, held=held)) == [(99, 1300), (8, 9)]
