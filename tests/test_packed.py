@@ -1,6 +1,7 @@
 """Scans over packed sets: any cut into batches gives the same pairs, and neither state nor shuffle holds a row a pair."""
 
 import random
+import re
 
 import numpy as np
 import pyarrow as pa
@@ -126,3 +127,12 @@ def test_greedy_over_packed_sets(spark, held, monkeypatch):
     # a set of several pieces
     large = wide.unionByName(spark.range(1300).selectExpr("99L as src", "id * 3 as dst"))
     assert picks(maximize.greedy(large, 2, held=held)) == [(99, 1300), (8, 9)]
+
+
+@pytest.mark.parametrize("omegas", [[5], [2, 5]])
+def test_partitions_of_the_merge_grow_with_the_contacts(spark, omegas):
+    """Whatever Spark's number of shuffle partitions: a partition that holds ever more of the pairs fills an executor."""
+    net = exact.InteractionNetwork(spark.range(900_001).selectExpr("id as iid", "id % 5000 as src", "(id + 1) % 5000 as dst", "id * 3 as t"))
+    found = exact.reach_summaries(net, omegas) if len(omegas) > 1 else exact.reach_summary(net, omegas[0], include_self=False)
+    deals = re.findall(r"hashpartitioning\(w#\d+, src#\d+L, (\d+)\)", plan_of(found).split("== Physical Plan ==")[1])
+    assert deals and set(map(int, deals)) == {31}
