@@ -136,3 +136,13 @@ def test_partitions_of_the_merge_grow_with_the_contacts(spark, omegas):
     found = exact.reach_summaries(net, omegas) if len(omegas) > 1 else exact.reach_summary(net, omegas[0], include_self=False)
     deals = re.findall(r"hashpartitioning\(w#\d+, src#\d+L, (\d+)\)", plan_of(found).split("== Physical Plan ==")[1])
     assert deals and set(map(int, deals)) == {31}
+
+
+@pytest.mark.parametrize("tie", ["strict", "rank"])
+def test_many_partitions_give_the_same_windows(spark, monkeypatch, tie):
+    monkeypatch.setattr(packed, "CONTACTS", 3)
+    rows = contacts(6, nodes=9, m=60, times=70, distinct=False)
+    many = exact.reach_summaries(network(spark, rows, tie), [2, 11, 5])
+    assert {int(n) for n in re.findall(r"hashpartitioning\(w#\d+, src#\d+L, (\d+)\)", plan_of(many))} == {20}
+    found = [(r["omega"], r["src"], r["dst"], r["end_t"]) for r in many.collect()]
+    assert sorted(found) == sorted((w, u, v, e) for w in (2, 5, 11) for (u, v), e in summary(rows, w, tie).items())
