@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from netgen import contacts, network, summary
 
-from chanreach.operators import exact, packed
+from chanreach.operators import exact, maximize, packed
 
 
 @pytest.fixture
@@ -67,3 +67,22 @@ def test_levels_keep_the_order_of_what_meets():
                     assert level[i] == level[j]
                 else:
                     assert level[j] > level[i] or u[i] not in (u[j], v[j]) and (level[j] == level[i] or v[i] != u[j] or level[j] >= level[i])
+
+
+@pytest.mark.parametrize("held", [1, 12, 4_000_000])
+def test_greedy_takes_sets_from_whole_scans(spark, whole, held, monkeypatch):
+    """Seeds over the summary's own sets: no rows of pairs are made, and parts of a set count together."""
+    rows = contacts(5, nodes=40, m=200, times=4000)
+    sets, covered, want = {}, set(), []
+    for u, v in summary(rows, 300):
+        sets.setdefault(u, set()).add(v)
+    for _ in range(6):
+        best = max(sets, key=lambda u: (len(sets[u] - covered), len(sets[u]), -u))
+        want.append((best, len(sets[best] - covered)))
+        covered |= sets[best]
+    monkeypatch.setattr(packed, "pack_rows", lambda *a: pytest.fail("rows of pairs"))
+    monkeypatch.setattr(packed, "PIECE", 3)
+    net = network(spark, rows)
+    reach = exact.reach_set(exact.reach_summary(net, 300))
+    for found in (maximize.greedy(reach, 6, held=held), maximize.greedy(exact.reach_sets(net, 300), 6, held=held), maximize.greedy_lazy(reach, 6, batch=held % 7 + 1)):
+        assert [(r["node"], r["gain"]) for r in found.orderBy("pos").collect()] == want
